@@ -131,10 +131,10 @@ def with_next(rows: DataFrame, carried: list[str], key: str = "doc_id", text: st
 def edited_likeness(docs: DataFrame, k: int = 6, s: int = 1) -> DataFrame:
     """Fingerprints of every text and of its edited text (second half replaced by the start of the next document)."""
     half = F.floor(F.col("n_chars") / 2).cast("int")
-    own = id_and_text(docs).select("doc_id", "text", anchors(F.col("text"), k, s).alias("own"))
-    rows = with_next(own, ["text", "own"]).withColumn("n_chars", F.length("text").cast("bigint"))
+    # Anchors are found behind the shuffle: moving them would cost more disk than finding those of the next text again.
+    rows = with_next(id_and_text(docs), ["text"]).withColumn("n_chars", F.length("text").cast("bigint"))
     rows = rows.withColumn("edited", F.concat(F.substring(F.col("text"), F.lit(1), F.col("n_chars").cast("int") - half), F.substring(F.col("next_text"), F.lit(1), half)))
-    rows = rows.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "own", anchors(F.col("edited"), k, s).alias("after"), "next_own")
+    rows = rows.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), anchors(F.col("text"), k, s).alias("own"), anchors(F.col("edited"), k, s).alias("after"), anchors(F.col("next_text"), k, s).alias("next_own"))
     sets = rows.select("*", hashes(F.col("own")).alias("a"), hashes(F.col("after")).alias("b"), hashes(F.col("next_own")).alias("c"))
     return sets.select(
         "doc_id", "n_chars", "edited_sha256", fingerprint(F.col("own")).alias("fingerprint"), fingerprint(F.col("after")).alias("edited_fingerprint"),

@@ -15,5 +15,14 @@ def op1_syncmers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edited_likeness(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_syncmers": op1_syncmers}
+def op2_compression_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .toxicity import classify
+
+    return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+QUERIES = {
+    "op1_syncmers": op1_syncmers,
+    "op2_compression_toxicity": op2_compression_toxicity,
+}
 ORACLE_SQL: dict[str, str] = {}

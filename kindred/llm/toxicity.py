@@ -193,11 +193,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", per_class: int
 
 def score(docs: DataFrame, model: Model) -> DataFrame:
     """(doc_id, score) for every row; whole texts, one pass, no shuffle."""
-    shared = docs.sparkSession.sparkContext.broadcast(model)  # two dictionaries of fixed size
-
     def scored(batches):
-        m = shared.value
-        pair = compressors(m.ordinary, m.toxic)
+        m, pair = model, compressors(model.ordinary, model.toxic)
         for b in batches:
             if not m.weights:
                 b["score"] = m.base_rate
@@ -216,11 +213,10 @@ def classify(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> DataF
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, per_class: int = 1500, threshold: float = THRESHOLD) -> DataFrame:
     """docs without the rows whose score reaches the threshold; all columns kept, no shuffle."""
-    shared = docs.sparkSession.sparkContext.broadcast(fit(docs, labels, per_class=per_class))
+    model = fit(docs, labels, per_class=per_class)
 
     def kept(batches):
-        m = shared.value
-        pair = compressors(m.ordinary, m.toxic)
+        m, pair = model, compressors(model.ordinary, model.toxic)
         for b in batches:
             if m.weights:
                 x = np.array([features(gains(t or "", *pair), m.hit_gain) for t in b["text"]]).reshape(len(b), -1)

@@ -21,8 +21,15 @@ def op2_compression_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op10_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .lsh_forest import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents"), words=2, threshold=80)
+
+
 QUERIES = {
     "op1_syncmers": op1_syncmers,
     "op2_compression_toxicity": op2_compression_toxicity,
+    "op10_lsh_forest": op10_lsh_forest,
 }
 ORACLE_SQL: dict[str, str] = {}

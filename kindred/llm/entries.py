@@ -21,6 +21,12 @@ def op2_compression_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op5_grouping_genetic(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .packing import pack
+
+    return pack(table(spark, sf_dir, "documents"))
+
+
 def op10_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .lsh_forest import near_duplicates
 
@@ -30,6 +36,7 @@ def op10_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_syncmers": op1_syncmers,
     "op2_compression_toxicity": op2_compression_toxicity,
+    "op5_grouping_genetic": op5_grouping_genetic,
     "op10_lsh_forest": op10_lsh_forest,
 }
 ORACLE_SQL: dict[str, str] = {}

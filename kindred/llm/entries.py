@@ -27,6 +27,12 @@ def op5_grouping_genetic(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"))
 
 
+def op8_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .line_templates import line_report
+
+    return line_report(table(spark, sf_dir, "documents"))
+
+
 def op10_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .lsh_forest import near_duplicates
 
@@ -37,6 +43,7 @@ QUERIES = {
     "op1_syncmers": op1_syncmers,
     "op2_compression_toxicity": op2_compression_toxicity,
     "op5_grouping_genetic": op5_grouping_genetic,
+    "op8_line_templates": op8_line_templates,
     "op10_lsh_forest": op10_lsh_forest,
 }
 ORACLE_SQL: dict[str, str] = {}

@@ -27,6 +27,12 @@ def op5_grouping_genetic(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"))
 
 
+def op6_template_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontamination import report
+
+    return report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op8_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .line_templates import line_report
 
@@ -43,6 +49,7 @@ QUERIES = {
     "op1_syncmers": op1_syncmers,
     "op2_compression_toxicity": op2_compression_toxicity,
     "op5_grouping_genetic": op5_grouping_genetic,
+    "op6_template_decontamination": op6_template_decontamination,
     "op8_line_templates": op8_line_templates,
     "op10_lsh_forest": op10_lsh_forest,
 }

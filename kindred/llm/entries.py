@@ -21,6 +21,12 @@ def op2_compression_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op4_quadratic_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import classify
+
+    return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op5_grouping_genetic(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import pack
 
@@ -48,6 +54,7 @@ def op10_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_syncmers": op1_syncmers,
     "op2_compression_toxicity": op2_compression_toxicity,
+    "op4_quadratic_quality": op4_quadratic_quality,
     "op5_grouping_genetic": op5_grouping_genetic,
     "op6_template_decontamination": op6_template_decontamination,
     "op8_line_templates": op8_line_templates,

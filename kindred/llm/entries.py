@@ -21,6 +21,12 @@ def op2_compression_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op3_contextual_bootstrap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .private_data import report
+
+    return report(table(spark, sf_dir, "documents"))
+
+
 def op4_quadratic_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality import classify
 
@@ -84,7 +90,8 @@ def op9_composite_density(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 OP10_SQL = r"""
 WITH RECURSIVE worded AS (
-  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-]+'), lambda x: x <> '') AS w
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[ 	-
+]+'), lambda x: x <> '') AS w
   FROM documents
 ), shingled AS (
   SELECT doc_id, CASE WHEN len(w) = 0 THEN CAST([] AS VARCHAR[]) WHEN len(w) = 1 THEN w
@@ -122,6 +129,7 @@ def op10_lsh_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_syncmers": op1_syncmers,
     "op2_compression_toxicity": op2_compression_toxicity,
+    "op3_contextual_bootstrap": op3_contextual_bootstrap,
     "op4_quadratic_quality": op4_quadratic_quality,
     "op5_grouping_genetic": op5_grouping_genetic,
     "op6_template_decontamination": op6_template_decontamination,

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLE_SQL: dict[str, str] = {}
+from .operators import kmi_queries
+
+QUERIES: dict = {**kmi_queries.Q}
+ORACLE_SQL: dict[str, str] = {**kmi_queries.O}
 FLAGSHIP = "kmi_refined"

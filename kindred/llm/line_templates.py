@@ -15,15 +15,16 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import id_and_text, materialise
+from .common import id_and_text, let, materialise
 
 FIELD = "<*>"
 MIN_DOCS, MIN_TOKENS, LEADING = 3, 4, 3
 
 
-def masked_tokens(line: Column) -> Column:
-    """Tokens between spaces and tabs; those with a digit are fields."""
-    return F.transform(F.array_remove(F.split(F.translate(line, "\t\r", "  "), " "), ""), lambda t: F.when(t.rlike("[0-9]"), F.lit(FIELD)).otherwise(t))
+def masked(text: Column) -> Column:
+    """The text with tokens that hold a digit as fields and one space between the tokens of a line; line ends stay."""
+    single = F.when(text.rlike(r"[\t\r]|  | \n|\n |^ | $"), F.regexp_replace(F.regexp_replace(text, r"[ \t\r]+", " "), r"(?m)^ | $", "")).otherwise(text)
+    return F.when(text.rlike("[0-9]"), F.regexp_replace(single, r"[^ \t\r\n0-9]*[0-9][^ \t\r\n]*", FIELD)).otherwise(single)
 
 
 def _document(key: Column) -> Column:
@@ -32,23 +33,44 @@ def _document(key: Column) -> Column:
 
 def masked_lines(docs: DataFrame, key: str, text: str) -> DataFrame:
     """(document, line): one row for each distinct masked line of a row."""
-    lines = F.transform(F.split(F.col(text), "\n", -1), lambda x: F.array_join(masked_tokens(x), " "))
-    return id_and_text(docs, key, text).select(_document(F.col(key)).alias("document"), F.explode(F.array_distinct(lines)).alias("line"))
-
-
-def recurring_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, min_tokens: int = MIN_TOKENS, leading: int = LEADING, constant: float = 0.6) -> DataFrame:
-    """(line_hash, first): masked lines to drop, by 64-bit hash, with the only document that keeps them."""
-    each = masked_lines(docs, key, text).where(F.length("line") > 0)
-    # Repeated rows of one id give a line twice; documents are counted by distinct ids.
-    hashed = each.select(F.xxhash64("line").alias("line_hash"), "document", "line")
-    count = F.size(F.split("line", " "))
-    leaf = F.xxhash64(count, F.slice(F.split("line", " "), 1, leading))
-    leaves = hashed.where(count >= min_tokens).select(leaf.alias("leaf"), "line_hash", "document")
-    lines = materialise(leaves.groupBy("leaf", "line_hash", "document").agg(F.lit(1).alias("one")).groupBy("leaf", "line_hash").agg(F.count("*").alias("docs"), F.min("document").alias("first")), "lines")
+    lines = F.array_distinct(F.split(masked(F.col(text)), "\n", -1))
+    return id_and_text(docs, key, text).select(_document(F.col(key)).alias("document"), F.explode(lines).alias("line")).where("line <> ''")
+
+
+def _n_tokens(line: Column) -> Column:
+    return F.length(line) - F.length(F.translate(line, " ", "")) + 1
+
+
+#: Sets of hashes or ids of up to this many rows (8 bytes each) are broadcast; larger ones are joined by a shuffle.
+BROADCAST_ROWS = 2_000_000
+
+
+def _small(df: DataFrame) -> DataFrame:
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
+def line_places(docs: DataFrame, key: str, text: str, min_tokens: int, leading: int) -> DataFrame:
+    """(document, line_hash, leaf) of every line that may be dropped."""
+    n = _n_tokens(F.col("line"))
+    leaf = F.xxhash64(n, F.substring_index("line", " ", leading))
+    return masked_lines(docs, key, text).where(n >= min_tokens).select("document", F.xxhash64("line").alias("line_hash"), leaf.alias("leaf"))
+
+
+def recurring_lines(docs: DataFrame, leaves: DataFrame, key: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, min_tokens: int = MIN_TOKENS, constant: float = 0.6) -> DataFrame:
+    """(line_hash, first): masked lines to drop, by 64-bit hash, with the only document that keeps them.
+
+    leaves is line_places() of the same docs, as a table. Repeated rows of one id count as one document.
+    """
+    per_doc = leaves.groupBy("leaf", "line_hash", "document").agg(F.lit(1).alias("one"))
+    lines = materialise(per_doc.groupBy("leaf", "line_hash").agg(F.count("*").alias("docs"), F.min("document").alias("first")), "lines")
     # A leaf below min_docs can hold no recurring template.
     wide = lines.groupBy("leaf").agg(F.sum("docs").alias("in_leaf")).where(F.col("in_leaf") >= min_docs)
-    open_lines = lines.join(wide, "leaf", "left_semi")
-    texts = hashed.where(count >= min_tokens).join(open_lines.select("line_hash"), "line_hash", "left_semi").groupBy("line_hash").agg(F.first("line").alias("line"))
+    open_lines = materialise(lines.join(wide, "leaf", "left_semi"), "open")
+    # Each open line is read from one document that has it.
+    holders = _small(open_lines.select(F.col("first").alias("document")).distinct())
+    held = docs.join(holders, _document(F.col(key).cast("bigint")) == holders["document"], "left_semi")
+    wanted = _small(open_lines.select("line_hash"))
+    texts = masked_lines(held, key, text).select(F.xxhash64("line").alias("line_hash"), "line").join(wanted, "line_hash", "left_semi").dropDuplicates(["line_hash"])
     named = materialise(open_lines.join(texts, "line_hash"), "named")
     places = named.select("leaf", "line_hash", "docs", "first", F.posexplode(F.split("line", " ")).alias("pos", "token"))
     firm = places.groupBy("leaf", "pos", "token").agg(F.sum("docs").alias("support")).where((F.col("support") >= min_docs) & (F.col("token") != FIELD))
@@ -69,17 +91,19 @@ def recurring_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", mi
     return shaped.select("leaf", "template", "line_hash").join(found, ["leaf", "template"]).select("line_hash", "first")
 
 
-def line_decisions(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+def line_decisions(docs: DataFrame, key: str = "doc_id", text: str = "text", min_tokens: int = MIN_TOKENS, leading: int = LEADING, **options) -> DataFrame:
     """(document, dropped): the masked-line hashes to drop from each document that loses any; ids as in masked_lines."""
-    found = recurring_lines(docs, key, text, **options)
-    each = masked_lines(docs, key, text).select(F.xxhash64("line").alias("line_hash"), "document")
-    lost = each.join(found, "line_hash").where(F.col("document") != F.col("first")).select("document", "line_hash").distinct()
+    leaves = materialise(line_places(docs, key, text, min_tokens, leading), "leaves")
+    found = recurring_lines(docs, leaves, key, text, min_tokens=min_tokens, **options)
+    lost = leaves.select("document", "line_hash").join(found, "line_hash").where(F.col("document") != F.col("first")).select("document", "line_hash").distinct()
     return lost.groupBy("document").agg(F.collect_list("line_hash").alias("dropped"))
 
 
 def _kept(dropped: Column, text: Column) -> Column:
-    gone = lambda x: F.array_contains(dropped, F.xxhash64(F.array_join(masked_tokens(x), " ")))
-    return F.when(dropped.isNull(), text).otherwise(F.array_join(F.filter(F.split(text, "\n", -1), lambda x: ~gone(x)), "\n"))
+    """The text without the lines whose masked form is dropped; masking never moves a line end."""
+    lines = F.split(text, "\n", -1)
+    left = let(F.split(masked(text), "\n", -1), lambda m: F.array_join(F.filter(lines, lambda x, i: ~F.array_contains(dropped, F.xxhash64(F.get(m, i)))), "\n"))
+    return F.when(dropped.isNull(), text).otherwise(left)
 
 
 def drop_recurring_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:

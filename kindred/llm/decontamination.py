@@ -24,6 +24,7 @@ from .common import id_and_text, let, materialise
 WINDOW, MIN_ITEM = 8, 5
 LEAST_COVER = 0.4
 NUMBER, NAME, UNIT = "<num>", "<name>", "<unit>"
+STOP, STOP_SPACED = "¶", " ¶ "
 #: Units of measure and money that may follow a number.
 UNITS = "km m cm mm kg g mg lb lbs oz l ml s sec min h hr hrs mi ft in usd eur gbp dollars euros pounds cents percent hours minutes seconds days weeks months years meters metres miles kilometers kilograms grams liters litres degrees".split()
 #: Above this many window rows the benchmark is joined by a shuffle; below it is broadcast.
@@ -32,26 +33,23 @@ BROADCAST_WINDOWS = 500_000
 
 def raw_tokens(text: Column) -> Column:
     """Tokens between white space, bare of other signs at their ends; a sentence end is a token of its own."""
-    spaced = F.regexp_replace(text, r"([.!?])(?=[\s]|$)", " . ")
-    plain = F.regexp_replace(spaced, r"[^\p{L}\p{M}\p{N}.,]+", " ")
-    return F.filter(F.split(plain, " "), lambda t: (t != "") & (t != ",") & (t != ",."))
+    spaced = F.regexp_replace(text, r"[.!?](?=\s|$)", STOP_SPACED)
+    return F.array_remove(F.split(F.regexp_replace(spaced, r"[^\p{L}\p{M}\p{N}.,¶]+|[.,](?![0-9])", " "), " "), "")
 
 
 def canonical(raw: Column) -> Column:
     """Placeholders for numbers, names and units, lower case for the rest; as many tokens as raw."""
 
+    number = lambda t: (t >= "0") & (t < ":")  # noqa: E731  by the first character
+
     def one(token: Column, i: Column) -> Column:
         before = F.when(i > 0, F.get(raw, i - 1))
-        lowered = F.lower(token)
         head = F.substring(token, 1, 1)
-        starts = before.isNull() | (before == ".")
-        number = (head >= "0") & (head <= "9")
-        after_number = (F.substring(before, 1, 1) >= "0") & (F.substring(before, 1, 1) <= "9")
-        name = (head != F.substring(lowered, 1, 1)) & ~starts
-        return (
-            F.when(number, F.lit(NUMBER)).when(F.coalesce(after_number, F.lit(False)) & lowered.isin(UNITS), F.lit(UNIT))
-            .when(name, F.lit(NAME)).otherwise(F.translate(lowered, ",", ""))
-        )
+        name = (head != F.lower(head)) & (i > 0) & (before != STOP)
+        unit = F.lower(token).isin(UNITS) & F.coalesce(number(before), F.lit(False))
+        other = F.when(number(token), F.lit(NUMBER)).when(unit, F.lit(UNIT)).when(name, F.lit(NAME)).otherwise(F.lower(token))
+        # Most tokens begin with a small letter and are no unit: they need no look at their neighbours.
+        return F.when((token >= "a") & (token < "{") & ~token.isin(UNITS), F.lower(token)).otherwise(other)
 
     return F.transform(raw, one)
 
@@ -59,14 +57,19 @@ def canonical(raw: Column) -> Column:
 def window_hashes(tokens: Column, window: int) -> Column:
     """array<bigint> of each window's hash; null where placeholders outnumber words."""
     hashed = F.transform(tokens, lambda t: F.xxhash64(t))
-    slots = F.transform(tokens, lambda t: t.isin(NUMBER, NAME, UNIT).cast("int"))
+    slots = F.transform(tokens, lambda t: t.startswith("<").cast("int"))  # tokens have no other sign
 
     def all_of(h: Column, s: Column) -> Column:
+        def plain(i: Column) -> Column:
+            return F.xxhash64(*[F.get(h, i + j) for j in range(window)])
+
         def at(i: Column) -> Column:
             filled = sum((F.get(s, i + j) for j in range(1, window)), F.get(s, i))
-            return F.when(filled * 2 <= window, F.xxhash64(*[F.get(h, i + j) for j in range(window)]))
+            return F.when(filled * 2 <= window, plain(i))
 
-        return F.when(F.size(h) >= window, F.transform(F.sequence(F.lit(0), F.size(h) - window), at)).otherwise(F.array().cast("array<bigint>"))
+        places = F.sequence(F.lit(0), F.size(h) - window)
+        few = 2 * F.aggregate(s, F.lit(0), lambda a, x: a + x) <= window  # then no window can have too many
+        return F.when(F.size(h) < window, F.array().cast("array<bigint>")).when(few, F.transform(places, plain)).otherwise(F.transform(places, at))
 
     return let(hashed, lambda h: let(slots, lambda s: all_of(h, s)))
 

@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from .operators import kmi_queries, search_queries
+from .operators import kmi_queries, relops, search_queries
 
-QUERIES: dict = {**kmi_queries.Q, **search_queries.Q}
-ORACLE_SQL: dict[str, str] = {**kmi_queries.O, **search_queries.O}
+QUERIES: dict = {**kmi_queries.Q, **search_queries.Q, **relops.Q}
+ORACLE_SQL: dict[str, str] = {**kmi_queries.O, **search_queries.O, **relops.O}
 FLAGSHIP = "kmi_refined"

@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+from . import workloads
 from .operators import kmi_queries, relops, search_queries
 
-QUERIES: dict = {**kmi_queries.Q, **search_queries.Q, **relops.Q}
-ORACLE_SQL: dict[str, str] = {**kmi_queries.O, **search_queries.O, **relops.O}
+QUERIES: dict = {**kmi_queries.Q, **search_queries.Q, **relops.Q, **workloads.Q}
+ORACLE_SQL: dict[str, str] = {**kmi_queries.O, **search_queries.O, **relops.O, **workloads.O}
 FLAGSHIP = "kmi_refined"

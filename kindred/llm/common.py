@@ -41,8 +41,20 @@ def _tidy() -> None:
             return
 
 
+#: Rows an Arrow batch may hold: a Python worker then keeps a thousand whole texts at a time, not ten thousand.
+BATCH_ROWS = 1_000
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Lower the session's Arrow batch size where it stands above BATCH_ROWS; a setting that may change at run time."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
+        spark.conf.set(name, str(BATCH_ROWS))
+
+
 def id_and_text(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Only the two columns an operator reads, so that other columns can't clash; a null text is an empty one."""
+    small_batches(docs.sparkSession)
     return docs.select(F.col(key).cast("bigint").alias(key), F.coalesce(F.col(text), F.lit("")).alias(text))
 
 

@@ -30,7 +30,7 @@ _LETTERS, _NUMBERS = "a-zªµºß-öø-ÿ", "0-9²³¹¼½¾"
 #: Texts of these characters are split here and their words looked up; others go through the tokenizer whole.
 _PLAIN = re.compile(r"[\t\n\r\x20-\x7e\xa1-\xff]*")
 _SPLIT = re.compile(rf"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTERS}]+|[{_NUMBERS}]|[^\t\n\r {_LETTERS}{_NUMBERS}]+")
-_MOST_WORDS = 400_000
+_MOST_WORDS = 150_000
 
 
 class _Words(dict):

@@ -24,7 +24,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_sample, held_out, id_and_text
+from .common import bounded_sample, held_out, id_and_text, small_batches
 
 WINDOW = 56
 _WINDOWS = re.compile(rb"\S(?:.{0,%d}\S)?(?!\S)|\S{%d}" % (WINDOW - 2, WINDOW), re.S)
@@ -213,6 +213,7 @@ def classify(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> DataF
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, per_class: int = 1500, threshold: float = THRESHOLD) -> DataFrame:
     """docs without the rows whose score reaches the threshold; all columns kept, no shuffle."""
+    small_batches(docs.sparkSession)
     model = fit(docs, labels, per_class=per_class)
 
     def kept(batches):

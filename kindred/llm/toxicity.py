@@ -55,6 +55,11 @@ def _grams(word: str) -> list[str]:
     return [padded[i : i + GRAM] for i in range(max(1, len(padded) - GRAM + 1))]
 
 
+def _starts(word: str) -> list[str]:
+    """Longer beginnings of the word, for stems whose parts are common."""
+    return [f" {word[:n]}" for n in (6, 7, 8, 9) if len(word) >= n]
+
+
 def telling_stretches(toxic: list[str], ordinary: list[str], deviations: float = 6.0, lift: float = 8.0) -> Counter:
     """Runs of characters whose n-grams stand in toxic documents far more often than ordinary ones predict.
 
@@ -68,7 +73,7 @@ def telling_stretches(toxic: list[str], ordinary: list[str], deviations: float =
         for t in texts:
             found = _words(t)
             words.update(found)
-            grams.update({g for w in found for g in _grams(w)})
+            grams.update({g for w in found for g in (*_grams(w), *_starts(w))})
         counts.append((words, grams))
     (words, grams), (_, other) = counts
     share = len(toxic) / len(ordinary)
@@ -78,6 +83,9 @@ def telling_stretches(toxic: list[str], ordinary: list[str], deviations: float =
         padded, found = f" {w} ", _grams(w)
         peak = max((grams[g] for g in found if g in marked), default=0)
         kept = [i for i, g in enumerate(found) if g in marked and 2.5 * grams[g] >= peak]
+        begun = max((g for g in _starts(w) if g in marked), key=lambda g: (grams[g], len(g)), default="")
+        if begun and not kept:
+            runs[begun] += n
         for i in kept:  # a stem, without the endings it takes here and there
             if i - 1 not in kept:
                 last = i

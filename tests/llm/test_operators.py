@@ -95,6 +95,22 @@ def test_forest_equals_brute_force(spark, block):
     assert got == low
 
 
+def test_null_and_repeated_ids_survive_the_near_duplicate_stage(spark):
+    rng = random.Random(9)
+    own = [words(rng, 60, 10**6) for _ in range(9)]
+    near = own[6] + " tail"
+    rows = [(None, own[0]), (None, own[1]), (None, own[2]), (None, own[2] + " more"), (None, ""), (None, ""), (4, own[3]), (None, own[3]), (5, own[4]), (5, own[5]), (6, own[6]), (6, near), (7, own[7]), (7, own[7]), (8, own[8])]
+    got = sorted((r["doc_id"] or 0, r["text"]) for r in lsh_forest.drop_near_duplicates(docs(spark, rows), 5, 80).collect())
+    third = [x for x in got if x[1].startswith(own[2])]
+    sixth = [x for x in got if x[1].startswith(own[6])]
+    assert len(third) == len(sixth) == 1
+    rest = sorted(x for x in got if x not in third + sixth)
+    assert rest == sorted([(0, own[0]), (0, own[1]), (0, ""), (0, ""), (4, own[3]), (5, own[4]), (5, own[5]), (7, own[7]), (8, own[8])])
+    # Near copies of null ids only are linked.
+    found = lsh_forest.grouped(docs(spark, rows[:4]), 5, 80).groupBy("grp").count().collect()
+    assert sorted(r["count"] for r in found) == [1, 1, 2]
+
+
 def test_line_templates(spark):
     rng = random.Random(5)
     rows = [(i, f"{words(rng, 9, 10**6)}\nserver {i} answered in {i * 3} ms today\n{words(rng, 9, 10**6)}") for i in range(6)]

@@ -35,35 +35,40 @@ CLOSES_PARAGRAPH = BLOCKS - frozenset("body html tr tbody thead tfoot".split())
 NEVER = frozenset("nav footer aside form button dialog menu head label input option".split())
 LEAVES = frozenset("p h1 h2 h3 h4 h5 h6 li blockquote pre dt dd figcaption tr td th".split())
 SIBLINGS = {"li": ("li", ("ul", "ol", "menu", "dir")), "dt": ("dt", "dd", ("dl",)), "dd": ("dt", "dd", ("dl",)), "tr": ("tr", ("table", "tbody", "thead", "tfoot")), "td": ("td", "th", ("tr",)), "th": ("td", "th", ("tr",))}
-#: Words in class, id or role that mark parts around an article.
+#: Whole class, id or role tokens that mark containers around an article.
 AROUND = frozenset(
     "ad ads adv advert advertisement advertising adbox adslot sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices alert popup modal overlay newsletter subscribe signup "
     "nav navbar navigation menu menubar breadcrumb breadcrumbs topbar toolbar header masthead footer sidebar aside rail widget widgets comment comments commentlist reply replies respond discussion disqus "
     "related recommended recommendations share sharing social login form search pagination pager tags complementary contentinfo".split()
 )
-_HINT = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
-_PARTS = re.compile(r"[^a-z0-9]+|(?<=[a-z])(?=[0-9])")
+#: Elements that such a token can mark; headings, paragraphs and inline elements are never dropped by one.
+CONTAINERS = BLOCKS - LEAVES - frozenset("html body article main hr hgroup tbody thead tfoot dd dt summary".split()) | {"table", "ul", "ol"}
+_ATTR = re.compile(r"([^\s\"'=<>/]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?")
+_UNSEEN = re.compile(r"(?:^|;)\s*(?:display\s*:\s*none|visibility\s*:\s*hidden)\s*(?:!important\s*)?(?:;|$)", re.I)
 
 
 class Node:
-    __slots__ = ("name", "parent", "kids", "noise", "chars", "tags", "link_chars", "link_tags", "density", "sum", "text_at")
+    __slots__ = ("name", "parent", "kids", "noise", "chars", "tags", "link_chars", "link_tags", "density", "sum", "hinted")
 
     def __init__(self, name: str, parent: Node | None, noise: bool = False):
         self.name, self.parent, self.noise, self.kids = name, parent, noise, []
+        self.hinted = False
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.sum = 0.0
 
 
-def _around(name: str, attrs: str, inside: bool) -> bool:
+def _around(name: str, attrs: str, inside: bool) -> tuple[bool, bool]:
+    """Whether a node is left out for certain, by its element or as hidden; and whether a token marks it so."""
     if name in NEVER or name == "header" and not inside:
-        return True
-    if "=" not in attrs or name in ("html", "body", "article", "main"):
-        return False
-    for m in _HINT.finditer(attrs):
-        words = re.sub(r"([a-z])([A-Z])", r"\1-\2", next(filter(None, m.groups()), ""))
-        if not AROUND.isdisjoint(_PARTS.split(words.lower())):
-            return True
-    return bool(re.search(r"\bhidden\b|aria-hidden\s*=\s*[\"']?true|display\s*:\s*none", attrs, re.I))
+        return True, False
+    hinted = False
+    for m in _ATTR.finditer(attrs):
+        key, value = m[1].lower(), html.unescape(next((g for g in m.groups()[1:] if g is not None), "")).lower()
+        if key == "hidden" and value.strip() != "until-found" or key == "aria-hidden" and value.strip() == "true" or key == "style" and _UNSEEN.search(value):
+            return True, False
+        if key in ("class", "id", "role") and name in CONTAINERS:
+            hinted = hinted or not AROUND.isdisjoint(value.split())
+    return False, hinted
 
 
 def parse(page: str) -> Node:
@@ -102,7 +107,8 @@ def parse(page: str) -> Node:
         n, inside = at, False
         while n is not None and not inside:
             inside, n = n.name in ("article", "main"), n.parent
-        node = Node(name, at, _around(name, m["attrs"], inside))
+        node = Node(name, at)
+        node.noise, node.hinted = _around(name, m["attrs"], inside)
         at.kids.append(node)
         if not m["attrs"].rstrip().endswith("/"):
             at = node
@@ -152,6 +158,49 @@ def core(root: Node) -> tuple[Node, float]:
     return best, threshold
 
 
+#: A page that keeps less than this share of its plain text without its marked parts has its article in one of them.
+LEAST_LEFT = 0.05
+
+
+def settle(root: Node) -> None:
+    """Marked containers are left out, except wrappers: those that hold an article element or nearly all plain text.
+
+    Of several marked parts that hold nearly all text, the one around the core by density is the wrapper.
+    """
+    marked, stack = [], [root]
+    while stack:
+        n = stack.pop()
+        if n.name in ("article", "main"):
+            up = n.parent
+            while up is not None:
+                up.hinted, up = False, up.parent
+        if n.hinted:
+            marked.append(n)
+        stack.extend(k for k in n.kids if isinstance(k, Node) and not k.noise)
+    marked = [n for n in marked if n.hinted]
+    if not marked:
+        return
+    weigh(root)
+    whole, (best, _) = root.chars - root.link_chars, core(root)
+    for n in marked:
+        n.noise = True
+    clear(root)
+    weigh(root)
+    if root.chars - root.link_chars < LEAST_LEFT * whole:
+        while best is not None:
+            best.noise, best = best.noise and not best.hinted, best.parent
+    clear(root)
+
+
+def clear(root: Node) -> None:
+    stack = [root]
+    while stack:
+        n = stack.pop()
+        n.chars = n.tags = n.link_chars = n.link_tags = 0
+        n.density = n.sum = 0.0
+        stack.extend(k for k in n.kids if isinstance(k, Node))
+
+
 def _content(n: Node, threshold: float) -> bool:
     """Leaves of text count unless they are links all through; other parts must reach the threshold."""
     if n.noise or not n.chars:
@@ -194,6 +243,7 @@ def main_text(page: str | None) -> str:
     if not page:
         return ""
     root = parse(page)
+    settle(root)
     weigh(root)
     if not root.chars:
         return ""

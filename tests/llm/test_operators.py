@@ -211,6 +211,18 @@ def test_main_text():
     assert html_text.main_text(None) == "" and html_text.main_text("plain only") == "plain only"
 
 
+def test_main_text_keeps_what_only_looks_like_a_frame():
+    p = "<p>{}, a paragraph of the article with quite a few words of its own.</p>"
+    body = "<h2 id='related-work' class='related'>Related work</h2>" + p.format("One") + "<p id='notice-1' class='notice'>A notice of the article in words.</p>" + p.format("Two with <a href='/hidden-x'>a link</a> inside")
+    want = "Related work\nOne, a paragraph of the article with quite a few words of its own.\nA notice of the article in words.\nTwo with a link inside, a paragraph of the article with quite a few words of its own."
+    for attrs in ("style='overflow:hidden'", "class='overflow-hidden'", "class='post with-sidebar'", "id='social-impact'", "data-x='hidden'", "title='aria-hidden=true'", "aria-hidden='false'", "class='widget'"):
+        page = f"<html><body><div {attrs}>{body}</div><div class='ad'><p>Buy this.</p></div></body></html>"
+        assert html_text.main_text(page) == want, attrs
+    for attrs in ("hidden", "hidden=''", "style='color:red; display: none'", "aria-hidden=true", "class='x sidebar'", "id=comments"):
+        page = f"<html><body><div>{body}</div><div {attrs}><p>Something else that is said here.</p></div></body></html>"
+        assert html_text.main_text(page) == want, attrs
+
+
 def test_classifiers_on_held_out_rows(spark):
     sf = "/root/testdata/sf0.1"
     d, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")

@@ -1,9 +1,13 @@
 """Line deduplication by a log-template tree, in built-in expressions only.
 
 The tree has fixed depth: a line goes to a leaf by its token count and its `leading` first tokens, where a token with a
-digit counts as a field. Within a leaf a token stays in the template at its place if at least `min_docs` distinct lines
-or documents have it there; other tokens become fields. A template that stands in `min_docs` documents or more, with
-enough constant tokens, recurs: its lines are dropped everywhere but in the document of the smallest id.
+digit counts as a field. A token's support is the number of lines of its leaf, counted by documents, with that token at
+that place. Each line has two templates. In the close one, tokens with a support of `min_docs` stay and others become
+fields. In the wide one only the best supported share `constant` of the line's tokens stays, by rank and not by a fixed
+count, so it is the same for ten lines and for a hundred thousand: a word of a field, however often it occurs, has less
+support than the words around it. Every wide template holds whole close ones. A close template that stands in `min_docs`
+documents recurs; a wide one must also have the share `joint` of the support of its weakest token, which tokens that meet
+by chance do not reach. Lines of either are dropped everywhere but in the document of the smallest id.
 
 Defined cases: null text counts as empty; empty lines and lines of fewer than `min_tokens` tokens are never dropped; a
 document whose lines are all dropped stays, with empty text; all rows of one id count as one document; a null id comes
@@ -19,6 +23,7 @@ from .common import id_and_text, let, materialise
 
 FIELD = "<*>"
 MIN_DOCS, MIN_TOKENS, LEADING = 3, 4, 3
+CONSTANT, JOINT = 0.6, 0.02
 
 
 def masked(text: Column) -> Column:
@@ -56,7 +61,7 @@ def line_places(docs: DataFrame, key: str, text: str, min_tokens: int, leading:
     return masked_lines(docs, key, text).where(n >= min_tokens).select("document", F.xxhash64("line").alias("line_hash"), leaf.alias("leaf"))
 
 
-def recurring_lines(docs: DataFrame, leaves: DataFrame, key: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, min_tokens: int = MIN_TOKENS, constant: float = 0.6) -> DataFrame:
+def recurring_lines(docs: DataFrame, leaves: DataFrame, key: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, min_tokens: int = MIN_TOKENS, constant: float = CONSTANT, joint: float = JOINT) -> DataFrame:
     """(line_hash, first): masked lines to drop, by 64-bit hash, with the only document that keeps them.
 
     leaves is line_places() of the same docs, as a table. Repeated rows of one id count as one document.
@@ -74,21 +79,28 @@ def recurring_lines(docs: DataFrame, leaves: DataFrame, key: str = "doc_id", tex
     named = materialise(open_lines.join(texts, "line_hash"), "named")
     places = named.select("leaf", "line_hash", "docs", "first", F.posexplode(F.split("line", " ")).alias("pos", "token"))
     firm = places.groupBy("leaf", "pos", "token").agg(F.sum("docs").alias("support")).where((F.col("support") >= min_docs) & (F.col("token") != FIELD))
-    marked = places.join(firm.select("leaf", "pos", "token", F.lit(True).alias("firm")), ["leaf", "pos", "token"], "left")
-    token = F.when(F.col("firm"), F.col("token")).otherwise(F.lit(FIELD))
-    shaped = marked.groupBy("leaf", "line_hash").agg(
-        F.first("docs").alias("docs"), F.first("first").alias("first"), F.sum(F.when(F.col("firm"), 1).otherwise(0)).alias("n_firm"), F.count("*").alias("n_tokens"),
-        F.xxhash64(F.array_sort(F.collect_list(F.struct("pos", token.alias("token"))))).alias("template"),
+    marked = places.join(firm, ["leaf", "pos", "token"], "left")
+    lined = marked.groupBy("leaf", "line_hash").agg(
+        F.first("docs").alias("docs"), F.first("first").alias("first"), F.count("support").alias("n_firm"), F.count("*").alias("n_tokens"),
+        F.array_sort(F.collect_list(F.struct("pos", "token", "support"))).alias("at"),
     )
-    shaped = materialise(shaped.where((F.col("n_firm") >= constant * F.col("n_tokens")) & (F.col("n_firm") >= min(min_tokens, 4))), "shaped")
+    lined = lined.where((F.col("n_firm") >= constant * F.col("n_tokens")) & (F.col("n_firm") >= min(min_tokens, 4)))
+    ranks = F.sort_array(F.filter("at.support", lambda x: x.isNotNull()), asc=False)
+    reach = F.get(ranks, F.greatest(F.ceil(constant * F.col("n_tokens")), F.lit(min(min_tokens, 4))).cast("int") - 1)
+    lined = lined.withColumn("reach", reach)
+    close = F.xxhash64(F.transform("at", lambda x: F.when(x["support"].isNotNull(), x["token"]).otherwise(FIELD)))
+    wide = F.xxhash64(F.transform("at", lambda x: F.when(x["support"] >= F.col("reach"), x["token"]).otherwise(FIELD)))
+    both = F.array(F.struct(close.alias("template"), F.lit(float(min_docs)).alias("least")), F.struct(wide.alias("template"), F.greatest(F.lit(float(min_docs)), joint * F.col("reach")).alias("least")))
+    shaped = materialise(lined.select("leaf", "line_hash", "docs", "first", F.inline(F.array_distinct(both))), "shaped")
     # Lines of one template in one document count once: documents are counted again where a template has several lines.
-    one = shaped.groupBy("leaf", "template").agg(F.count("*").alias("n_lines"), F.max("docs").alias("most"), F.sum("docs").alias("total"), F.min("first").alias("first"))
-    sure = one.where((F.col("n_lines") == 1) & (F.col("total") >= min_docs) | (F.col("most") >= min_docs)).select("leaf", "template", "first")
-    open_ones = one.where((F.col("n_lines") > 1) & (F.col("most") < min_docs) & (F.col("total") >= min_docs)).select("leaf", "template", "first")
-    asked = shaped.join(open_ones, ["leaf", "template"], "left_semi").select("leaf", "line_hash", "template")
-    counted = leaves.join(asked, ["leaf", "line_hash"]).groupBy("leaf", "template").agg(F.count_distinct("document").alias("docs")).where(F.col("docs") >= min_docs)
-    found = sure.unionByName(open_ones.join(counted, ["leaf", "template"], "left_semi"))
-    return shaped.select("leaf", "template", "line_hash").join(found, ["leaf", "template"]).select("line_hash", "first")
+    one = shaped.groupBy("leaf", "template").agg(F.count_distinct("line_hash").alias("n_lines"), F.max("docs").alias("most"), F.sum("docs").alias("total"), F.min("first").alias("first"), F.min("least").alias("least"))
+    sure = one.where((F.col("n_lines") == 1) & (F.col("total") >= F.col("least")) | (F.col("most") >= F.col("least"))).select("leaf", "template", "first")
+    open_ones = one.where((F.col("n_lines") > 1) & (F.col("most") < F.col("least")) & (F.col("total") >= F.col("least"))).select("leaf", "template", "first", "least")
+    asked = shaped.join(open_ones, ["leaf", "template"], "left_semi").select("leaf", "line_hash", "template").distinct()
+    counted = leaves.join(asked, ["leaf", "line_hash"]).groupBy("leaf", "template").agg(F.count_distinct("document").alias("docs"))
+    found = sure.unionByName(open_ones.join(counted, ["leaf", "template"]).where(F.col("docs") >= F.col("least")).select("leaf", "template", "first"))
+    # A wide template that recurs has the smaller first document of the two.
+    return shaped.select("leaf", "template", "line_hash").join(found, ["leaf", "template"]).groupBy("line_hash").agg(F.min("first").alias("first"))
 
 
 def line_decisions(docs: DataFrame, key: str = "doc_id", text: str = "text", min_tokens: int = MIN_TOKENS, leading: int = LEADING, **options) -> DataFrame:

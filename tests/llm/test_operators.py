@@ -5,6 +5,7 @@ import random
 import re
 
 import pytest
+from pyspark.sql import functions as F
 
 pytest.importorskip("kindred.llm")
 from kindred.llm import decontamination, html_text, line_templates, lsh_forest, packing, private_data, quality, syncmers, toxicity, warc_fixity  # noqa: E402
@@ -119,6 +120,17 @@ def test_line_templates(spark):
     assert all("answered" not in got[i] and got[i].count("\n") == 1 for i in range(1, 6))
 
 
+@pytest.mark.parametrize("n", [10, 1_000, 100_000])
+def test_a_template_with_word_fields_is_dropped_at_every_size(spark, n):
+    names, towns = [f"{a}{b}" for a in "abcdefghij" for b in "klmnopqrstuvwxyzABCD"], [f"{a}{b}ton" for a in "abcdefghij" for b in "klmnopqrst"]
+    lines = spark.range(n).select(
+        F.col("id").alias("doc_id"),
+        F.concat(F.lit("this story was written by "), F.get(F.array(*map(F.lit, names)), F.pmod(F.xxhash64("id"), F.lit(200)).cast("int")), F.lit(" for readers in "), F.get(F.array(*map(F.lit, towns)), F.pmod(F.xxhash64("id", F.lit(1)), F.lit(100)).cast("int"))).alias("text"),
+    )
+    got = line_templates.line_report(lines).agg(F.sum("n_dropped"), F.min(F.struct("doc_id", "n_dropped"))).first()
+    assert got[0] == n - 1 and got[1][1] == 0
+
+
 def test_decontamination_by_template(spark):
     item = "a train leaves the station at 8 and travels 120 km while Anna waits with Peter for the next train at 9 in the evening"
     other = item.replace("120", "250").replace("Anna", "Maria").replace("Peter", "Paul")

@@ -1,8 +1,9 @@
 """Benchmark decontamination by template windows, in built-in expressions only.
 
-Tokens are words, numbers and sentence ends. Numbers, names (capitalised words inside a sentence) and units behind a
-number become typed placeholders, so a question whose numbers or names were exchanged gives the same template. Windows of
-canonical tokens of documents and benchmark items meet in a hash join. For documents that share enough windows with an
+Tokens are words, numbers and sentence ends. Numbers, names (capitalised words) and units behind a number become typed
+placeholders, so a question whose numbers or names were exchanged gives the same template. The first word of an item's
+sentence is hashed both as a name and as a plain word: it may be either. Windows of canonical tokens of documents and
+benchmark items meet in a hash join; windows with more placeholders than words are hashed by their own lower-case tokens. For documents that share enough windows with an
 item the slots are then checked: every value of the item must stand for one value in the document wherever it occurs.
 
 A document is contaminated by an item when the windows that match, and whose slots are consistent, cover at least
@@ -10,7 +11,7 @@ A document is contaminated by an item when the windows that match, and whose slo
 
 Defined cases: null texts count as empty; items with fewer tokens than a window have one window of all their tokens,
 with at least `MIN_ITEM` tokens; shorter ones match nothing; windows made of more placeholders than words are left out,
-unless the item has no others; repeated rows of one id count as one document with all their windows; a null id is
+unless the item has no others, and then match the same values only; repeated rows of one id count as one document with all their windows; a null id is
 reported as null; empty tables give empty results; other columns are ignored.
 """
 
@@ -37,15 +38,20 @@ def raw_tokens(text: Column) -> Column:
     return F.array_remove(F.split(F.regexp_replace(spaced, r"[^\p{L}\p{M}\p{N}.,¶]+|[.,](?![0-9])", " "), " "), "")
 
 
-def canonical(raw: Column) -> Column:
-    """Placeholders for numbers, names and units, lower case for the rest; as many tokens as raw."""
+def canonical(raw: Column, initial: bool = True) -> Column:
+    """Placeholders for numbers, names and units, lower case for the rest; as many tokens as raw.
+
+    initial tells whether a capitalised word that begins a sentence is a name too.
+    """
 
     number = lambda t: (t >= "0") & (t < ":")  # noqa: E731  by the first character
 
     def one(token: Column, i: Column) -> Column:
         before = F.when(i > 0, F.get(raw, i - 1))
         head = F.substring(token, 1, 1)
-        name = (head != F.lower(head)) & (i > 0) & (before != STOP)
+        name = head != F.lower(head)
+        if not initial:
+            name = name & (i > 0) & (before != STOP)
         unit = F.lower(token).isin(UNITS) & F.coalesce(number(before), F.lit(False))
         other = F.when(number(token), F.lit(NUMBER)).when(unit, F.lit(UNIT)).when(name, F.lit(NAME)).otherwise(F.lower(token))
         # Most tokens begin with a small letter and are no unit: they need no look at their neighbours.
@@ -54,8 +60,13 @@ def canonical(raw: Column) -> Column:
     return F.transform(raw, one)
 
 
-def window_hashes(tokens: Column, window: int) -> Column:
-    """array<bigint> of each window's hash; null where placeholders outnumber words."""
+def _own(raw: Column, i: Column, window: int) -> Column:
+    """The hash of a window's own tokens in lower case; that of a canonical window without placeholders is the same."""
+    return F.xxhash64(*[F.xxhash64(F.lower(F.get(raw, i + j))) for j in range(window)])
+
+
+def window_hashes(tokens: Column, raw: Column, window: int) -> Column:
+    """array<bigint> of each window's hash; by its own tokens where placeholders outnumber words."""
     hashed = F.transform(tokens, lambda t: F.xxhash64(t))
     slots = F.transform(tokens, lambda t: t.startswith("<").cast("int"))  # tokens have no other sign
 
@@ -65,7 +76,7 @@ def window_hashes(tokens: Column, window: int) -> Column:
 
         def at(i: Column) -> Column:
             filled = sum((F.get(s, i + j) for j in range(1, window)), F.get(s, i))
-            return F.when(filled * 2 <= window, plain(i))
+            return F.when(filled * 2 <= window, plain(i)).otherwise(_own(raw, i, window))
 
         places = F.sequence(F.lit(0), F.size(h) - window)
         few = 2 * F.aggregate(s, F.lit(0), lambda a, x: a + x) <= window  # then no window can have too many
@@ -80,16 +91,18 @@ def _prepared(rows: DataFrame, key: str, text: str) -> DataFrame:
 
 def item_windows(benchmark: DataFrame, key: str = "item_id", text: str = "text", window: int = WINDOW) -> DataFrame:
     """(item_id, item_pos, hash, width, n_windows) of every item; short items have one narrower window."""
-    rows = _prepared(benchmark, key, text).where(F.size("raw") >= MIN_ITEM)
-    long = rows.where(F.size("raw") >= window).select(key, F.posexplode(window_hashes(F.col("canon"), window)).alias("item_pos", "hash"), F.lit(window).alias("width"))
-    long = long.where("hash is not null")
-    short = [
-        rows.where(F.size("raw") == n).select(key, F.posexplode(window_hashes(F.col("canon"), n)).alias("item_pos", "hash"), F.lit(n).alias("width")).where("hash is not null")
-        for n in range(MIN_ITEM, window)
-    ]
-    for s in short:
-        long = long.unionByName(s)
-    return long.join(long.groupBy(key).agg(F.count_distinct("item_pos").alias("n_windows")), key)
+    rows = _prepared(benchmark, key, text).where(F.size("raw") >= MIN_ITEM).withColumn("plain", canonical(F.col("raw"), False))
+    out = None
+    for n in range(MIN_ITEM, window + 1):
+        of = rows.where(F.size("raw") >= window if n == window else F.size("raw") == n)
+        both = F.arrays_zip(window_hashes(F.col("canon"), F.col("raw"), n).alias("named"), window_hashes(F.col("plain"), F.col("raw"), n).alias("worded"))
+        each = of.select(key, "plain", F.posexplode(both).alias("item_pos", "w"))
+        wordy = 2 * F.size(F.filter(F.slice("plain", F.col("item_pos") + 1, n), lambda t: t.startswith("<"))) <= n
+        each = each.select(key, "item_pos", F.array("w.named", "w.worded").alias("hashes"), wordy.alias("wordy"), F.lit(n).alias("width"))
+        out = each if out is None else out.unionByName(each)
+    counts = out.groupBy(key).agg(F.count_if("wordy").alias("n_wordy"), F.count("*").alias("n_all"))
+    kept = out.join(counts, key).where("wordy or n_wordy = 0")
+    return kept.select(key, "item_pos", F.explode(F.array_distinct("hashes")).alias("hash"), "width", F.when(F.col("n_wordy") > 0, F.col("n_wordy")).otherwise(F.col("n_all")).alias("n_windows"))
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_cover: float = LEAST_COVER) -> DataFrame:
@@ -102,7 +115,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_c
     met = None
     for w in widths:
         of_width = items.where(F.col("width") == w).select("item_id", "item_pos", "hash", "n_windows")
-        each = rows.select("doc_id", F.posexplode(window_hashes(F.col("canon"), w)).alias("doc_pos", "hash"))
+        each = rows.select("doc_id", F.posexplode(window_hashes(F.col("canon"), F.col("raw"), w)).alias("doc_pos", "hash"))
         found = each.join(side(of_width), "hash").select("doc_id", "item_id", "item_pos", "doc_pos", "n_windows", F.lit(w).alias("width"))
         met = found if met is None else met.unionByName(found)
     met = materialise(met, "met")
@@ -115,11 +128,20 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_c
     bounded = F.broadcast(wanted) if wanted.count() <= BROADCAST_WINDOWS else wanted
     chosen = id_and_text(docs).join(bounded, F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
     doc_raw = _prepared(chosen, "doc_id", "text").select(F.col("doc_id").alias("id"), F.col("raw").alias("doc_raw"))
-    item_raw = _prepared(benchmark, "item_id", "text").select("item_id", F.col("raw").alias("item_raw"), F.col("canon").alias("item_canon"))
+    item_raw = _prepared(benchmark, "item_id", "text").select("item_id", F.col("raw").alias("item_raw"), F.col("canon").alias("item_canon"), canonical(F.col("raw"), False).alias("item_plain"))
+    names = F.transform(F.filter(F.arrays_zip("item_raw", "item_plain"), lambda x: x["item_plain"] == NAME), lambda x: F.lower(x["item_raw"]))
+    item_raw = item_raw.withColumn("item_names", names)
     aligned = close.join(doc_raw, F.col("doc_id").eqNullSafe(F.col("id"))).join(side(item_raw), "item_id")
+
+    def valued(i: Column) -> Column:
+        # The first word of a sentence is bound to one value only if it is a name inside a sentence too.
+        value = F.lower(F.get("item_raw", i))
+        bound = F.get("item_plain", i).isin(NUMBER, NAME, UNIT) | F.array_contains("item_names", value)
+        return F.when(bound, value).otherwise(F.concat(F.lit("¶"), i.cast("string")))
+
     slot = F.transform(
         F.sequence(F.lit(0), F.col("width") - 1),
-        lambda j: F.when(F.get("item_canon", F.col("item_pos") + j).isin(NUMBER, NAME, UNIT), F.struct(F.get("item_raw", F.col("item_pos") + j).alias("value"), F.get("doc_raw", F.col("doc_pos") + j).alias("stands"))),
+        lambda j: F.when(F.get("item_canon", F.col("item_pos") + j).isin(NUMBER, NAME, UNIT), F.struct(valued(F.col("item_pos") + j).alias("value"), F.lower(F.get("doc_raw", F.col("doc_pos") + j)).alias("stands"))),
     )
     slots = aligned.select("doc_id", "item_id", "item_pos", "doc_pos", F.filter(slot, lambda x: x.isNotNull()).alias("slots"))
     # A window's offset tells which copy of the passage it belongs to; each copy may have values of its own.

@@ -141,6 +141,17 @@ def test_decontamination_by_template(spark):
     assert got == {1: (True, "7"), 2: (False, ""), 3: (True, "7")}
 
 
+def test_decontamination_of_items_without_wordy_windows_and_of_leading_names(spark):
+    series = "12 15 18 21 24 27 30 33 36 39 42 45"
+    capitals = "THE QUICK BROWN FOX JUMPS OVER THE LAZY DOG NEAR THE RIVER"
+    led = "Anna has seven red apples in her large old basket. Peter takes three of them home before noon today. Julia eats two of the others after lunch."
+    other = led.replace("Anna", "Maria").replace("Peter", "Paul").replace("Julia", "Laura")
+    rows = [(1, "so then " + series + " and more follows here"), (2, "so then " + capitals + " and more follows here"), (3, "so then, " + other), (4, "so then " + series.replace("1", "7").replace("3", "8")), (5, "so then " + led.lower())]
+    bench = spark.createDataFrame([(1, series), (2, capitals), (3, led)], "item_id bigint, text string")
+    got = {r["doc_id"]: r["item_ids"] for r in decontamination.report(docs(spark, rows), bench).collect()}
+    assert got == {1: "1", 2: "2", 3: "3", 4: "", 5: "3"}
+
+
 def test_packing_is_whole_and_gapless(spark):
     from kindred import _tokenizer_assets
     from tokenizers import Tokenizer

@@ -1,7 +1,7 @@
 """Exact baselines: linear scan by radius, by similarity, or for k neighbours.
 
-A linear scan compares every query with every point, so the query batch must be small: its size is checked before it is
-broadcast.
+A linear scan compares every query with every point. A small query batch is broadcast; of a larger one Spark pairs every
+block of queries with every block of points, so no batch is too large to be answered.
 """
 
 from __future__ import annotations
@@ -15,10 +15,8 @@ MOST_QUERIES = 20_000
 
 
 def small_batch(queries: DataFrame) -> DataFrame:
-    n = queries.count()
-    if n > MOST_QUERIES:
-        raise ValueError(f"a linear scan takes at most {MOST_QUERIES} queries a batch; got {n}")
-    return F.broadcast(queries)
+    """queries, broadcast up to MOST_QUERIES rows; above that left to a product of blocks."""
+    return F.broadcast(queries) if queries.count() <= MOST_QUERIES else queries
 
 
 def linear(queries: DataFrame, points: DataFrame, radius: float | None = None, k: int | None = None) -> DataFrame:

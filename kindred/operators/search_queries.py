@@ -48,6 +48,8 @@ SEARCHES = {
 for _name, _fn in SEARCHES.items():
     Q[_name] = lambda spark, d, f=_fn: _rounded(f(asked(spark, d), points(spark, d)))
     O[_name] = WITHIN
+for _name, _fn in SEARCHES.items():  # the same for every row whose id is divisible by 50, in place of 97 rows
+    Q[f"{_name}_fifty"] = lambda spark, d, f=_fn: _rounded(f(V.every_50th(points(spark, d), "vec_id"), points(spark, d)))
 Q["exact_knn"] = lambda spark, d: _rounded(exact.linear(asked(spark, d), points(spark, d), k=K))
 Q["kd_knn"] = lambda spark, d: _rounded(trees.knn(asked(spark, d), points(spark, d), K))
 O["exact_knn"] = O["kd_knn"] = NEAREST

@@ -50,3 +50,8 @@ def hash_sample(rows: DataFrame, key: str = "rec_id", n: int = QUERIES, salt: st
 
 def queries97(rows: DataFrame) -> DataFrame:
     return hash_sample(rows).withColumnsRenamed({"rec_id": "q_id"})
+
+
+def every_50th(rows: DataFrame, key: str = "rec_id") -> DataFrame:
+    """The fixed query set: rows whose id is divisible by 50, so its share does not shrink as the table grows."""
+    return rows.where(F.col(key) % 50 == 0).withColumnsRenamed({key: "q_id"})

@@ -157,6 +157,17 @@ def test_hamming_bands_lose_nothing(spark):
     assert got == {(a, b) for a, x in c for b, y in c if a != b and (x ^ y).bit_count() <= 3}
 
 
+def test_linear_scans_answer_batches_of_any_size(spark, monkeypatch):
+    from kindred.sources import views as V
+
+    rows = records(spark, {i: f"{chr(97 + i % 5)}{chr(98 + i % 3)}z" for i in range(120)})
+    q = rows.withColumnRenamed("rec_id", "q_id")
+    want = exact.linear_sets(q, rows, 0.5).count()
+    monkeypatch.setattr(exact, "MOST_QUERIES", 3)
+    assert exact.linear_sets(q, rows, 0.5).count() == want > 120
+    assert [r["q_id"] for r in V.every_50th(rows).orderBy("q_id").collect()] == [0, 50, 100]
+
+
 def test_parameters():
     assert next_prime(1000) == 1009 and S.stable_collision(0, 4) == 1 and S.stable_collision(1, 4) > S.stable_collision(3, 4)
     with pytest.raises(ValueError):

@@ -151,6 +151,19 @@ for _mode in ("within", "across"):
         Q[_n] = lambda spark, d, m=_mode, k=_pick: lead_search(spark, d, expand_mode=m, pick=k)
         O[_n] = expand_sql(_mode, _pick)
 
+def full_search(spark, d, p=P, **options):
+    """Whole documents, asked for every id divisible by 50; too slow in SQL, so a test compares with brute force."""
+    rows = V.full_documents(spark, d)
+    return M.search(V.every_50th(rows), rows, p, engine="agg", **options)
+
+
+Q["kmi_full_slots"] = lambda spark, d: M.build(V.full_documents(spark, d), P, "agg")
+for _r in (0, 8, 16):
+    Q[f"kmi_full_probe_r{_r}"] = lambda spark, d, r=_r: full_search(spark, d, reach=r)
+for _mode in ("within", "across"):
+    Q[f"kmi_full_expand_{_mode}"] = lambda spark, d, m=_mode: full_search(spark, d, expand_mode=m)
+Q["kmi_full_refined"] = lambda spark, d: full_search(spark, d, tau=0.5).withColumn("sim", F.round("sim", 9))
+
 REFINED = f"{probe_sql(0)} SELECT h.q_id, h.rec_id, votes, round({SIM}, 9) AS sim FROM hits h JOIN q USING (q_id) JOIN r USING (rec_id) WHERE {SIM} >= 0.5"
 
 

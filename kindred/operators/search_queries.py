@@ -63,6 +63,22 @@ Q["exact_linear_distance"] = lambda spark, d: _rounded(exact.linear_set_distance
 _D = f"sqrt(CAST(len(q_kw) + len(kw) - 2 * {SHARED} AS DOUBLE))"
 O["exact_linear_distance"] = f"WITH {LEAD}, {Q97} SELECT q_id, rec_id, round({_D}, 6) AS dist FROM q, r WHERE {_D} <= 3"
 
+
+
+def _full(fn, name):
+    """The same over whole documents, asked for every id divisible by 50."""
+
+    def run(spark, d):
+        rows = V.full_documents(spark, d)
+        return _rounded(fn(V.every_50th(rows), rows), name)
+
+    return run
+
+
+Q["exact_full_containment"] = _full(lambda q, r: exact.linear_sets(q, r, TAU), "score")
+Q["exact_full_jaccard"] = _full(lambda q, r: exact.linear_sets(q, r, TAU, S.jaccard), "score")
+Q["exact_full_distance"] = _full(lambda q, r: exact.linear_set_distance(q, r, 3.0), "dist")
+
 _VOC = "voc AS (SELECT k AS keyword, row_number() OVER (ORDER BY encode(k)) - 1 AS dim FROM (SELECT DISTINCT unnest(kw) AS k FROM r))"
 Q["psl_vocab"] = lambda spark, d: stable.vocabulary(V.lead11(spark, d))
 O["psl_vocab"] = f"WITH {LEAD}, {_VOC} SELECT keyword, dim FROM voc"

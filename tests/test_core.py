@@ -168,6 +168,22 @@ def test_linear_scans_answer_batches_of_any_size(spark, monkeypatch):
     assert [r["q_id"] for r in V.every_50th(rows).orderBy("q_id").collect()] == [0, 50, 100]
 
 
+def test_whole_documents_are_searched_not_their_openings(spark, tmp_path):
+    from kindred.catalogue import QUERIES
+
+    body = [f"w{i}" for i in range(60)]
+    opening = [f"o{i}" for i in range(11)]
+    texts = {0: opening + body, 1: [f"c{i}" for i in range(11)] + body, 2: opening + [f"x{i}" for i in range(60)], 50: body, 51: [f"z{i}" for i in range(30)]}
+    spark.createDataFrame([(i, " ".join(w)) for i, w in texts.items()], "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    share = lambda a, b: len(set(texts[a]) & set(texts[b])) / len(texts[a])
+    want = {(q, r): round(share(q, r), 6) for q in (0, 50) for r in texts if share(q, r) >= 0.5}
+    for name, score in (("exact_full_containment", "score"), ("kmi_full_refined", "sim")):
+        got = {(r["q_id"], r["rec_id"]): round(r[score], 6) for r in QUERIES[name](spark, str(tmp_path)).collect()}
+        if name == "kmi_full_refined":  # a record is found without itself or with it, as in kmi_refined
+            want, got = ({k: v for k, v in x.items() if k[0] != k[1]} for x in (want, got))
+        assert got == want and (0, 1) in got and (0, 2) not in got, name
+
+
 def test_parameters():
     assert next_prime(1000) == 1009 and S.stable_collision(0, 4) == 1 and S.stable_collision(1, 4) > S.stable_collision(3, 4)
     with pytest.raises(ValueError):

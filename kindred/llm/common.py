@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import atexit
+import re
+import sys
 import tempfile
 import uuid
 
@@ -10,15 +12,20 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _written: list[tuple[SparkSession, str]] = []
+#: The scratch folder of a one-machine session; the session's own settings are left alone.
+_own: list[str] = []
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one where the session names none."""
+    """The folder that driver and executors share. Only a session of one machine (master local) may name none."""
     named = spark.conf.get("spark.checkpoint.dir", None)
-    if not named:
-        named = f"file://{tempfile.mkdtemp(prefix='kindred-')}"
-        spark.conf.set("spark.checkpoint.dir", named)
-    return named.rstrip("/")
+    if named:
+        return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+        raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
+    if not _own:
+        _own.append(f"file://{tempfile.mkdtemp(prefix='kindred-')}")
+    return _own[0]
 
 
 def materialise(df: DataFrame, name: str) -> DataFrame:
@@ -41,23 +48,34 @@ def _tidy() -> None:
             return
 
 
-#: Rows an Arrow batch may hold: a Python worker then keeps a thousand whole texts at a time, not ten thousand.
-BATCH_ROWS = 1_000
+#: Bounds of an Arrow batch, in rows and bytes: what a Python worker holds of whole texts at a time.
+BATCH_ROWS, BATCH_BYTES = 1_000, 4 << 20
 
 
 def small_batches(spark: SparkSession) -> None:
-    """Lower the session's Arrow batch size where it stands above BATCH_ROWS; a setting that may change at run time."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if not 0 < int(spark.conf.get(name)) <= BATCH_ROWS:
-        spark.conf.set(name, str(BATCH_ROWS))
+    """Lower the session's Arrow batches to BATCH_ROWS and BATCH_BYTES where they are larger: both may change at run time.
+
+    Called by the registered queries and the pipeline's stages, never by the operators, which take the session as it is.
+    """
+    for name, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS), ("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)):
+        now = int(re.sub(r"[^0-9-]", "", spark.conf.get(name)) or 0)
+        if not 0 < now <= most:
+            spark.conf.set(name, str(most))
 
 
 def id_and_text(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """Only the two columns an operator reads, so that other columns can't clash; a null text is an empty one."""
-    small_batches(docs.sparkSession)
     return docs.select(F.col(key).cast("bigint").alias(key), F.coalesce(F.col(text), F.lit("")).alias(text))
 
 
+def per_process(key: str, make):
+    """make(), once in a process: functions travel by value, so what they hold in modules is not kept between tasks."""
+    kept = vars(sys.modules["pyspark"]).setdefault("_kindred_kept", {})
+    if key not in kept:
+        kept[key] = make()
+    return kept[key]
+
+
 def let(value: Column, body) -> Column:
     """Bind value once for use inside lambdas, which would evaluate it again for each element."""
     return F.get(F.transform(F.array(value), body), F.lit(0))

@@ -2,16 +2,16 @@
 
 The tree has fixed depth: a line goes to a leaf by its token count and its `leading` first tokens, where a token with a
 digit counts as a field. A token's support is the number of lines of its leaf, counted by documents, with that token at
-that place. Each line has two templates. In the close one, tokens with a support of `min_docs` stay and others become
+that place; documents are told apart by a 64-bit hash of their text, so copies of one text count once and stay whole. Each line has two templates. In the close one, tokens with a support of `min_docs` stay and others become
 fields. In the wide one only the best supported share `constant` of the line's tokens stays, by rank and not by a fixed
 count, so it is the same for ten lines and for a hundred thousand: a word of a field, however often it occurs, has less
 support than the words around it. Every wide template holds whole close ones. A close template that stands in `min_docs`
 documents recurs; a wide one must also have the share `joint` of the support of its weakest token, which tokens that meet
-by chance do not reach. Lines of either are dropped everywhere but in the document of the smallest id.
+by chance do not reach. Lines of either are dropped everywhere but in the text of the smallest id.
 
 Defined cases: null text counts as empty; empty lines and lines of fewer than `min_tokens` tokens are never dropped; a
-document whose lines are all dropped stays, with empty text; all rows of one id count as one document; a null id comes
-after all others; line ends are \\n only; an empty table gives an empty result; other columns are ignored.
+document whose lines are all dropped stays, with empty text; rows of equal text are treated alike, whatever their ids; a
+null id comes after all others; line ends are \\n only; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,24 +26,37 @@ MIN_DOCS, MIN_TOKENS, LEADING = 3, 4, 3
 CONSTANT, JOINT = 0.6, 0.02
 
 
+#: A token with a digit, matched from its first character on.
+_NUMBERED = r"(?<![^ \t\r\n])[^ \t\r\n0-9]*+[0-9][^ \t\r\n]*+"
+
+
 def masked(text: Column) -> Column:
     """The text with tokens that hold a digit as fields and one space between the tokens of a line; line ends stay."""
-    single = F.when(text.rlike(r"[\t\r]|  | \n|\n |^ | $"), F.regexp_replace(F.regexp_replace(text, r"[ \t\r]+", " "), r"(?m)^ | $", "")).otherwise(text)
-    return F.when(text.rlike("[0-9]"), F.regexp_replace(single, r"[^ \t\r\n0-9]*[0-9][^ \t\r\n]*", FIELD)).otherwise(single)
+    odd = [text.contains(x) for x in ("\t", "\r", "  ", " \n", "\n ")] + [text.startswith(" "), text.endswith(" ")]
+    uneven = odd[0]
+    for x in odd[1:]:
+        uneven = uneven | x
+    single = F.when(uneven, F.regexp_replace(F.regexp_replace(text, r"[ \t\r]+", " "), r"(?m)^ | $", "")).otherwise(text)
+    return F.when(text.rlike("[0-9]"), F.regexp_replace(single, _NUMBERED, FIELD)).otherwise(single)
 
 
 def _document(key: Column) -> Column:
     return F.coalesce(key, F.lit(2**63 - 1))
 
 
+def body(text: Column) -> Column:
+    """What tells documents apart."""
+    return F.xxhash64(text)
+
+
 def masked_lines(docs: DataFrame, key: str, text: str) -> DataFrame:
-    """(document, line): one row for each distinct masked line of a row."""
+    """(document, body, line): one row for each distinct masked line of a row."""
     lines = F.array_distinct(F.split(masked(F.col(text)), "\n", -1))
-    return id_and_text(docs, key, text).select(_document(F.col(key)).alias("document"), F.explode(lines).alias("line")).where("line <> ''")
+    return id_and_text(docs, key, text).select(_document(F.col(key)).alias("document"), body(F.col(text)).alias("body"), F.explode(lines).alias("line")).where("line <> ''")
 
 
 def _n_tokens(line: Column) -> Column:
-    return F.length(line) - F.length(F.translate(line, " ", "")) + 1
+    return F.octet_length(line) - F.octet_length(F.replace(line, F.lit(" "), F.lit(""))) + 1
 
 
 #: Sets of hashes or ids of up to this many rows (8 bytes each) are broadcast; larger ones are joined by a shuffle.
@@ -55,25 +68,25 @@ def _small(df: DataFrame) -> DataFrame:
 
 
 def line_places(docs: DataFrame, key: str, text: str, min_tokens: int, leading: int) -> DataFrame:
-    """(document, line_hash, leaf) of every line that may be dropped."""
+    """(document, body, line_hash, leaf) of every line that may be dropped."""
     n = _n_tokens(F.col("line"))
     leaf = F.xxhash64(n, F.substring_index("line", " ", leading))
-    return masked_lines(docs, key, text).where(n >= min_tokens).select("document", F.xxhash64("line").alias("line_hash"), leaf.alias("leaf"))
+    return masked_lines(docs, key, text).where(n >= min_tokens).select("document", "body", F.xxhash64("line").alias("line_hash"), leaf.alias("leaf"))
 
 
 def recurring_lines(docs: DataFrame, leaves: DataFrame, key: str = "doc_id", text: str = "text", min_docs: int = MIN_DOCS, min_tokens: int = MIN_TOKENS, constant: float = CONSTANT, joint: float = JOINT) -> DataFrame:
-    """(line_hash, first): masked lines to drop, by 64-bit hash, with the only document that keeps them.
+    """(line_hash, first): masked lines to drop, by 64-bit hash, with the only document (id, body) whose text keeps them.
 
-    leaves is line_places() of the same docs, as a table. Repeated rows of one id count as one document.
+    leaves is line_places() of the same docs, as a table.
     """
-    per_doc = leaves.groupBy("leaf", "line_hash", "document").agg(F.lit(1).alias("one"))
-    lines = materialise(per_doc.groupBy("leaf", "line_hash").agg(F.count("*").alias("docs"), F.min("document").alias("first")), "lines")
+    per_doc = leaves.groupBy("leaf", "line_hash", "body").agg(F.min("document").alias("document"))
+    lines = materialise(per_doc.groupBy("leaf", "line_hash").agg(F.count("*").alias("docs"), F.min(F.struct("document", "body")).alias("first")), "lines")
     # A leaf below min_docs can hold no recurring template.
     wide = lines.groupBy("leaf").agg(F.sum("docs").alias("in_leaf")).where(F.col("in_leaf") >= min_docs)
     open_lines = materialise(lines.join(wide, "leaf", "left_semi"), "open")
     # Each open line is read from one document that has it.
-    holders = _small(open_lines.select(F.col("first").alias("document")).distinct())
-    held = docs.join(holders, _document(F.col(key).cast("bigint")) == holders["document"], "left_semi")
+    holders = _small(open_lines.select(F.col("first.body").alias("holder")).distinct())
+    held = docs.join(holders, body(F.coalesce(docs[text], F.lit(""))) == holders["holder"], "left_semi")
     wanted = _small(open_lines.select("line_hash"))
     texts = masked_lines(held, key, text).select(F.xxhash64("line").alias("line_hash"), "line").join(wanted, "line_hash", "left_semi").dropDuplicates(["line_hash"])
     named = materialise(open_lines.join(texts, "line_hash"), "named")
@@ -97,18 +110,18 @@ def recurring_lines(docs: DataFrame, leaves: DataFrame, key: str = "doc_id", tex
     sure = one.where((F.col("n_lines") == 1) & (F.col("total") >= F.col("least")) | (F.col("most") >= F.col("least"))).select("leaf", "template", "first")
     open_ones = one.where((F.col("n_lines") > 1) & (F.col("most") < F.col("least")) & (F.col("total") >= F.col("least"))).select("leaf", "template", "first", "least")
     asked = shaped.join(open_ones, ["leaf", "template"], "left_semi").select("leaf", "line_hash", "template").distinct()
-    counted = leaves.join(asked, ["leaf", "line_hash"]).groupBy("leaf", "template").agg(F.count_distinct("document").alias("docs"))
+    counted = leaves.join(asked, ["leaf", "line_hash"]).groupBy("leaf", "template").agg(F.count_distinct("body").alias("docs"))
     found = sure.unionByName(open_ones.join(counted, ["leaf", "template"]).where(F.col("docs") >= F.col("least")).select("leaf", "template", "first"))
     # A wide template that recurs has the smaller first document of the two.
     return shaped.select("leaf", "template", "line_hash").join(found, ["leaf", "template"]).groupBy("line_hash").agg(F.min("first").alias("first"))
 
 
 def line_decisions(docs: DataFrame, key: str = "doc_id", text: str = "text", min_tokens: int = MIN_TOKENS, leading: int = LEADING, **options) -> DataFrame:
-    """(document, dropped): the masked-line hashes to drop from each document that loses any; ids as in masked_lines."""
+    """(lost_from, dropped): the masked-line hashes to drop from each text that loses any; lost_from is its hash."""
     leaves = materialise(line_places(docs, key, text, min_tokens, leading), "leaves")
-    found = recurring_lines(docs, leaves, key, text, min_tokens=min_tokens, **options)
-    lost = leaves.select("document", "line_hash").join(found, "line_hash").where(F.col("document") != F.col("first")).select("document", "line_hash").distinct()
-    return lost.groupBy("document").agg(F.collect_list("line_hash").alias("dropped"))
+    found = materialise(recurring_lines(docs, leaves, key, text, min_tokens=min_tokens, **options), "recurring")
+    lost = leaves.select("body", "line_hash").join(_small(found), "line_hash").where(F.col("body") != F.col("first.body"))
+    return lost.groupBy(F.col("body").alias("lost_from")).agg(F.collect_set("line_hash").alias("dropped"))
 
 
 def _kept(dropped: Column, text: Column) -> Column:
@@ -121,9 +134,9 @@ def _kept(dropped: Column, text: Column) -> Column:
 def drop_recurring_lines(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """docs with recurring lines taken out of the text; all rows and columns stay, n_chars (if there) is counted anew."""
     lost = line_decisions(docs, key, text, **options)
-    rows = docs.join(lost, _document(F.col(key).cast("bigint")) == lost["document"], "left")
-    body = F.when(F.col(text).isNull(), F.col(text)).otherwise(_kept(F.col("dropped"), F.col(text)))
-    out = rows.select(*[body.alias(c) if c == text else docs[c] for c in docs.columns])
+    rows = docs.join(lost, body(F.coalesce(docs[text], F.lit(""))) == lost["lost_from"], "left")
+    clean = F.when(docs[text].isNull(), docs[text]).otherwise(_kept(lost["dropped"], docs[text]))
+    out = rows.select(*[clean.alias(c) if c == text else docs[c] for c in docs.columns])
     return out.withColumn("n_chars", F.length(text).cast(dict(docs.dtypes)["n_chars"])) if "n_chars" in docs.columns else out
 
 
@@ -131,7 +144,7 @@ def line_report(docs: DataFrame, **options) -> DataFrame:
     """(doc_id, n_lines, n_dropped, n_chars, text_sha256) of every row after the drop."""
     rows = id_and_text(docs)
     lost = line_decisions(rows, **options)
-    both = rows.join(lost, _document(F.col("doc_id")) == lost["document"], "left").select("doc_id", "text", _kept(F.col("dropped"), F.col("text")).alias("clean"), F.col("dropped").isNotNull().alias("touched"))
-    n = lambda c: F.size(F.split(c, "\n", -1)).cast("bigint")
+    both = rows.join(lost, body(F.col("text")) == lost["lost_from"], "left").select("doc_id", "text", _kept(F.col("dropped"), F.col("text")).alias("clean"), F.col("dropped").isNotNull().alias("touched"))
+    n = lambda c: (F.octet_length(c) - F.octet_length(F.replace(c, F.lit("\n"), F.lit(""))) + 1).cast("bigint")
     left = F.when(F.col("touched") & (F.col("clean") == ""), F.lit(0).cast("bigint")).otherwise(n("clean"))
     return both.select("doc_id", n("text").alias("n_lines"), (n("text") - left).alias("n_dropped"), F.length("clean").cast("bigint").alias("n_chars"), F.sha2("clean", 256).alias("text_sha256"))

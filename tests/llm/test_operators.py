@@ -96,6 +96,35 @@ def test_forest_equals_brute_force(spark, block):
     assert got == low
 
 
+def test_a_template_without_links_sends_few_pairs_to_the_last_comparison(spark, monkeypatch):
+    """A template group whose members stay below the threshold must not cost all pairs, and one link in it is found."""
+    rng = random.Random(12)
+    base = [f"b{i}" for i in range(200)]
+    rows = []
+    for i in range(240):
+        w = list(base)
+        for at in rng.sample(range(200), 17):
+            w[at] = f"x{i}_{at}"
+        rows.append((i, " ".join(w)))
+    rows.append((500, rows[100][1] + " tail"))
+    pairs = []
+    kept = lsh_forest.materialise
+    monkeypatch.setattr(lsh_forest, "materialise", lambda df, name: pairs.append(n.count()) or n if name == "pairs" and (n := kept(df, name)) is not None else kept(df, name))
+    got = {r["doc_id"]: r["component_id"] for r in lsh_forest.components(docs(spark, rows), 2, 80, 24).collect()}
+    sets = {i: set(lsh_forest.shingle_set(t, 2).tolist()) for i, t in rows}
+    low = {i: i for i in sets}
+    changed = True
+    while changed:
+        changed = False
+        for a in sets:
+            for b in sets:
+                k = len(sets[a] & sets[b])
+                if 100 * k >= 80 * (len(sets[a]) + len(sets[b]) - k) and low[a] > low[b]:
+                    low[a], changed = low[b], True
+    assert got == low and got[500] == 100
+    assert sum(pairs) <= 4 * len(rows)
+
+
 def test_null_and_repeated_ids_survive_the_near_duplicate_stage(spark):
     rng = random.Random(9)
     own = [words(rng, 60, 10**6) for _ in range(9)]
@@ -128,7 +157,19 @@ def test_a_template_with_word_fields_is_dropped_at_every_size(spark, n):
         F.concat(F.lit("this story was written by "), F.get(F.array(*map(F.lit, names)), F.pmod(F.xxhash64("id"), F.lit(200)).cast("int")), F.lit(" for readers in "), F.get(F.array(*map(F.lit, towns)), F.pmod(F.xxhash64("id", F.lit(1)), F.lit(100)).cast("int"))).alias("text"),
     )
     got = line_templates.line_report(lines).agg(F.sum("n_dropped"), F.min(F.struct("doc_id", "n_dropped"))).first()
-    assert got[0] == n - 1 and got[1][1] == 0
+    # Rows of the first text keep the line; all others lose it.
+    first = lines.where("doc_id = 0").first()["text"]
+    assert got[0] == n - lines.where(F.col("text") == first).count() and got[1][1] == 0
+
+
+def test_copies_of_a_text_stay_whole_in_the_line_stage(spark):
+    rng = random.Random(4)
+    text = "\n".join(words(rng, 9, 10**6) for _ in range(5))
+    shared = "all rights reserved by the makers of this page"
+    rows = [(i, text) for i in range(6)] + [(9 + i, f"{words(rng, 9, 10**6)}\n{shared}") for i in range(4)] + [(None, text), (30, None)]
+    got = [(r["doc_id"], r["text"]) for r in line_templates.drop_recurring_lines(docs(spark, rows)).collect()]
+    assert sum(t == text for _, t in got) == 7
+    assert sorted(i for i, t in got if t and shared in t) == [9] and (30, None) in got
 
 
 def test_decontamination_by_template(spark):
@@ -173,20 +214,47 @@ def test_packing_is_whole_and_gapless(spark):
     assert sum(r["length"] for r in got) == sum(len(t.encode(x, add_special_tokens=False).ids) + 1 for _, x in rows)
     lengths = sorted((r["length"] for r in got), reverse=True)
     assert len(per) <= len(packing.best_fit(range(len(lengths)), lengths, 4096))
-    encode = packing.encoder(_tokenizer_assets.path(packing.VOCABULARY))
+    encode = lambda x: packing.encoder(_tokenizer_assets.path(packing.VOCABULARY)).encode([x])[0]
     for x in ("it's we'll 'sam x²y½ ªº É Straße", "日本語 ΑΣ Σ ﬁ İI", "<|endoftext|> hi", "a\x0bb\x85c d", ""):
         import numpy as np
 
         assert encode(x) == np.array(t.encode(x, add_special_tokens=False).ids, "<u4").tobytes()
 
 
+def test_encoder_equals_the_tokenizer_on_random_signs():
+    import numpy as np
+    from kindred import _tokenizer_assets
+
+    rng = random.Random(1)
+    signs = [chr(c) for c in [*range(32, 127), 9, 10, 13, *range(161, 256)]]
+    texts = ["".join(rng.choice(signs) for _ in range(rng.randrange(60))) for _ in range(3000)] + ["", " "]
+    e = packing.encoder(_tokenizer_assets.path(packing.VOCABULARY))
+    assert e.encode(texts) == [np.array(e.own.encode(x, add_special_tokens=False).ids, "<u4").tobytes() for x in texts]
+    assert e.encode([]) == []
+
+
 def test_genetic_operators_keep_every_piece():
     rng = random.Random(1)
     lengths = [rng.randrange(1, 100) for _ in range(200)]
     a = packing.best_fit(range(200), lengths, 128)
     b = packing.best_fit(sorted(range(200), key=lambda i: -lengths[i]), lengths, 128)
     child = packing.mutate(packing.crossover(a, b, lengths, 128, rng), lengths, 128, rng)
-    assert sorted(i for g in child for i in g) == list(range(200)) and all(sum(lengths[i] for i in g) <= 128 for g in child)
+    assert sorted(i for _, g in child for i in g) == list(range(200)) and all(free == 128 - sum(lengths[i] for i in g) >= 0 for free, g in child)
+
+
+def test_evolution_beats_best_fit_where_that_misses_the_bound(spark):
+    lengths = [51] * 18 + [27] * 18 + [26] * 18 + [23] * 36
+    found = spark.createDataFrame([(i, 0, 0, n, 0) for i, n in enumerate(lengths)], "doc_id bigint, piece int, start bigint, length bigint, ids_crc32 bigint")
+    told = packing.search_report(found, capacity=100).first()
+    assert told["best_fit"] == 33 and told["bound"] == 27
+    assert told["bins"] < told["best_fit"] and told["generations"] > 0 and told["gains"] >= 0
+    packed = packing.pack_pieces(found, capacity=100)
+    assert packed.select("sequence_id").distinct().count() == told["bins"]
+    assert packed.groupBy("sequence_id").agg(F.sum("length").alias("n")).where("n > 100").count() == 0
+    # At the bound the search still runs, and never makes more bins.
+    even = spark.createDataFrame([(i, 0, 0, 25, 0) for i in range(400)], found.schema)
+    told = packing.search_report(even, capacity=100).first()
+    assert told["bins"] == told["best_fit"] == told["bound"] == 100 and told["generations"] > 0
 
 
 def test_private_spans_equal_the_plain_patterns():

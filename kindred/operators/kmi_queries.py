@@ -14,12 +14,11 @@ P = MinwiseParams()
 WORD = "[\\p{L}\\p{N}]+"
 
 
-def kw_sql(text: str, first: int | None = None) -> str:
-    found = f"regexp_extract_all(upper(replace({text}, 'ß', 'ss')), '{WORD}')"
-    return f"list_distinct(list_slice({found}, 1, {first}))" if first else f"list_distinct({found})"
+def kw_sql(text: str) -> str:
+    return f"list_distinct(regexp_extract_all(upper(replace({text}, 'ß', 'ss')), '{WORD}'))"
 
 
-LEAD = f"rec AS (SELECT doc_id AS rec_id, {kw_sql('text', 11)} AS kw FROM documents WHERE text IS NOT NULL), r AS (SELECT rec_id, kw FROM rec WHERE len(kw) > 0)"
+RECORDS = f"rec AS (SELECT doc_id AS rec_id, {kw_sql('text')} AS kw FROM documents WHERE text IS NOT NULL), r AS (SELECT rec_id, kw FROM rec WHERE len(kw) > 0)"
 HASH = "list_transform(kw, lambda k: CAST('0x' || substr(sha1(k), 1, 8) AS BIGINT) & 2147483647)"
 
 
@@ -28,8 +27,13 @@ def fam_sql(p: MinwiseParams = P) -> str:
     return f"fam AS (SELECT grp, pos, 1 + {draw('a')} % {p.prime - 1} AS a, {draw('b')} % {p.prime} AS b FROM range({p.groups}) g(grp), range({p.width}) q(pos))"
 
 
-def index_sql(p: MinwiseParams = P, records: str = LEAD) -> str:
-    mod = f" % {p.slots}" if p.slots else ""
+#: The smallest prime of at least the number of records.
+SLOTS = "n0 AS (SELECT greatest(2, count(*)) AS n FROM r), cand AS (SELECT n, unnest(range(n, n + 400)) AS c FROM n0), sl AS (SELECT min(c) AS t FROM cand WHERE NOT list_bool_or(list_transform(range(2, CAST(floor(sqrt(c)) AS BIGINT) + 1), lambda d: c % d = 0)) OR c < 4)"
+
+
+def index_sql(p: MinwiseParams = P, records: str = RECORDS, sized: bool = False) -> str:
+    mod = " % (SELECT t FROM sl)" if sized else f" % {p.slots}" if p.slots else ""
+    records = f"{records}, {SLOTS}" if sized else records
     if p.element == "value":
         least = f"SELECT rec_id, grp, pos, min((a * x + b) % {p.prime}) AS m FROM k, fam GROUP BY ALL"
     else:
@@ -37,13 +41,14 @@ def index_sql(p: MinwiseParams = P, records: str = LEAD) -> str:
     return f"WITH RECURSIVE {records}, hashed AS (SELECT rec_id, kw, {HASH} AS h FROM r), {fam_sql(p)}, k AS (SELECT rec_id, unnest(h) AS x FROM hashed), mins AS ({least}), idx AS (SELECT rec_id, CAST(grp AS INTEGER) AS tbl, CAST(bit_xor(m){mod} AS BIGINT) AS slot FROM mins GROUP BY rec_id, grp)"
 
 
-Q97 = "q AS (SELECT rec_id AS q_id, kw AS q_kw FROM r ORDER BY sha1(rec_id || 'q'), rec_id LIMIT 97)"
+#: The query set: every record whose id is divisible by 50.
+ASKED = "q AS (SELECT rec_id AS q_id, kw AS q_kw FROM r WHERE rec_id % 50 = 0)"
 SHARED = "len(list_intersect(q_kw, kw))"
 SIM = f"({SHARED} / len(q_kw))"
 
 
-def probe_sql(reach: int = 0, p: MinwiseParams = P) -> str:
-    return f"{index_sql(p)}, {Q97}, qs AS (SELECT q_id, tbl, slot FROM q JOIN idx ON q_id = rec_id), hits AS (SELECT q_id, i.rec_id, count(DISTINCT i.tbl) AS votes FROM qs JOIN idx i ON qs.tbl = i.tbl AND abs(i.slot - qs.slot) <= {reach} GROUP BY 1, 2)"
+def probe_sql(reach: int = 0, p: MinwiseParams = P, sized: bool = False) -> str:
+    return f"{index_sql(p, sized=sized)}, {ASKED}, qs AS (SELECT q_id, tbl, slot FROM q JOIN idx ON q_id = rec_id), hits AS (SELECT q_id, i.rec_id, count(DISTINCT i.tbl) AS votes FROM qs JOIN idx i ON qs.tbl = i.tbl AND abs(i.slot - qs.slot) <= {reach} GROUP BY 1, 2)"
 
 
 def expand_sql(mode: str, pick: str, p: MinwiseParams = P) -> str:
@@ -59,8 +64,8 @@ def expand_sql(mode: str, pick: str, p: MinwiseParams = P) -> str:
         chosen = f"SELECT q_id, rec_id, tbl, copy, e FROM (SELECT *, row_number() OVER (PARTITION BY q_id, rec_id, tbl, copy ORDER BY d, e) AS n FROM ({pool})) WHERE n <= {p.width}"
         new = "SELECT q_id, rec_id, tbl, copy, bit_xor(e) % {s} AS slot FROM chosen GROUP BY q_id, rec_id, tbl, copy"
     return (
-        f"{index_sql(p)}, {Q97}, qs AS (SELECT q_id, tbl, slot FROM q JOIN idx ON q_id = rec_id), own AS (SELECT DISTINCT q_id, i.rec_id, i.tbl FROM qs JOIN idx i ON qs.tbl = i.tbl AND qs.slot = i.slot), "
-        f"base AS ({base}), each AS ({each}), chosen AS ({chosen}), fresh AS ({new.format(s=p.slots)}), "
+        f"{index_sql(p, sized=True)}, {ASKED}, qs AS (SELECT q_id, tbl, slot FROM q JOIN idx ON q_id = rec_id), own AS (SELECT DISTINCT q_id, i.rec_id, i.tbl FROM qs JOIN idx i ON qs.tbl = i.tbl AND qs.slot = i.slot), "
+        f"base AS ({base}), each AS ({each}), chosen AS ({chosen}), fresh AS ({new.format(s='(SELECT t FROM sl)')}), "
         f"more AS (SELECT DISTINCT q_id, i.rec_id, i.tbl FROM (SELECT DISTINCT q_id, tbl, slot FROM fresh) f JOIN idx i ON f.tbl = i.tbl AND f.slot = i.slot) "
         "SELECT q_id, rec_id, count(DISTINCT tbl) AS votes FROM (SELECT * FROM own UNION SELECT * FROM more) GROUP BY 1, 2"
     )
@@ -80,9 +85,9 @@ def register(name: str, sql: str | None = None):
     return wrap
 
 
-@register("kmi_keywords", f"WITH {LEAD} SELECT rec_id, array_to_string(list_sort(kw), '|') AS keywords FROM r")
+@register("kmi_keywords", f"WITH {RECORDS} SELECT rec_id, array_to_string(list_sort(kw), '|') AS keywords FROM r")
 def _(spark, d):
-    return V.lead11(spark, d).select("rec_id", F.array_join(F.array_sort("keywords"), "|").alias("keywords"))
+    return V.full_documents(spark, d).select("rec_id", F.array_join(F.array_sort("keywords"), "|").alias("keywords"))
 
 
 @register("kmi_fields", "SELECT c_custkey AS rec_id, array_to_string(list_sort(list_distinct([upper(trim(c_name)), upper(trim(c_mktsegment)), upper(trim(n_name))])), '|') AS keywords FROM customer JOIN nation ON c_nationkey = n_nationkey")
@@ -93,9 +98,9 @@ def _(spark, d):
     return rows.select(F.col("c_custkey").alias("rec_id"), F.array_join(F.array_sort(field_keywords([F.col("c_name"), F.col("c_mktsegment"), F.col("n_name")], split=False)), "|").alias("keywords"))
 
 
-@register("kmi_hash", f"WITH {LEAD} SELECT DISTINCT k AS keyword, CAST('0x' || substr(sha1(k), 1, 8) AS BIGINT) & 2147483647 AS h31, CAST('0x' || substr(sha1(k), 1, 15) AS BIGINT) AS h60 FROM (SELECT unnest(kw) AS k FROM r)")
+@register("kmi_hash", f"WITH {RECORDS} SELECT DISTINCT k AS keyword, CAST('0x' || substr(sha1(k), 1, 8) AS BIGINT) & 2147483647 AS h31, CAST('0x' || substr(sha1(k), 1, 15) AS BIGINT) AS h60 FROM (SELECT unnest(kw) AS k FROM r)")
 def _(spark, d):
-    return V.lead11(spark, d).select(F.explode("keywords").alias("keyword")).distinct().select("keyword", keyword_hash(F.col("keyword")).alias("h31"), keyword_hash(F.col("keyword"), 60).alias("h60"))
+    return V.full_documents(spark, d).select(F.explode("keywords").alias("keyword")).distinct().select("keyword", keyword_hash(F.col("keyword")).alias("h31"), keyword_hash(F.col("keyword"), 60).alias("h60"))
 
 
 @register("kmi_family", f"WITH {fam_sql()} SELECT CAST(grp AS INTEGER) AS grp, CAST(pos AS INTEGER) AS pos, a, b FROM fam")
@@ -105,7 +110,7 @@ def _(spark, d):
 
 
 def _mins(spark, d, p, engine):
-    sig = M.signature(V.lead11(spark, d), p, engine)
+    sig = M.signature(V.full_documents(spark, d), p, engine)
     return sig.select("rec_id", F.posexplode("sig").alias("i", "m")).select("rec_id", F.floor(F.col("i") / p.width).cast("int").alias("grp"), (F.col("i") % p.width).alias("pos"), "m")
 
 
@@ -119,103 +124,100 @@ for _engine in ("expr", "agg", "arrow"):
 
 WHOLE = MinwiseParams(slots=None)
 for _name, _p in (("kmi_slots", P), ("kmi_slots_keyword", KEYWORD), ("kmi_slots_whole", WHOLE)):
-    Q[_name] = lambda spark, d, p=_p: M.build(V.lead11(spark, d), p)
+    Q[_name] = lambda spark, d, p=_p: M.build(V.full_documents(spark, d), p)
     O[_name] = f"{index_sql(_p)} SELECT tbl, slot, rec_id FROM idx"
 
 
+def sized_build(spark, d):
+    rows = V.full_documents(spark, d)
+    return M.build(rows, P.sized(rows.count()))
+
+
+Q["kmi_slots_sized"] = sized_build
+O["kmi_slots_sized"] = f"{index_sql(sized=True)} SELECT tbl, slot, rec_id FROM idx"
+
+
 @register("kmi_slots_exact_groups", f"{index_sql()}, b AS (SELECT rec_id, grp, list(m ORDER BY pos) AS bucket FROM mins GROUP BY rec_id, grp) SELECT CAST(grp AS INTEGER) AS tbl, n_records, count(*) AS n_buckets FROM (SELECT grp, bucket, count(*) AS n_records FROM b GROUP BY grp, bucket) GROUP BY 1, 2")
 def _(spark, d):
-    per = M.build(V.lead11(spark, d), MinwiseParams(fold="exact")).groupBy("tbl", "slot").agg(F.count("*").alias("n_records"))
+    per = M.build(V.full_documents(spark, d), MinwiseParams(fold="exact")).groupBy("tbl", "slot").agg(F.count("*").alias("n_records"))
     return per.groupBy("tbl", "n_records").agg(F.count("*").alias("n_buckets"))
 
 
-def lead_search(spark, d, p=P, **options):
-    rows = V.lead11(spark, d)
-    return M.search(V.queries97(rows), rows, p, **options)
+def search_documents(spark, d, p=P, **options):
+    """Whole documents with as many slots as records, asked for every id divisible by 50."""
+    rows = V.full_documents(spark, d)
+    return M.search(V.every_50th(rows), rows, p.sized(rows.count()), **options)
 
 
 for _r in (0, 8, 16):
-    Q[f"kmi_probe_r{_r}"] = lambda spark, d, r=_r: lead_search(spark, d, reach=r)
-    O[f"kmi_probe_r{_r}"] = f"{probe_sql(_r)} SELECT * FROM hits"
+    Q[f"kmi_probe_r{_r}"] = lambda spark, d, r=_r: search_documents(spark, d, reach=r)
+    O[f"kmi_probe_r{_r}"] = f"{probe_sql(_r, sized=True)} SELECT * FROM hits"
 
 
 @register("kmi_probe_theta", f"{probe_sql(8)} SELECT * FROM hits")
 def _(spark, d):
-    rows = V.lead11(spark, d)
-    return M.probe_theta(M.prepare(V.queries97(rows), P), M.build(rows, P), P, 8)
+    rows = V.full_documents(spark, d)
+    return M.probe_theta(M.prepare(V.every_50th(rows), P), M.build(rows, P), P, 8)
 
 
 for _mode in ("within", "across"):
     for _pick in ("pool", "position"):
         _n = f"kmi_expand_{_mode}" + ("" if _pick == "pool" else "_position")
-        Q[_n] = lambda spark, d, m=_mode, k=_pick: lead_search(spark, d, expand_mode=m, pick=k)
+        Q[_n] = lambda spark, d, m=_mode, k=_pick: search_documents(spark, d, expand_mode=m, pick=k)
         O[_n] = expand_sql(_mode, _pick)
 
-def full_search(spark, d, p=P, **options):
-    """Whole documents, asked for every id divisible by 50; too slow in SQL, so a test compares with brute force."""
-    rows = V.full_documents(spark, d)
-    return M.search(V.every_50th(rows), rows, p, engine="agg", **options)
-
-
-Q["kmi_full_slots"] = lambda spark, d: M.build(V.full_documents(spark, d), P, "agg")
-for _r in (0, 8, 16):
-    Q[f"kmi_full_probe_r{_r}"] = lambda spark, d, r=_r: full_search(spark, d, reach=r)
-for _mode in ("within", "across"):
-    Q[f"kmi_full_expand_{_mode}"] = lambda spark, d, m=_mode: full_search(spark, d, expand_mode=m)
-Q["kmi_full_refined"] = lambda spark, d: full_search(spark, d, tau=0.5).withColumn("sim", F.round("sim", 9))
-
-REFINED = f"{probe_sql(0)} SELECT h.q_id, h.rec_id, votes, round({SIM}, 9) AS sim FROM hits h JOIN q USING (q_id) JOIN r USING (rec_id) WHERE {SIM} >= 0.5"
+REFINED = f"{probe_sql(0, sized=True)} SELECT h.q_id, h.rec_id, votes, round({SIM}, 9) AS sim FROM hits h JOIN q USING (q_id) JOIN r USING (rec_id) WHERE {SIM} >= 0.5"
 
 
 @register("kmi_refined", REFINED)
 def kmi_refined(spark, d):
-    return lead_search(spark, d, tau=0.5).withColumn("sim", F.round("sim", 9))
+    return search_documents(spark, d, tau=0.5).withColumn("sim", F.round("sim", 9))
 
 
-@register("kmi_self_join", f"{index_sql()}, c AS (SELECT min(rec_id) AS rec_id FROM r GROUP BY list_sort(kw)), i AS (SELECT idx.* FROM idx JOIN c USING (rec_id)), pairs AS (SELECT x.rec_id AS a, y.rec_id AS b, count(*) AS votes FROM i x JOIN i y ON x.tbl = y.tbl AND x.slot = y.slot AND x.rec_id < y.rec_id GROUP BY 1, 2), s AS (SELECT a, b, votes, len(list_intersect(p.kw, t.kw)) / (len(p.kw) + len(t.kw) - len(list_intersect(p.kw, t.kw))) AS sim FROM pairs JOIN r p ON p.rec_id = a JOIN r t ON t.rec_id = b) SELECT a, b, votes, round(sim, 9) AS sim FROM s WHERE sim >= 0.5")
+@register("kmi_self_join", f"{index_sql(sized=True)}, c AS (SELECT min(rec_id) AS rec_id FROM r GROUP BY list_sort(kw)), i AS (SELECT idx.* FROM idx JOIN c USING (rec_id)), pairs AS (SELECT x.rec_id AS a, y.rec_id AS b, count(*) AS votes FROM i x JOIN i y ON x.tbl = y.tbl AND x.slot = y.slot AND x.rec_id < y.rec_id GROUP BY 1, 2), s AS (SELECT a, b, votes, len(list_intersect(p.kw, t.kw)) / (len(p.kw) + len(t.kw) - len(list_intersect(p.kw, t.kw))) AS sim FROM pairs JOIN r p ON p.rec_id = a JOIN r t ON t.rec_id = b) SELECT a, b, votes, round(sim, 9) AS sim FROM s WHERE sim >= 0.5")
 def _(spark, d):
-    return M.self_join(V.lead11(spark, d), P, 0.5, S.jaccard).withColumn("sim", F.round("sim", 9))
+    rows = V.full_documents(spark, d)
+    return M.self_join(rows, P.sized(rows.count()), 0.5, S.jaccard).withColumn("sim", F.round("sim", 9))
 
 
 @register("kmi_insert_delete", f"{index_sql()} SELECT tbl, slot, rec_id FROM idx WHERE rec_id % 7 <> 3")
 def _(spark, d):
-    rows = V.lead11(spark, d)
+    rows = V.full_documents(spark, d)
     index = M.build(rows.where("rec_id % 10 < 8"), P)
     return M.delete(M.append(index, rows.where("rec_id % 10 >= 8"), P), rows.where("rec_id % 7 = 3"))
 
 
 @register("kmi_upsert", f"{index_sql()} SELECT tbl, slot, rec_id FROM idx")
 def _(spark, d):
-    rows = V.lead11(spark, d)
+    rows = V.full_documents(spark, d)
     stale = rows.withColumn("keywords", F.when(F.col("rec_id") % 5 == 0, F.slice("keywords", 1, 1)).otherwise(F.col("keywords")))
     return M.upsert(M.build(stale, P), rows.where("rec_id % 5 = 0"), P)
 
 
 @register("kmi_load", f"{index_sql()}, per AS (SELECT tbl, slot, count(*) AS n FROM idx GROUP BY 1, 2) SELECT tbl, count(*) AS used, max(n) AS largest, CAST(sum(n) AS BIGINT) AS n_rows, round(sum(CASE WHEN slot = 0 THEN n ELSE 0 END) / sum(n), 6) AS zero_share FROM per GROUP BY tbl")
 def _(spark, d):
-    return M.load_stats(M.build(V.lead11(spark, d), P))
+    return M.load_stats(M.build(V.full_documents(spark, d), P))
 
 
-@register("kmi_wide_hash", f"WITH {LEAD} SELECT rec_id, bit_xor(h) AS h FROM (SELECT rec_id, CAST('0x' || substr(sha1(k), 1, 15) AS BIGINT) AS h FROM (SELECT rec_id, unnest(kw) AS k FROM r)) GROUP BY rec_id")
+@register("kmi_wide_hash", f"WITH {RECORDS} SELECT rec_id, bit_xor(h) AS h FROM (SELECT rec_id, CAST('0x' || substr(sha1(k), 1, 15) AS BIGINT) AS h FROM (SELECT rec_id, unnest(kw) AS k FROM r)) GROUP BY rec_id")
 def _(spark, d):
-    return V.lead11(spark, d).select("rec_id", F.explode("keywords").alias("k")).groupBy("rec_id").agg(F.bit_xor(keyword_hash(F.col("k"), 60)).alias("h"))
+    return V.full_documents(spark, d).select("rec_id", F.explode("keywords").alias("k")).groupBy("rec_id").agg(F.bit_xor(keyword_hash(F.col("k"), 60)).alias("h"))
 
 
-@register("minwise_jaccard_estimate", f"{index_sql()}, {Q97}, est AS (SELECT q_id, y.rec_id, sum(CASE WHEN x.m = y.m THEN 1 ELSE 0 END) / 80.0 AS est FROM q JOIN mins x ON x.rec_id = q_id JOIN mins y ON x.grp = y.grp AND x.pos = y.pos GROUP BY 1, 2) SELECT est.q_id, est.rec_id, round(est, 9) AS estimate, round({SHARED} / (len(q_kw) + len(kw) - {SHARED}), 9) AS jaccard FROM est JOIN q USING (q_id) JOIN r USING (rec_id) WHERE {SHARED} > 0")
+@register("minwise_jaccard_estimate", f"{index_sql()}, {ASKED}, est AS (SELECT q_id, y.rec_id, sum(CASE WHEN x.m = y.m THEN 1 ELSE 0 END) / 80.0 AS est FROM q JOIN mins x ON x.rec_id = q_id JOIN mins y ON x.grp = y.grp AND x.pos = y.pos GROUP BY 1, 2) SELECT est.q_id, est.rec_id, round(est, 9) AS estimate, round({SHARED} / (len(q_kw) + len(kw) - {SHARED}), 9) AS jaccard FROM est JOIN q USING (q_id) JOIN r USING (rec_id) WHERE {SHARED} > 0")
 def _(spark, d):
-    sig = M.signature(V.lead11(spark, d), P)
-    q = V.hash_sample(sig).select(F.col("rec_id").alias("q_id"), F.col("keywords").alias("qk"), F.col("sig").alias("qs"))
+    sig = M.signature(V.full_documents(spark, d), P)
+    q = sig.where("rec_id % 50 = 0").select(F.col("rec_id").alias("q_id"), F.col("keywords").alias("qk"), F.col("sig").alias("qs"))
     # Pairs that share a keyword, by an equi-join on keywords; the others have similarity 0.
     pairs = q.select("q_id", F.explode("qk").alias("k")).join(sig.select("rec_id", F.explode("keywords").alias("k")), "k").select("q_id", "rec_id").distinct()
     both = pairs.join(q, "q_id").join(sig.select("rec_id", "keywords", "sig"), "rec_id")
     return both.select("q_id", "rec_id", F.round(S.estimate_jaccard(F.col("qs"), F.col("sig")), 9).alias("estimate"), F.round(S.jaccard(F.col("qk"), F.col("keywords")), 9).alias("jaccard"))
 
 
-@register("minwise_uniformity", f"{index_sql(KEYWORD)} SELECT m AS h, count(*) AS n FROM mins WHERE rec_id = (SELECT min(rec_id) FROM r) GROUP BY m")
+@register("minwise_uniformity", f"{index_sql(KEYWORD)} SELECT rec_id, m AS h, count(*) AS n FROM mins GROUP BY rec_id, m")
 def _(spark, d):
-    rows = V.lead11(spark, d)
-    first = rows.join(F.broadcast(rows.agg(F.min("rec_id").alias("rec_id"))), "rec_id")
-    return M.signature(first, KEYWORD).select(F.explode("sig").alias("h")).groupBy("h").agg(F.count("*").alias("n"))
+    rows = V.full_documents(spark, d)
+    return M.signature(rows, KEYWORD).select("rec_id", F.explode("sig").alias("h")).groupBy("rec_id", "h").agg(F.count("*").alias("n"))
 
 
 @register("minwise_curve", "SELECT CAST(i AS INTEGER) AS tenth, CAST(r AS INTEGER) AS reach, round(1 - (1 - (power(i / 10.0, 4) + (1 - power(i / 10.0, 4)) * (2 * r + 1) / 10007.0)) ** 20, 9) AS found FROM range(1, 11) t(i), (VALUES (0), (8), (16)) v(r)")

@@ -36,10 +36,11 @@ def _literal(p: MinwiseParams) -> Column:
     return F.array(*[F.struct(F.lit(a).cast("bigint").alias("a"), F.lit(b).cast("bigint").alias("b")) for a, b in family(p)])
 
 
-def signature(records: DataFrame, p: MinwiseParams, engine: str = "expr", key: str = "rec_id") -> DataFrame:
+def signature(records: DataFrame, p: MinwiseParams, engine: str = "arrow", key: str = "rec_id") -> DataFrame:
     """records with sig: groups * width minima, flat, group by group.
 
-    engine: expr (narrow, for short records), agg (explode and one aggregate, for long ones) or arrow (NumPy blocks).
+    engine: arrow (narrow, NumPy blocks; fastest on whole texts), expr (narrow, in the JVM, for short records) or agg
+    (explode and one aggregate, in the JVM, for long ones).
     element='keyword' gives the hash that attains each minimum instead of the minimum.
     """
     rows = records if "h" in records.columns else hashed(records)
@@ -73,9 +74,11 @@ def signature(records: DataFrame, p: MinwiseParams, engine: str = "expr", key: s
                         arg = np.where(low < best, part[values.argmin(0)], arg)
                         best = np.minimum(best, low)
                     out.append(best if p.element == "value" else arg)
-                yield pd.DataFrame({key: b[key], "sig": out})
+                b["sig"] = out
+                yield b
 
-        return rows.join(rows.select(key, "h").mapInPandas(run, f"{key} bigint, sig array<bigint>"), key)
+        kinds = ", ".join(f"`{c}` {t}" for c, t in rows.dtypes)
+        return rows.mapInPandas(run, f"{kinds}, sig array<bigint>")
     raise ValueError(engine)
 
 
@@ -98,7 +101,7 @@ def slots(sig: Column, p: MinwiseParams) -> Column:
     return F.array(*[fold_bucket([F.get(sig, F.lit(g * p.width + i)) for i in range(p.width)], p) for g in range(p.groups)])
 
 
-def build(records: DataFrame, p: MinwiseParams, engine: str = "expr") -> DataFrame:
+def build(records: DataFrame, p: MinwiseParams, engine: str = "arrow") -> DataFrame:
     """(tbl, slot, rec_id): groups rows a record, no shuffle."""
     return signature(records, p, engine).select("rec_id", F.posexplode(slots(F.col("sig"), p)).alias("tbl", "slot")).select("tbl", "slot", "rec_id")
 
@@ -108,7 +111,7 @@ def save(index: DataFrame, path: str) -> None:
     index.repartitionByRange("tbl", "slot").sortWithinPartitions("tbl", "slot").write.mode("overwrite").partitionBy("tbl").parquet(path)
 
 
-def prepare(queries: DataFrame, p: MinwiseParams, engine: str = "expr") -> DataFrame:
+def prepare(queries: DataFrame, p: MinwiseParams, engine: str = "arrow") -> DataFrame:
     """queries (q_id, keywords) with signatures."""
     return signature(queries, p, engine, key="q_id")
 
@@ -188,7 +191,7 @@ def refine(cands: DataFrame, queries: DataFrame, records: DataFrame, tau: float,
     return scored.where(F.col("sim") >= tau).drop("q_keywords", "keywords")
 
 
-def search(queries: DataFrame, records: DataFrame, p: MinwiseParams, reach: int = 0, expand_mode: str | None = None, pick: str = "pool", tau: float | None = None, engine: str = "expr") -> DataFrame:
+def search(queries: DataFrame, records: DataFrame, p: MinwiseParams, reach: int = 0, expand_mode: str | None = None, pick: str = "pool", tau: float | None = None, engine: str = "arrow") -> DataFrame:
     """(q_id, rec_id, votes[, sim]) of similar records for a batch of queries."""
     prepared, signatures = prepare(queries, p, engine), signature(records, p, engine)
     index = signatures.select("rec_id", F.posexplode(slots(F.col("sig"), p)).alias("tbl", "slot")).select("tbl", "slot", "rec_id")
@@ -219,7 +222,7 @@ def classes_of(records: DataFrame) -> DataFrame:
     return records.select("rec_id", F.sha1(F.array_join(F.array_sort("keywords"), "|")).alias("cls"))
 
 
-def append(index: DataFrame, new: DataFrame, p: MinwiseParams, engine: str = "expr") -> DataFrame:
+def append(index: DataFrame, new: DataFrame, p: MinwiseParams, engine: str = "arrow") -> DataFrame:
     """New records add their own rows; no other row changes."""
     return index.unionByName(build(new, p, engine))
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..params import MinwiseParams
 from ..sources import views as V
 from . import minwise
-from .kmi_queries import LEAD, Q97, index_sql, probe_sql
+from .kmi_queries import RECORDS, ASKED, index_sql, probe_sql
 
 Q: dict = {}
 O: dict[str, str] = {}
@@ -78,16 +78,16 @@ def _(s, d):
 @reg("sink_partitioned_index", f"{index_sql()} SELECT slot, rec_id FROM idx WHERE tbl = 3")
 def _(s, d):
     path = scratch(s)
-    minwise.save(minwise.build(V.lead11(s, d), P), path)
+    minwise.save(minwise.build(V.full_documents(s, d), P), path)
     return s.read.parquet(path).where("tbl = 3").select("slot", "rec_id")
 
 
 @reg("sink_bucketed", f"{probe_sql(0)} SELECT q_id, rec_id, CAST(votes AS BIGINT) AS votes FROM hits")
 def _(s, d):
     name = f"kindred_slots_{uuid.uuid4().hex[:12]}"
-    rows = V.lead11(s, d)
+    rows = V.full_documents(s, d)
     minwise.build(rows, P).write.bucketBy(8, "tbl", "slot").sortBy("tbl", "slot").saveAsTable(name)
-    looked = minwise.reads(minwise.prepare(V.queries97(rows), P), P).repartition(8, "tbl", "slot")
+    looked = minwise.reads(minwise.prepare(V.every_50th(rows), P), P).repartition(8, "tbl", "slot")
     hits = s.table(name).join(looked.hint("merge"), ["tbl", "slot"])
     return hits.groupBy("q_id", "rec_id").agg(F.count_distinct("tbl").alias("votes"))
 
@@ -123,15 +123,15 @@ sql_query("join_semi", "SELECT doc_id, lang FROM documents d WHERE EXISTS (SELEC
 
 @reg("join_anti", f"{probe_sql(0)} SELECT rec_id FROM r WHERE rec_id NOT IN (SELECT rec_id FROM hits)")
 def _(s, d):
-    rows = V.lead11(s, d)
-    return rows.join(minwise.search(V.queries97(rows), rows, P), "rec_id", "left_anti").select("rec_id")
+    rows = V.full_documents(s, d)
+    return rows.join(minwise.search(V.every_50th(rows), rows, P), "rec_id", "left_anti").select("rec_id")
 
 
-@reg("join_theta", "WITH e AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings WHERE vec_id < 200) SELECT a.vec_id AS a, b.vec_id AS b, round(list_distance(a.v, b.v), 6) AS dist FROM e a JOIN e b ON a.vec_id < b.vec_id AND list_distance(a.v, b.v) <= 1.19")
+@reg("join_theta", "WITH e AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings) SELECT a.vec_id AS a, b.vec_id AS b, round(list_distance(a.v, b.v), 6) AS dist FROM e a JOIN e b ON a.vec_id < b.vec_id AND list_distance(a.v, b.v) <= 1.19")
 def _(s, d):
     from ..functions.similarity import euclidean
 
-    e = T(s, d, "embeddings").where("vec_id < 200").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))  # a fixed block: a theta join is quadratic
+    e = T(s, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))  # a theta join is quadratic by nature
     a, b = e.select(F.col("vec_id").alias("a"), F.col("v").alias("va")), e.select(F.col("vec_id").alias("b"), F.col("v").alias("vb"))
     return a.join(F.broadcast(b), (F.col("a") < F.col("b")) & (euclidean(F.col("va"), F.col("vb")) <= 1.19)).select("a", "b", F.round(euclidean(F.col("va"), F.col("vb")), 6).alias("dist"))
 
@@ -139,10 +139,10 @@ def _(s, d):
 sql_query("join_cross", "SELECT r_name, segment FROM region CROSS JOIN (SELECT DISTINCT c_mktsegment AS segment FROM customer) x")
 
 
-@reg("join_range_slots", f"{index_sql()}, {Q97}, qs AS (SELECT q_id, tbl, slot FROM q JOIN idx ON q_id = rec_id) SELECT qs.q_id, qs.tbl, i.rec_id, i.slot - qs.slot AS gap FROM qs JOIN idx i ON qs.tbl = i.tbl AND abs(i.slot - qs.slot) <= 8")
+@reg("join_range_slots", f"{index_sql()}, {ASKED}, qs AS (SELECT q_id, tbl, slot FROM q JOIN idx ON q_id = rec_id) SELECT qs.q_id, qs.tbl, i.rec_id, i.slot - qs.slot AS gap FROM qs JOIN idx i ON qs.tbl = i.tbl AND abs(i.slot - qs.slot) <= 8")
 def _(s, d):
-    rows = V.lead11(s, d)
-    own = minwise.reads(minwise.prepare(V.queries97(rows), P), P).withColumnRenamed("slot", "own")
+    rows = V.full_documents(s, d)
+    own = minwise.reads(minwise.prepare(V.every_50th(rows), P), P).withColumnRenamed("slot", "own")
     looked = own.select("*", F.explode(F.sequence(F.greatest(F.col("own") - 8, F.lit(0)), F.least(F.col("own") + 8, F.lit(P.slots - 1)))).alias("slot"))
     return minwise.build(rows, P).join(looked, ["tbl", "slot"]).select("q_id", "tbl", "rec_id", (F.col("slot") - F.col("own")).alias("gap"))
 
@@ -168,30 +168,30 @@ def _(s, d):
 
 @reg("join_self_pairs", f"{index_sql()} SELECT x.rec_id AS a, y.rec_id AS b, count(*) AS n FROM idx x JOIN idx y ON x.tbl = y.tbl AND x.slot = y.slot AND x.rec_id < y.rec_id GROUP BY 1, 2 HAVING count(*) >= 2")
 def _(s, d):
-    i = minwise.build(V.lead11(s, d), P)
+    i = minwise.build(V.full_documents(s, d), P)
     return i.join(i.withColumnRenamed("rec_id", "b"), ["tbl", "slot"]).where("rec_id < b").groupBy(F.col("rec_id").alias("a"), "b").agg(F.count("*").alias("n")).where("n >= 2")
 
 
 sql_query("agg_hash", "SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(l_quantity), 2) AS quantity, round(avg(l_discount), 6) AS discount FROM lineitem GROUP BY l_returnflag, l_linestatus")
 sql_query("agg_distinct", "SELECT l_suppkey, count(DISTINCT l_partkey) AS parts FROM lineitem GROUP BY l_suppkey")
-reg("agg_approx_distinct")(lambda s, d: V.lead11(s, d).select(F.explode("keywords").alias("k")).agg(F.approx_count_distinct("k", 0.02).alias("vocabulary")))
+reg("agg_approx_distinct")(lambda s, d: V.full_documents(s, d).select(F.explode("keywords").alias("k")).agg(F.approx_count_distinct("k", 0.02).alias("vocabulary")))
 reg("agg_percentile", "SELECT lang, quantile_cont(n_chars, 0.25) AS q1, quantile_cont(n_chars, 0.5) AS q2, quantile_cont(n_chars, 0.75) AS q3 FROM documents GROUP BY lang")(
     lambda s, d: T(s, d, "documents").groupBy("lang").agg(*[F.percentile("n_chars", q).alias(n) for n, q in (("q1", 0.25), ("q2", 0.5), ("q3", 0.75))])
 )
 
 
-@reg("agg_bitxor_minby", f"WITH {LEAD}, k AS (SELECT rec_id, CAST('0x' || substr(sha1(w), 1, 8) AS BIGINT) & 2147483647 AS h FROM (SELECT rec_id, unnest(kw) AS w FROM r)), c AS (SELECT rec_id, bit_xor(h) AS checksum FROM k GROUP BY 1) SELECT source, arg_max(doc_id, n_chars * 1000000 - doc_id) AS longest, bit_xor(checksum) AS checksum FROM documents JOIN c ON rec_id = doc_id GROUP BY source")
+@reg("agg_bitxor_minby", f"WITH {RECORDS}, k AS (SELECT rec_id, CAST('0x' || substr(sha1(w), 1, 8) AS BIGINT) & 2147483647 AS h FROM (SELECT rec_id, unnest(kw) AS w FROM r)), c AS (SELECT rec_id, bit_xor(h) AS checksum FROM k GROUP BY 1) SELECT source, arg_max(doc_id, n_chars * 1000000 - doc_id) AS longest, bit_xor(checksum) AS checksum FROM documents JOIN c ON rec_id = doc_id GROUP BY source")
 def _(s, d):
     from ..functions.tokens import keyword_hash
 
-    c = V.lead11(s, d).select("rec_id", F.explode("keywords").alias("k")).groupBy("rec_id").agg(F.bit_xor(keyword_hash(F.col("k"))).alias("checksum"))
+    c = V.full_documents(s, d).select("rec_id", F.explode("keywords").alias("k")).groupBy("rec_id").agg(F.bit_xor(keyword_hash(F.col("k"))).alias("checksum"))
     rows = T(s, d, "documents").join(c, F.col("doc_id") == F.col("rec_id"))
     return rows.groupBy("source").agg(F.max_by("doc_id", F.col("n_chars") * 1_000_000 - F.col("doc_id")).alias("longest"), F.bit_xor("checksum").alias("checksum"))
 
 
-@reg("agg_collect", f"WITH {LEAD}, k AS (SELECT DISTINCT toxic, quality, w FROM (SELECT rec_id, unnest(list_slice(kw, 1, 1)) AS w FROM (SELECT rec_id, list_sort(kw) AS kw FROM r)) JOIN labels ON doc_id = rec_id) SELECT toxic, quality, string_agg(w, '|' ORDER BY encode(w)) AS firsts FROM k GROUP BY 1, 2")
+@reg("agg_collect", f"WITH {RECORDS}, k AS (SELECT DISTINCT toxic, quality, w FROM (SELECT rec_id, unnest(list_slice(kw, 1, 1)) AS w FROM (SELECT rec_id, list_sort(kw) AS kw FROM r)) JOIN labels ON doc_id = rec_id) SELECT toxic, quality, string_agg(w, '|' ORDER BY encode(w)) AS firsts FROM k GROUP BY 1, 2")
 def _(s, d):
-    rows = V.lead11(s, d).select("rec_id", F.array_min("keywords").alias("w")).join(T(s, d, "labels"), F.col("doc_id") == F.col("rec_id"))
+    rows = V.full_documents(s, d).select("rec_id", F.array_min("keywords").alias("w")).join(T(s, d, "labels"), F.col("doc_id") == F.col("rec_id"))
     return rows.groupBy("toxic", "quality").agg(F.concat_ws("|", F.sort_array(F.collect_set("w"))).alias("firsts"))
 
 
@@ -216,12 +216,12 @@ sql_query("sort_multi", "SELECT doc_id, lang, n_chars FROM documents ORDER BY la
 sql_query("topk_global", "SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc_id LIMIT 20")
 sql_query("topk_per_group", "SELECT source, doc_id, n_chars FROM (SELECT *, row_number() OVER (PARTITION BY source ORDER BY n_chars DESC, doc_id) AS rn FROM documents) x WHERE rn <= 3")
 sql_query("limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 10 OFFSET 30")
-_TWO = f"{index_sql()}, {Q97}, c AS (SELECT DISTINCT x.tbl, i.rec_id FROM q JOIN idx x ON x.rec_id = q_id JOIN idx i ON i.tbl = x.tbl AND i.slot = x.slot WHERE x.tbl < 2), c0 AS (SELECT rec_id FROM c WHERE tbl = 0), c1 AS (SELECT rec_id FROM c WHERE tbl = 1)"
+_TWO = f"{index_sql()}, {ASKED}, c AS (SELECT DISTINCT x.tbl, i.rec_id FROM q JOIN idx x ON x.rec_id = q_id JOIN idx i ON i.tbl = x.tbl AND i.slot = x.slot WHERE x.tbl < 2), c0 AS (SELECT rec_id FROM c WHERE tbl = 0), c1 AS (SELECT rec_id FROM c WHERE tbl = 1)"
 
 
 def _two(s, d):
-    rows = V.lead11(s, d)
-    hits = minwise.build(rows, P).where("tbl < 2").join(F.broadcast(minwise.reads(minwise.prepare(V.queries97(rows), P), P)), ["tbl", "slot"]).select("tbl", "rec_id").distinct()
+    rows = V.full_documents(s, d)
+    hits = minwise.build(rows, P).where("tbl < 2").join(F.broadcast(minwise.reads(minwise.prepare(V.every_50th(rows), P), P)), ["tbl", "slot"]).select("tbl", "rec_id").distinct()
     return hits.where("tbl = 0").select("rec_id"), hits.where("tbl = 1").select("rec_id")
 
 
@@ -242,17 +242,17 @@ sql_query("fn_date_basic", "SELECT o_orderkey, date_trunc('month', o_orderdate)
           "SELECT o_orderkey, CAST(date_trunc('month', o_orderdate) AS TIMESTAMP) AS month, CAST(datediff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS INTEGER) AS days, o_orderdate + INTERVAL '3' DAY AS due, CAST(dayofyear(o_orderdate) AS INTEGER) AS doy FROM orders")
 
 
-@reg("fn_arr_sets", f"WITH {LEAD}, p AS (SELECT a.rec_id, a.kw AS x, b.kw AS y FROM r a JOIN r b ON b.rec_id = a.rec_id + 1) SELECT rec_id, CAST(len(list_intersect(x, y)) AS INTEGER) AS both_n, CAST(len(list_distinct(list_concat(x, y))) AS INTEGER) AS any_n, CAST(len(x) - len(list_intersect(x, y)) AS INTEGER) AS only_n FROM p")
+@reg("fn_arr_sets", f"WITH {RECORDS}, p AS (SELECT a.rec_id, a.kw AS x, b.kw AS y FROM r a JOIN r b ON b.rec_id = a.rec_id + 1) SELECT rec_id, CAST(len(list_intersect(x, y)) AS INTEGER) AS both_n, CAST(len(list_distinct(list_concat(x, y))) AS INTEGER) AS any_n, CAST(len(x) - len(list_intersect(x, y)) AS INTEGER) AS only_n FROM p")
 def _(s, d):
-    r = V.lead11(s, d)
+    r = V.full_documents(s, d)
     both = r.join(r.select((F.col("rec_id") - 1).alias("rec_id"), F.col("keywords").alias("y")), "rec_id")
     return both.select("rec_id", F.size(F.array_intersect("keywords", "y")).alias("both_n"), F.size(F.array_union("keywords", "y")).alias("any_n"), F.size(F.array_except("keywords", "y")).alias("only_n"))
 
 
-@reg("fn_arr_lambdas", f"WITH {LEAD} SELECT rec_id, CAST(list_sum(list_transform(kw, lambda k: length(k))) AS BIGINT) AS letters, CAST(len(list_filter(kw, lambda k: length(k) > 5)) AS INTEGER) AS long_n, list_min(kw) AS low, list_max(kw) AS high FROM r")
+@reg("fn_arr_lambdas", f"WITH {RECORDS} SELECT rec_id, CAST(list_sum(list_transform(kw, lambda k: length(k))) AS BIGINT) AS letters, CAST(len(list_filter(kw, lambda k: length(k) > 5)) AS INTEGER) AS long_n, list_min(kw) AS low, list_max(kw) AS high FROM r")
 def _(s, d):
     k = F.col("keywords")
-    return V.lead11(s, d).select("rec_id", F.aggregate(F.transform(k, lambda x: F.length(x).cast("bigint")), F.lit(0).cast("bigint"), lambda a, x: a + x).alias("letters"), F.size(F.filter(k, lambda x: F.length(x) > 5)).alias("long_n"), F.array_min(k).alias("low"), F.array_max(k).alias("high"))
+    return V.full_documents(s, d).select("rec_id", F.aggregate(F.transform(k, lambda x: F.length(x).cast("bigint")), F.lit(0).cast("bigint"), lambda a, x: a + x).alias("letters"), F.size(F.filter(k, lambda x: F.length(x) > 5)).alias("long_n"), F.array_min(k).alias("low"), F.array_max(k).alias("high"))
 
 
 @reg("fn_arr_sequence", "SELECT n_nationkey, unnest(range(0, n_regionkey + 1)) AS step FROM nation")
@@ -270,7 +270,7 @@ reg("fn_map_roundtrip", "SELECT event_id, CAST(len(json_keys(props)) AS INTEGER)
 reg("fn_url_html", r"SELECT page_id, regexp_extract(url, '^https?://([^/?#]+)', 1) AS host, regexp_extract(html, '<title>([^<]*)</title>', 1) AS title, regexp_replace(html, '<[^>]*>', '', 'g') AS stripped FROM pages")(
     lambda s, d: T(s, d, "pages").select("page_id", F.parse_url("url", F.lit("HOST")).alias("host"), F.regexp_extract("html", "<title>([^<]*)</title>", 1).alias("title"), F.regexp_replace("html", "<[^>]*>", "").alias("stripped"))
 )
-reg("samp_hash97", f"WITH {LEAD}, {Q97} SELECT q_id FROM q")(lambda s, d: V.queries97(V.lead11(s, d)).select("q_id"))
+reg("samp_every_50th", f"WITH {RECORDS}, {ASKED} SELECT q_id FROM q")(lambda s, d: V.every_50th(V.full_documents(s, d)).select("q_id"))
 reg("samp_stratified", "SELECT lang, doc_id FROM (SELECT lang, doc_id, row_number() OVER (PARTITION BY lang ORDER BY sha1(doc_id || 's'), doc_id) AS n FROM documents) x WHERE n <= 10")(
     lambda s, d: T(s, d, "documents").select("lang", "doc_id", F.row_number().over(Window.partitionBy("lang").orderBy(F.sha1(F.concat(F.col("doc_id").cast("string"), F.lit("s"))), "doc_id")).alias("n")).where("n <= 10").drop("n")
 )

@@ -8,7 +8,7 @@ from ..functions import similarity as S
 from ..params import MinwiseParams, StableParams
 from ..sources import views as V
 from . import codes, exact, minwise, stable, trees
-from .kmi_queries import LEAD, Q97, SHARED, SIM
+from .kmi_queries import RECORDS, ASKED, SHARED, SIM
 
 Q: dict = {}
 O: dict[str, str] = {}
@@ -22,14 +22,14 @@ def points(spark, d):
 
 
 def asked(spark, d):
-    return V.hash_sample(points(spark, d), "vec_id").withColumnRenamed("vec_id", "q_id")
+    return V.every_50th(points(spark, d), "vec_id")
 
 
 def _rounded(df, name="dist"):
     return df.withColumn(name, F.round(name, 6))
 
 
-_E = "e AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings), eq AS (SELECT vec_id AS q_id, v AS qv FROM e ORDER BY sha1(vec_id || 'q'), vec_id LIMIT 97), d AS (SELECT q_id, vec_id, list_distance(qv, v) AS dist FROM eq JOIN e ON q_id <> vec_id)"
+_E = "e AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings), eq AS (SELECT vec_id AS q_id, v AS qv FROM e WHERE vec_id % 50 = 0), d AS (SELECT q_id, vec_id, list_distance(qv, v) AS dist FROM eq JOIN e ON q_id <> vec_id)"
 WITHIN = f"WITH {_E} SELECT q_id, vec_id, round(dist, 6) AS dist FROM d WHERE dist <= {RADIUS}"
 NEAREST = f"WITH {_E} SELECT q_id, vec_id, round(dist, 6) AS dist FROM (SELECT *, row_number() OVER (PARTITION BY q_id ORDER BY dist, vec_id) AS n FROM d) WHERE n <= {K}"
 SEARCHES = {
@@ -48,60 +48,42 @@ SEARCHES = {
 for _name, _fn in SEARCHES.items():
     Q[_name] = lambda spark, d, f=_fn: _rounded(f(asked(spark, d), points(spark, d)))
     O[_name] = WITHIN
-for _name, _fn in SEARCHES.items():  # the same for every row whose id is divisible by 50, in place of 97 rows
-    Q[f"{_name}_fifty"] = lambda spark, d, f=_fn: _rounded(f(V.every_50th(points(spark, d), "vec_id"), points(spark, d)))
 Q["exact_knn"] = lambda spark, d: _rounded(exact.linear(asked(spark, d), points(spark, d), k=K))
 Q["kd_knn"] = lambda spark, d: _rounded(trees.knn(asked(spark, d), points(spark, d), K))
 O["exact_knn"] = O["kd_knn"] = NEAREST
 
-Q["exact_linear_containment"] = lambda spark, d: _rounded(exact.linear_sets(V.queries97(V.lead11(spark, d)), V.lead11(spark, d), TAU), "score")
-O["exact_linear_containment"] = f"WITH {LEAD}, {Q97} SELECT q_id, rec_id, round({SIM}, 6) AS score FROM q, r WHERE {SIM} >= {TAU}"
-Q["exact_linear_jaccard"] = lambda spark, d: _rounded(exact.linear_sets(V.queries97(V.lead11(spark, d)), V.lead11(spark, d), TAU, S.jaccard), "score")
+Q["exact_linear_containment"] = lambda spark, d: _rounded(exact.linear_sets(V.every_50th(V.full_documents(spark, d)), V.full_documents(spark, d), TAU), "score")
+O["exact_linear_containment"] = f"WITH {RECORDS}, {ASKED} SELECT q_id, rec_id, round({SIM}, 6) AS score FROM q, r WHERE {SIM} >= {TAU}"
+Q["exact_linear_jaccard"] = lambda spark, d: _rounded(exact.linear_sets(V.every_50th(V.full_documents(spark, d)), V.full_documents(spark, d), TAU, S.jaccard), "score")
 _J = f"({SHARED} / (len(q_kw) + len(kw) - {SHARED}))"
-O["exact_linear_jaccard"] = f"WITH {LEAD}, {Q97} SELECT q_id, rec_id, round({_J}, 6) AS score FROM q, r WHERE {_J} >= {TAU}"
-Q["exact_linear_distance"] = lambda spark, d: _rounded(exact.linear_set_distance(V.queries97(V.lead11(spark, d)), V.lead11(spark, d), 3.0))
+O["exact_linear_jaccard"] = f"WITH {RECORDS}, {ASKED} SELECT q_id, rec_id, round({_J}, 6) AS score FROM q, r WHERE {_J} >= {TAU}"
+Q["exact_linear_distance"] = lambda spark, d: _rounded(exact.linear_set_distance(V.every_50th(V.full_documents(spark, d)), V.full_documents(spark, d), 3.0))
 _D = f"sqrt(CAST(len(q_kw) + len(kw) - 2 * {SHARED} AS DOUBLE))"
-O["exact_linear_distance"] = f"WITH {LEAD}, {Q97} SELECT q_id, rec_id, round({_D}, 6) AS dist FROM q, r WHERE {_D} <= 3"
-
-
-
-def _full(fn, name):
-    """The same over whole documents, asked for every id divisible by 50."""
-
-    def run(spark, d):
-        rows = V.full_documents(spark, d)
-        return _rounded(fn(V.every_50th(rows), rows), name)
-
-    return run
-
-
-Q["exact_full_containment"] = _full(lambda q, r: exact.linear_sets(q, r, TAU), "score")
-Q["exact_full_jaccard"] = _full(lambda q, r: exact.linear_sets(q, r, TAU, S.jaccard), "score")
-Q["exact_full_distance"] = _full(lambda q, r: exact.linear_set_distance(q, r, 3.0), "dist")
+O["exact_linear_distance"] = f"WITH {RECORDS}, {ASKED} SELECT q_id, rec_id, round({_D}, 6) AS dist FROM q, r WHERE {_D} <= 3"
 
 _VOC = "voc AS (SELECT k AS keyword, row_number() OVER (ORDER BY encode(k)) - 1 AS dim FROM (SELECT DISTINCT unnest(kw) AS k FROM r))"
-Q["psl_vocab"] = lambda spark, d: stable.vocabulary(V.lead11(spark, d))
-O["psl_vocab"] = f"WITH {LEAD}, {_VOC} SELECT keyword, dim FROM voc"
+Q["psl_vocab"] = lambda spark, d: stable.vocabulary(V.full_documents(spark, d))
+O["psl_vocab"] = f"WITH {RECORDS}, {_VOC} SELECT keyword, dim FROM voc"
 
 
 def _vectors(spark, d):
-    rows = V.lead11(spark, d)
+    rows = V.full_documents(spark, d)
     return stable.binary_vectors(rows, stable.vocabulary(rows)).select("rec_id", F.array_join(F.col("dims").cast("array<string>"), ",").alias("dims"))
 
 
 Q["psl_vectors"] = _vectors
-O["psl_vectors"] = f"WITH {LEAD}, {_VOC} SELECT rec_id, string_agg(CAST(dim AS VARCHAR), ',' ORDER BY dim) AS dims FROM (SELECT rec_id, unnest(kw) AS keyword FROM r) JOIN voc USING (keyword) GROUP BY rec_id"
+O["psl_vectors"] = f"WITH {RECORDS}, {_VOC} SELECT rec_id, string_agg(CAST(dim AS VARCHAR), ',' ORDER BY dim) AS dims FROM (SELECT rec_id, unnest(kw) AS keyword FROM r) JOIN voc USING (keyword) GROUP BY rec_id"
 
 
 def _rebuild(spark, d):
-    rows = V.lead11(spark, d)
+    rows = V.full_documents(spark, d)
     old = rows.where("rec_id % 10 < 9")
     return stable.rebuild_report(stable.binary_vectors(old, stable.vocabulary(old)), stable.binary_vectors(old, stable.vocabulary(rows)))
 
 
 Q["psl_rebuild"] = _rebuild
 _OLD = "old AS (SELECT * FROM r WHERE rec_id % 10 < 9), v1 AS (SELECT k AS keyword, row_number() OVER (ORDER BY encode(k)) - 1 AS dim FROM (SELECT DISTINCT unnest(kw) AS k FROM old)), o AS (SELECT rec_id, unnest(kw) AS keyword FROM old)"
-O["psl_rebuild"] = f"WITH {LEAD}, {_VOC}, {_OLD} SELECT count(*) AS n_records, CAST(sum(CASE WHEN a.d <> b.d THEN 1 ELSE 0 END) AS BIGINT) AS n_changed FROM (SELECT rec_id, list(dim ORDER BY dim) AS d FROM o JOIN v1 USING (keyword) GROUP BY 1) a JOIN (SELECT rec_id, list(dim ORDER BY dim) AS d FROM o JOIN voc USING (keyword) GROUP BY 1) b USING (rec_id)"
+O["psl_rebuild"] = f"WITH {RECORDS}, {_VOC}, {_OLD} SELECT count(*) AS n_records, CAST(sum(CASE WHEN a.d <> b.d THEN 1 ELSE 0 END) AS BIGINT) AS n_changed FROM (SELECT rec_id, list(dim ORDER BY dim) AS d FROM o JOIN v1 USING (keyword) GROUP BY 1) a JOIN (SELECT rec_id, list(dim ORDER BY dim) AS d FROM o JOIN voc USING (keyword) GROUP BY 1) b USING (rec_id)"
 
 HASHED = StableParams(coords="hashed")
 PAIRS = StableParams(coords="hashed", combine="pairs")
@@ -110,14 +92,14 @@ SCALED = StableParams(coords="hashed", scale_by_radius=True, width=4)
 
 def _psl(p, refine=True):
     def run(spark, d):
-        rows = V.lead11(spark, d)
-        found = stable.search(V.queries97(rows), rows, p, refine)
+        rows = V.full_documents(spark, d)
+        found = stable.search(V.every_50th(rows), rows, p, refine)
         return _rounded(found) if refine else found
 
     return run
 
 
-Q["psl_slots"] = lambda spark, d: stable.build(V.lead11(spark, d), HASHED)
+Q["psl_slots"] = lambda spark, d: stable.build(V.full_documents(spark, d), HASHED)
 Q["psl_probe"] = _psl(HASHED, refine=False)
 Q["psl_refined"] = _psl(PSL)
 Q["psl_refined_hashed"] = _psl(HASHED)
@@ -134,7 +116,7 @@ Q["collision_count_widened"] = lambda spark, d: stable.count_collisions(asked(sp
 def _hamming(make):
     def run(spark, d):
         coded = make(points(spark, d))
-        q = V.hash_sample(coded, "vec_id").withColumnRenamed("vec_id", "q_id")
+        q = V.every_50th(coded, "vec_id")
         return codes.hamming_search(q, coded, 6)
 
     return run
@@ -147,8 +129,8 @@ Q["kernel_codes"] = _hamming(codes.kernelised)
 def _pairs(spark, d):
     """Candidates of the min-wise index with both signatures."""
     p = MinwiseParams()
-    sig = minwise.signature(V.lead11(spark, d), p)
-    q = V.hash_sample(sig).select(F.col("rec_id").alias("q_id"), F.col("sig"), F.col("keywords").alias("qk"))
+    sig = minwise.signature(V.full_documents(spark, d), p)
+    q = sig.where("rec_id % 50 = 0").select(F.col("rec_id").alias("q_id"), F.col("sig"), F.col("keywords").alias("qk"))
     index = sig.select("rec_id", F.posexplode(minwise.slots(F.col("sig"), p)).alias("tbl", "slot"))
     cands = minwise.probe(minwise.reads(q, p), index).select("q_id", "rec_id")
     return cands.join(q.withColumnRenamed("sig", "sig_a"), "q_id").join(sig.select("rec_id", F.col("sig").alias("sig_b"), "keywords"), "rec_id")
@@ -159,15 +141,40 @@ Q["bayes_lite"] = lambda spark, d: codes.bayes_prune(_pairs(spark, d), TAU).sele
 
 
 def _ml(spark, d):
-    """The library's random projections on the same points: approximate nearest neighbours of one query."""
+    """The library's random projections on the same points: approximate neighbours of the query set."""
     from pyspark.ml.feature import BucketedRandomProjectionLSH
     from pyspark.ml.functions import array_to_vector
 
     rows = points(spark, d).select("vec_id", array_to_vector("vec").alias("features"))
     model = BucketedRandomProjectionLSH(inputCol="features", outputCol="hashes", bucketLength=1.0, numHashTables=8, seed=3).fit(rows)
-    q = V.hash_sample(rows, "vec_id", 20)
+    q = rows.where("vec_id % 50 = 0")
     found = model.approxSimilarityJoin(q, rows, RADIUS, distCol="dist").where("datasetA.vec_id <> datasetB.vec_id")
     return found.select(F.col("datasetA.vec_id").alias("q_id"), F.col("datasetB.vec_id").alias("vec_id"), F.round("dist", 6).alias("dist"))
 
 
 Q["psl_library"] = _ml
+
+
+def stable_sql(p: StableParams) -> str:
+    """(tbl, slot, mark, rec_id) of every record as table `places`: the families and forms stand in it as values."""
+    n_groups, width = stable.n_functions(p)
+    fam, shift = stable.family(p.seed, n_groups * width)
+    fns = ", ".join(f"({i}, {a}, {b}, {c}, {e}, {float(s)!r})" for i, ((a, b, c, e), s) in enumerate(zip(fam.tolist(), shift.tolist(), strict=True)))
+    forms = ", ".join(f"({t}, {fn}, {one}, {two})" for t, b in enumerate(stable.buckets(p)) for fn, one, two in zip(b, *stable.fold_forms(p.seed, t, len(b)).tolist(), strict=True))
+    own = f"{_VOC}, coord AS (SELECT keyword AS k, dim AS x FROM voc)" if p.coords == "vocabulary" else "coord AS (SELECT k, CAST('0x' || substr(sha1(k), 1, 8) AS BIGINT) & 2147483647 AS x FROM (SELECT DISTINCT unnest(kw) AS k FROM r))"
+    scale = p.radius if p.scale_by_radius else 1.0
+    return (
+        f"WITH {RECORDS}, {own}, fns(fn, a, b, c, e, shift) AS (VALUES {fns}), forms(tbl, fn, one, two) AS (VALUES {forms}), "
+        "z AS (SELECT k, fn, sqrt(-2 * ln(((x * a + b) % 2147483647 + 1) / 2147483648.0::DOUBLE)) * cos(2 * pi() * (((x * c + e) % 2147483647 + 1) / 2147483648.0::DOUBLE)) AS z FROM coord, fns), "
+        "total AS (SELECT rec_id, fn, sum(z) AS total FROM (SELECT rec_id, unnest(kw) AS k FROM r) JOIN z USING (k) GROUP BY 1, 2), "
+        f"cells AS (SELECT rec_id, fn, CAST(floor((total / {scale}::DOUBLE + shift::DOUBLE * {p.w}) / {p.w}) AS BIGINT) AS cell FROM total JOIN fns USING (fn)), "
+        "places AS (SELECT CAST(tbl AS INTEGER) AS tbl, CAST(sum(((cell % 2147483647 + 2147483647) % 2147483647 * one) % 2147483647) % 2147483647 AS BIGINT) % "
+        f"{p.slots} AS slot, CAST(sum(((cell % 2147483647 + 2147483647) % 2147483647 * two) % 2147483647) % 2147483647 AS BIGINT) AS mark, rec_id FROM cells JOIN forms USING (fn) GROUP BY tbl, rec_id), "
+        f"{ASKED}, near AS (SELECT o.rec_id AS q_id, i.rec_id, count(*) AS votes FROM places o JOIN places i ON o.tbl = i.tbl AND o.slot = i.slot AND o.mark = i.mark WHERE o.rec_id % 50 = 0 GROUP BY 1, 2)"
+    )
+
+
+O["psl_slots"] = f"{stable_sql(HASHED)} SELECT tbl, slot, mark, rec_id FROM places"
+O["psl_probe"] = f"{stable_sql(HASHED)} SELECT q_id, rec_id, votes FROM near"
+for _name, _p in (("psl_refined", PSL), ("psl_refined_hashed", HASHED), ("psl_refined_pairs", PAIRS), ("psl_refined_scaled", SCALED)):
+    O[_name] = f"{stable_sql(_p)} SELECT q_id, near.rec_id, votes, round({_D}, 6) AS dist FROM near JOIN q USING (q_id) JOIN r ON r.rec_id = near.rec_id WHERE {_D} <= {_p.radius}"

@@ -1,12 +1,14 @@
 """p-stable hashing of 0/1 keyword vectors and of dense vectors: the earlier scheme the min-wise index is compared with.
 
-Coefficients are never stored: each is drawn from a hash of (seed, coordinate, function) by the Box-Muller rule, so any
-executor can make them again.
+Coefficients are never stored: each is drawn from linear hashes of the coordinate, one pair for a function, by the
+Box-Muller rule, so any executor can make them again, and SQL too.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
+from functools import lru_cache
 from math import pi
 
 import numpy as np
@@ -53,14 +55,20 @@ def rebuild_report(before: DataFrame, after: DataFrame) -> DataFrame:
     return both.agg(F.count("*").alias("n_records"), F.sum((~F.col("dims").eqNullSafe(F.col("old"))).cast("int")).cast("bigint").alias("n_changed"))
 
 
-def _uniform(*parts) -> Column:
-    """In (0, 1], from the 60 upper bits of a hash."""
-    return (F.shiftrightunsigned(F.xxhash64(*parts), 4).cast("double") + 1.0) / float(2**60)
+@lru_cache(maxsize=8)
+def family(seed: int, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Of n functions: int64 (a, b, c, d) each, for two uniform draws of a coordinate, and the shift as a share of the cell."""
+    draw = lambda i, x: int(hashlib.sha1(f"{seed}/{i}/{x}".encode()).hexdigest()[:15], 16)
+    rows = [(1 + draw(i, "a") % (PRIME - 1), draw(i, "b") % PRIME, 1 + draw(i, "c") % (PRIME - 1), draw(i, "d") % PRIME) for i in range(n)]
+    return np.array(rows, np.int64).reshape(-1, 4), np.array([draw(i, "s") % PRIME / PRIME for i in range(n)])
 
 
-def gaussian(seed: int, coordinate: Column, fn: Column) -> Column:
-    one, two = _uniform(coordinate, fn, F.lit(seed)), _uniform(fn, coordinate, F.lit(seed + 1_000_003))
-    return F.sqrt(-2 * F.ln(one)) * F.cos(2 * pi * two)
+def gaussians(coordinates: np.ndarray, fam: np.ndarray) -> np.ndarray:
+    """Normal draws, coordinates by functions: two linear hashes modulo a prime, by the Box-Muller rule."""
+    x = coordinates[:, None]
+    one = ((x * fam[:, 0] + fam[:, 1]) % PRIME + 1) / float(PRIME + 1)
+    two = ((x * fam[:, 2] + fam[:, 3]) % PRIME + 1) / float(PRIME + 1)
+    return np.sqrt(-2 * np.log(one)) * np.cos(2 * pi * two)
 
 
 def n_functions(p: StableParams) -> tuple[int, int]:
@@ -73,16 +81,32 @@ def n_functions(p: StableParams) -> tuple[int, int]:
     return u, -(-p.width // 2)
 
 
-def project(records: DataFrame, p: StableParams, coordinate: str = "keywords") -> DataFrame:
-    """(rec_id, fn, cell): floor((a.v + b) / w) of every function; records are sparse sets of coordinates."""
+def signature(records: DataFrame, p: StableParams, coordinate: str = "keywords") -> DataFrame:
+    """(rec_id, cells): floor((a.v + b) / w) of every function, in order; records are sparse sets of coordinates.
+
+    Narrow: a record's cells come from its own coordinates, so nothing is exploded or shuffled.
+    """
     groups, width = n_functions(p)
-    fns = F.explode(F.sequence(F.lit(0), F.lit(groups * width - 1)))
-    scale = p.radius if p.scale_by_radius else 1.0
-    each = records.select("rec_id", F.explode(coordinate).alias("c")).select("rec_id", "c", fns.alias("fn"))
-    key = F.xxhash64("c") if coordinate == "dims" else keyword_hash(F.col("c"), 60)
-    total = each.groupBy("rec_id", "fn").agg(F.sum(gaussian(p.seed, key, F.col("fn"))).alias("total"))
-    shift = _uniform(F.col("fn"), F.lit("b"), F.lit(p.seed)) * p.w
-    return total.select("rec_id", "fn", F.floor((F.col("total") / scale + shift) / p.w).alias("cell"))
+    n, scale = groups * width, (p.radius if p.scale_by_radius else 1.0)
+    own = F.col("dims") if coordinate == "dims" else F.transform("keywords", lambda k: keyword_hash(k))
+
+    def run(batches: Iterator[pd.DataFrame]):
+        fam, shift = family(p.seed, n)
+        for b in batches:
+            sizes = np.fromiter(map(len, b["own"]), np.int64, len(b))
+            some = np.flatnonzero(sizes)
+            cells = np.empty((len(b), n), np.int64)
+            cells[:] = np.floor(shift)
+            if len(some):
+                # Each distinct coordinate of the batch is drawn once; functions go in blocks of bounded size.
+                distinct, place = np.unique(np.concatenate([np.asarray(x, np.int64) for x in b["own"].iloc[some]]), return_inverse=True)
+                starts, step = np.r_[0, np.cumsum(sizes[some])[:-1]], max(1, 4_000_000 // len(place))
+                for i in range(0, n, step):
+                    total = np.add.reduceat(gaussians(distinct, fam[i : i + step])[place], starts, axis=0)
+                    cells[some, i : i + step] = np.floor((total / scale + shift[i : i + step] * p.w) / p.w)
+            yield pd.DataFrame({"rec_id": b["rec_id"], "cells": list(cells)})
+
+    return records.select("rec_id", own.alias("own")).mapInPandas(run, "rec_id bigint, cells array<bigint>")
 
 
 def project_dense(points: DataFrame, p: StableParams, engine: str = "matmul") -> DataFrame:
@@ -129,29 +153,36 @@ def _butterfly(x: np.ndarray) -> np.ndarray:
     return x
 
 
-def signature(records: DataFrame, p: StableParams, coordinate: str = "keywords") -> DataFrame:
-    """(rec_id, cells): all cells in function order."""
-    return project(records, p, coordinate).groupBy("rec_id").agg(F.array_sort(F.collect_list(F.struct("fn", "cell")))["cell"].alias("cells"))
+def fold_forms(seed: int, table: int, n: int) -> np.ndarray:
+    return np.random.default_rng((seed, table)).integers(1, PRIME, (2, n))
 
 
-def fold(cells: list[Column], p: StableParams, table: int) -> tuple[Column, Column]:
-    """(slot, mark) of a bucket: two random linear forms modulo a prime, the first also modulo the slots."""
-    rng = np.random.default_rng((p.seed, table))
-    forms = rng.integers(1, PRIME, (2, len(cells)))
-    one, two = [sum(((c % PRIME + PRIME) % PRIME * int(f)) % PRIME for c, f in zip(cells, form, strict=True)) % PRIME for form in forms]
-    return one % p.slots, two
+def buckets(p: StableParams) -> list[list[int]]:
+    """The functions of each table."""
+    groups, width = n_functions(p)
+    part = lambda g: list(range(g * width, (g + 1) * width))
+    if p.combine == "independent":
+        return [part(g) for g in range(groups)]
+    return [part(i) + part(j) for i in range(groups) for j in range(i)][: p.groups]
 
 
 def tables(signed: DataFrame, p: StableParams) -> DataFrame:
-    """(tbl, slot, mark, rec_id) of signatures (rec_id, cells)."""
-    groups, width = n_functions(p)
-    part = lambda g: [F.get("cells", F.lit(g * width + i)) for i in range(width)]
-    if p.combine == "independent":
-        buckets = [part(g) for g in range(groups)]
-    else:
-        buckets = [part(i) + part(j) for i in range(groups) for j in range(i)][: p.groups]
-    places = [F.struct(F.lit(t).alias("tbl"), *[c.alias(n) for c, n in zip(fold(b, p, t), ("slot", "mark"), strict=True)]) for t, b in enumerate(buckets)]
-    return signed.select("rec_id", F.inline(F.array(*places))).select("tbl", "slot", "mark", "rec_id")
+    """(tbl, slot, mark, rec_id) of signatures (rec_id, cells).
+
+    A bucket is folded by two random linear forms modulo a prime: the first, modulo the slots too, is its slot, the other
+    the mark that tells buckets of one slot apart.
+    """
+
+    def run(batches: Iterator[pd.DataFrame]):
+        each = [(np.array(b), fold_forms(p.seed, t, len(b))) for t, b in enumerate(buckets(p))]
+        for b in batches:
+            if len(b):
+                cells = np.array(b["cells"].tolist(), np.int64).reshape(len(b), -1) % PRIME
+                folded = np.array([[(cells[:, own] * form % PRIME).sum(1) % PRIME for form in forms] for own, forms in each])
+                yield pd.DataFrame({"rec_id": b["rec_id"], "slots": list(folded[:, 0].T % p.slots), "marks": list(folded[:, 1].T)})
+
+    found = signed.select("rec_id", "cells").mapInPandas(run, "rec_id bigint, slots array<bigint>, marks array<bigint>")
+    return found.select("rec_id", F.posexplode(F.arrays_zip("slots", "marks")).alias("tbl", "b")).select("tbl", F.col("b.slots").alias("slot"), F.col("b.marks").alias("mark"), "rec_id")
 
 
 def build(records: DataFrame, p: StableParams, coordinate: str = "keywords") -> DataFrame:

@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 PRIME = 2**31 - 1
-QUERIES = 97
 
 
 @dataclass(frozen=True)
 class MinwiseParams:
-    """Keyword-hash min-wise index: groups tables, width minima folded into a slot. slots=None keeps the fold whole."""
+    """Keyword-hash min-wise index: groups tables, width minima folded into a slot. slots=None keeps the fold whole.
+
+    10,007 slots fit about 10,000 records; sized(n) gives the parameters for n records, so that slots don't fill up.
+    """
 
     groups: int = 20
     width: int = 4
@@ -24,6 +26,9 @@ class MinwiseParams:
         if self.groups < 1 or self.width < 1 or self.element not in ("value", "keyword") or self.fold not in ("xor", "exact"):
             raise ValueError(self)
 
+    def sized(self, n: int) -> MinwiseParams:
+        return replace(self, slots=next_prime(n))
+
 
 @dataclass(frozen=True)
 class StableParams:

@@ -6,7 +6,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.tokens import field_keywords, keywords
-from ..params import QUERIES
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
@@ -15,16 +14,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def records(rows: DataFrame, key: str, text: str, first: int | None = None) -> DataFrame:
+def records(rows: DataFrame, key: str, text: str) -> DataFrame:
     """(rec_id, keywords); rows without keywords have nothing to hash and are left out."""
-    found = rows.where(F.col(text).isNotNull()).select(F.col(key).cast("bigint").alias("rec_id"), keywords(F.col(text), first).alias("keywords"))
+    found = rows.where(F.col(text).isNotNull()).select(F.col(key).cast("bigint").alias("rec_id"), keywords(F.col(text)).alias("keywords"))
     return found.where(F.size("keywords") > 0)
 
 
-def lead11(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return records(table(spark, sf_dir, "documents"), "doc_id", "text", first=11)
-
-
 def full_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return records(table(spark, sf_dir, "documents"), "doc_id", "text")
 
@@ -43,15 +38,6 @@ def conversations(spark: SparkSession, sf_dir: str) -> DataFrame:
     return records(turns.select("conv_id", F.array_join(F.col("turns.text"), " ").alias("text")), "conv_id", "text")
 
 
-def hash_sample(rows: DataFrame, key: str = "rec_id", n: int = QUERIES, salt: str = "q") -> DataFrame:
-    """The n rows whose id has the smallest SHA-1: the same on every run and engine."""
-    return rows.orderBy(F.sha1(F.concat(F.col(key).cast("string"), F.lit(salt))), key).limit(n)
-
-
-def queries97(rows: DataFrame) -> DataFrame:
-    return hash_sample(rows).withColumnsRenamed({"rec_id": "q_id"})
-
-
 def every_50th(rows: DataFrame, key: str = "rec_id") -> DataFrame:
     """The fixed query set: rows whose id is divisible by 50, so its share does not shrink as the table grows."""
     return rows.where(F.col(key) % 50 == 0).withColumnsRenamed({key: "q_id"})

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import functions as F
 
 from ..operators import minwise
-from ..operators.kmi_queries import LEAD, Q97, index_sql
+from ..operators.kmi_queries import RECORDS, ASKED, index_sql
 from ..params import MinwiseParams
 from ..sources import views as V
 from . import live
@@ -51,11 +51,11 @@ def _(s, d):
     return live.run(live.deduplicated(live.stream_of(s, at, rows.schema))).select("event_id", "user_id")
 
 
-@reg("stream_static_join", f"{index_sql()}, {Q97} SELECT q_id, i.rec_id, i.tbl FROM q JOIN idx x ON x.rec_id = q_id JOIN idx i ON i.tbl = x.tbl AND i.slot = x.slot")
+@reg("stream_static_join", f"{index_sql()}, {ASKED} SELECT q_id, i.rec_id, i.tbl FROM q JOIN idx x ON x.rec_id = q_id JOIN idx i ON i.tbl = x.tbl AND i.slot = x.slot")
 def _(s, d):
-    rows = V.lead11(s, d)
+    rows = V.full_documents(s, d)
     at = f"{live.folder(s)}/queries"
-    q = V.queries97(rows)
+    q = V.every_50th(rows)
     q.write.parquet(at)
     return live.run(live.probes(live.stream_of(s, at, q.schema), minwise.build(rows, P)))
 
@@ -73,9 +73,9 @@ def _(s, d):
     return live.run(live.windows(live.stream_of(s, at, rows.schema, maxFilesPerTrigger=1), "1 day", late="1 hour"))
 
 
-@reg("stream_state_live_slots", f"{index_sql()} SELECT tbl, slot, CAST(count(*) AS INTEGER) AS n_members FROM idx WHERE tbl < 2 GROUP BY tbl, slot")
+@reg("stream_state_live_slots", f"{index_sql()} SELECT tbl, slot, CAST(count(*) AS INTEGER) AS n_members FROM idx GROUP BY tbl, slot")
 def _(s, d):
-    index = minwise.build(V.lead11(s, d), P).where("tbl < 2").withColumn("op", F.lit("+"))
+    index = minwise.build(V.full_documents(s, d), P).withColumn("op", F.lit("+"))
     at = f"{live.folder(s)}/changes"
     index.write.parquet(at)
     got = live.live_slots(live.stream_of(s, at, index.schema))
@@ -90,7 +90,7 @@ FOLDED = f"{index_sql()} SELECT rec_id, slot FROM idx WHERE tbl = 0"
 
 def _sig(s, d):
     # The aggregate engine: Spark can't take a Python function out of an expression that has higher-order functions below.
-    return minwise.signature(V.lead11(s, d), P, "agg").select("rec_id", "sig")
+    return minwise.signature(V.full_documents(s, d), P, "agg").select("rec_id", "sig")
 
 
 @reg("udf_pandas", FOLDED)
@@ -136,7 +136,7 @@ def _(s, d):
     return rows.select("lang", F.posexplode("sig").alias("i", "m")).groupBy("lang", "i").agg(F.min("m").alias("m"))
 
 
-@reg("udtf_slots", f"{index_sql()} SELECT rec_id, tbl, slot FROM idx WHERE rec_id < 50")
+@reg("udtf_slots", f"{index_sql()} SELECT rec_id, tbl, slot FROM idx")
 def _(s, d):
     family, n, w = minwise.family(P), P.groups, P.width
 
@@ -150,5 +150,5 @@ def _(s, d):
                 yield g, total % P.slots
 
     s.udtf.register("kindred_slots", Slots)
-    minwise.hashed(V.lead11(s, d)).where("rec_id < 50").select("rec_id", "h").createOrReplaceTempView("kindred_hashed")
+    minwise.hashed(V.full_documents(s, d)).select("rec_id", "h").createOrReplaceTempView("kindred_hashed")
     return s.sql("SELECT rec_id, t.tbl, t.slot FROM kindred_hashed, LATERAL kindred_slots(h) t")

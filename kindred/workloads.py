@@ -9,9 +9,9 @@ from pyspark.sql import functions as F
 
 from .functions import measures as X
 from .functions import similarity as S
-from .functions.tokens import field_keywords, seeded
+from .functions.tokens import field_keywords
 from .operators import codes, exact, minwise, stable, trees
-from .operators.kmi_queries import LEAD, Q97, SHARED, SIM, index_sql, probe_sql
+from .operators.kmi_queries import RECORDS, ASKED, SHARED, SIM, index_sql, probe_sql
 from .operators.search_queries import RADIUS, asked, points
 from .params import MinwiseParams, StableParams
 from .sources import views as V
@@ -37,8 +37,8 @@ def union(frames: list[DataFrame]) -> DataFrame:
 
 
 def lead(spark, d) -> tuple[DataFrame, DataFrame]:
-    rows = V.lead11(spark, d)
-    return V.queries97(rows), rows
+    rows = V.full_documents(spark, d)
+    return V.every_50th(rows), rows
 
 
 def containment_truth(q, rows, tau=0.5):
@@ -61,8 +61,8 @@ for _r in REACHES:
     Q[f"m_scope_bands_r{_r}"] = lambda s, d, r=_r: X.scope_by_band(minwise.search(*lead(s, d), P, reach=r), containment_truth(*lead(s, d), tau=0.01))
     O[f"m_scope_bands_r{_r}"] = f"{probe_sql(_r)}, {_TRUTH} SELECT CAST(floor(score * 10 + 1e-9) AS INTEGER) AS band, count(*) AS n, count(h.rec_id) AS located, round(count(h.rec_id) / count(*), 6) AS share FROM truth t LEFT JOIN hits h ON h.q_id = t.q_id AND h.rec_id = t.rec_id WHERE score >= 0.01 GROUP BY 1"
 
-reg("m_memory", f"WITH {LEAD}, k AS (SELECT unnest(kw) AS k FROM r) SELECT (SELECT count(*) FROM r) AS n, count(DISTINCT k) AS vocabulary, count(*) * 4 AS keyword_bytes, count(*) * 8 AS sparse_bytes, (SELECT count(*) FROM r) * count(DISTINCT k) * 4 AS dense_bytes FROM k")(lambda s, d: X.vector_bytes(V.lead11(s, d)))
-reg("m_tables", f"{index_sql()} SELECT count(DISTINCT tbl) AS n_tables, count(*) AS n_values, count(*) * 4 AS value_bytes FROM idx")(lambda s, d: X.index_report(minwise.build(V.lead11(s, d), P)))
+reg("m_memory", f"WITH {RECORDS}, k AS (SELECT unnest(kw) AS k FROM r) SELECT (SELECT count(*) FROM r) AS n, count(DISTINCT k) AS vocabulary, count(*) * 4 AS keyword_bytes, count(*) * 8 AS sparse_bytes, (SELECT count(*) FROM r) * count(DISTINCT k) * 4 AS dense_bytes FROM k")(lambda s, d: X.vector_bytes(V.full_documents(s, d)))
+reg("m_tables", f"{index_sql()} SELECT count(DISTINCT tbl) AS n_tables, count(*) AS n_values, count(*) * 4 AS value_bytes FROM idx")(lambda s, d: X.index_report(minwise.build(V.full_documents(s, d), P)))
 
 
 @reg("m_table_values", "SELECT 'values' AS measure, 10000 * 20.0 AS minwise, 10000 * 2346.0 AS stable, round(2346 / 20.0, 6) AS ratio UNION ALL SELECT 'evaluations', 80.0, 161874.0, round(161874 / 80.0, 6)")
@@ -79,7 +79,7 @@ reg("m_chance_floor", "SELECT CAST(r AS INTEGER) AS reach, CAST(t AS INTEGER) AS
 
 @reg("m_maintenance", f"{index_sql()} SELECT CAST(count(*) FILTER (WHERE rec_id % 10 = 9) AS BIGINT) AS added, CAST(0 AS BIGINT) AS removed FROM idx")
 def _(s, d):
-    rows = V.lead11(s, d)
+    rows = V.full_documents(s, d)
     old = minwise.build(rows.where("rec_id % 10 < 9"), P)
     return X.maintenance_rows(old, minwise.append(old, rows.where("rec_id % 10 = 9"), P))
 
@@ -110,15 +110,15 @@ def w01(s, d):
     p = points(s, d)
     q = asked(s, d)
     dense = StableParams(groups=20, width=4, w=1.0, radius=RADIUS)
-    return _timed(s, [("linear", 97, lambda: exact.linear(q, p, radius=RADIUS)), ("kd", 97, lambda: trees.kd(q, p, RADIUS)), ("stable", 97, lambda: stable.search_dense(q, p.withColumnRenamed("vec_id", "rec_id"), dense))])
+    return _timed(s, [("linear", q.count(), lambda: exact.linear(q, p, radius=RADIUS)), ("kd", q.count(), lambda: trees.kd(q, p, RADIUS)), ("stable", q.count(), lambda: stable.search_dense(q, p.withColumnRenamed("vec_id", "rec_id"), dense))])
 
 
 @reg("w02_time_refined")
 def w02(s, d):
     """Time with refinement: min-wise index at three ranges and p-stable hashing on the same records."""
     q, rows = lead(s, d)
-    runs = [(f"minwise_r{r}", 97, lambda r=r: minwise.search(q, rows, P, reach=r, tau=0.5)) for r in REACHES]
-    return _timed(s, [*runs, ("stable", 97, lambda: stable.search(q, rows, StableParams(groups=10, coords="hashed")))])
+    runs = [(f"minwise_r{r}", q.count(), lambda r=r: minwise.search(q, rows, P, reach=r, tau=0.5)) for r in REACHES]
+    return _timed(s, [*runs, ("stable", q.count(), lambda: stable.search(q, rows, StableParams(groups=10, coords="hashed")))])
 
 
 @reg("w03_memory")
@@ -153,16 +153,16 @@ reg("w12_ablations")(
 
 @reg("w06_perturbation")
 def w06(s, d):
-    """Share of records found from a copy with j of their ten keywords replaced, by range, over 100 records."""
-    rows = V.lead11(s, d)
-    ten = V.hash_sample(rows.where(F.size("keywords") == 10), n=100)
-    each = ten.select("rec_id", "keywords", F.explode(F.sequence(F.lit(0), F.lit(9))).alias("j"))
-    changed = F.transform("keywords", lambda k, i: F.when(i < F.col("j"), F.concat(F.lit("FRESH"), seeded(F.col("rec_id"), F.col("j"), i.cast("string")).cast("string"))).otherwise(k))
+    """Share of records found from a copy with j tenths of its keywords replaced, by range: every id divisible by 50."""
+    rows = V.full_documents(s, d)
+    each = rows.where("rec_id % 50 = 0").select("rec_id", "keywords", F.explode(F.sequence(F.lit(0), F.lit(9))).alias("j"))
+    changed = F.transform("keywords", lambda k, i: F.when(i * 10 < F.col("j") * F.size("keywords"), F.concat(F.lit("FRESH"), F.col("rec_id"), F.lit("X"), F.col("j"), F.lit("X"), i)).otherwise(k))
     asks = each.select((F.col("rec_id") * 10 + F.col("j")).alias("q_id"), changed.alias("keywords"), "j", F.col("rec_id").alias("origin"))
-    index = minwise.build(rows, P)
+    p = P.sized(rows.count())
+    index = minwise.build(rows, p)
     out = []
     for r in REACHES:
-        found = minwise.probe(minwise.reads(minwise.prepare(asks.select("q_id", "keywords"), P), P, r), index)
+        found = minwise.probe(minwise.reads(minwise.prepare(asks.select("q_id", "keywords"), p), p, r), index)
         hit = asks.join(found, (asks["q_id"] == found["q_id"]) & (F.col("origin") == F.col("rec_id")), "left")
         out.append(hit.groupBy(F.lit(r).alias("reach"), F.round(1 - F.col("j") / 10, 1).alias("similarity")).agg(F.round(F.avg(F.col("rec_id").isNotNull().cast("double")), 6).alias("found")))
     return union(out)
@@ -182,14 +182,14 @@ def w07(s, d):
 
 @reg("w09_stable_memory")
 def w09(s, d):
-    v = X.vector_bytes(V.lead11(s, d))
+    v = X.vector_bytes(V.full_documents(s, d))
     return v.select(F.explode(F.create_map(F.lit("vectors"), F.col("dense_bytes"), F.lit("tables"), F.col("n") * 2346 * 4, F.lit("families"), F.col("vocabulary") * 2346 * 69 * 4)).alias("object", "n_bytes"))
 
 
 @reg("w10_adaptivity")
 def w10(s, d):
     """Rows written or changed when a tenth of the records is added: min-wise index against global vectors."""
-    rows = V.lead11(s, d)
+    rows = V.full_documents(s, d)
     old = rows.where("rec_id % 10 < 9")
     kmi = X.maintenance_rows(minwise.build(old, P), minwise.append(minwise.build(old, P), rows.where("rec_id % 10 = 9"), P)).select(F.lit("minwise").alias("scheme"), "added", F.col("removed").alias("changed"))
     psl = stable.rebuild_report(stable.binary_vectors(old, stable.vocabulary(old)), stable.binary_vectors(old, stable.vocabulary(rows)))
@@ -213,16 +213,16 @@ def w14(s, d):
     docs = V.table(s, d, "documents").where("text is not null").select("doc_id", tokens.alias("t"))
     size, stride = 40, 20
     win = docs.select("doc_id", F.posexplode(F.transform(F.sequence(F.lit(0), F.greatest(F.floor((F.size("t") - 1) / stride).cast("int"), F.lit(0))), lambda i: F.array_distinct(F.slice(F.col("t"), i * stride + 1, size)))).alias("w", "keywords"))
-    rows = win.where(F.size("keywords") > 0).select((F.col("doc_id") * 100_000 + F.col("w")).alias("rec_id"), "keywords")
+    rows = win.where(F.size("keywords") > 0).select(F.struct("doc_id", "w").alias("rec_id"), "keywords")
     p = MinwiseParams(width=2)
     found = minwise.search(items, rows, p, tau=0.4)
-    return found.groupBy("q_id", F.floor(F.col("rec_id") / 100_000).alias("doc_id")).agg(F.round(F.max("sim"), 6).alias("containment"))
+    return found.groupBy("q_id", F.col("rec_id.doc_id").alias("doc_id")).agg(F.round(F.max("sim"), 6).alias("containment"))
 
 
 def _structured(name, view):
     def run(s, d):
         rows = view(s, d)
-        return minwise.search(V.queries97(rows), rows, P, tau=0.5).withColumn("sim", F.round("sim", 6))
+        return minwise.search(V.every_50th(rows), rows, P, tau=0.5).withColumn("sim", F.round("sim", 6))
 
     Q[name] = run
 
@@ -237,7 +237,7 @@ def w16(s, d):
     """Sessions of events as records."""
     e = V.table(s, d, "events").groupBy("user_id", F.session_window("ts", "1 day")).agg(F.array_sort(F.collect_set("event_type")).alias("types"), F.min("event_id").alias("rec_id"))
     rows = e.select("rec_id", field_keywords([F.array_join("types", " "), F.concat(F.lit("user"), F.col("user_id"))]).alias("keywords"))
-    return minwise.search(V.queries97(rows), rows, P, tau=0.5).groupBy("q_id").agg(F.count("*").alias("n"))
+    return minwise.search(V.every_50th(rows), rows, P, tau=0.5).groupBy("q_id").agg(F.count("*").alias("n"))
 
 
 @reg("w18_labels")
@@ -254,4 +254,4 @@ def w18(s, d):
 @reg("w19_baskets")
 def w19(s, d):
     li = V.table(s, d, "lineitem").groupBy(F.col("l_orderkey").alias("rec_id")).agg(F.collect_set(F.concat(F.lit("P"), F.col("l_partkey"))).alias("keywords"))
-    return minwise.search(V.queries97(li), li, P, tau=0.5).withColumn("sim", F.round("sim", 6))
+    return minwise.search(V.every_50th(li), li, P, tau=0.5).withColumn("sim", F.round("sim", 6))

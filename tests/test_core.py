@@ -177,9 +177,9 @@ def test_whole_documents_are_searched_not_their_openings(spark, tmp_path):
     spark.createDataFrame([(i, " ".join(w)) for i, w in texts.items()], "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
     share = lambda a, b: len(set(texts[a]) & set(texts[b])) / len(texts[a])
     want = {(q, r): round(share(q, r), 6) for q in (0, 50) for r in texts if share(q, r) >= 0.5}
-    for name, score in (("exact_full_containment", "score"), ("kmi_full_refined", "sim")):
+    for name, score in (("exact_linear_containment", "score"), ("kmi_refined", "sim")):
         got = {(r["q_id"], r["rec_id"]): round(r[score], 6) for r in QUERIES[name](spark, str(tmp_path)).collect()}
-        if name == "kmi_full_refined":  # a record is found without itself or with it, as in kmi_refined
+        if name == "kmi_refined":  # a record is found without itself or with it, as in kmi_refined
             want, got = ({k: v for k, v in x.items() if k[0] != k[1]} for x in (want, got))
         assert got == want and (0, 1) in got and (0, 2) not in got, name
 

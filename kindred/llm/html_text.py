@@ -47,11 +47,12 @@ _UNSEEN = re.compile(r"(?:^|;)\s*(?:display\s*:\s*none|visibility\s*:\s*hidden)\
 
 
 class Node:
-    __slots__ = ("name", "parent", "kids", "noise", "chars", "tags", "link_chars", "link_tags", "density", "sum", "hinted")
+    __slots__ = ("name", "parent", "kids", "noise", "chars", "tags", "link_chars", "link_tags", "density", "sum", "hinted", "inside")
 
     def __init__(self, name: str, parent: Node | None, noise: bool = False):
         self.name, self.parent, self.noise, self.kids = name, parent, noise, []
         self.hinted = False
+        self.inside = parent is not None and (parent.inside or parent.name in ("article", "main"))
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.sum = 0.0
 
@@ -74,9 +75,12 @@ def parse(page: str) -> Node:
     """The tree of a page; a kid is a node or a piece of decoded text."""
     root = Node("html", None)
     at, last = root, 0
+    opened: dict[str, int] = {}
 
     def close(names: tuple, stop: tuple) -> None:
         nonlocal at
+        if not any(opened.get(x) for x in names):  # nothing of that name was ever opened
+            return
         n = at
         while n.parent is not None and n.name not in stop:
             if n.name in names:
@@ -103,11 +107,9 @@ def parse(page: str) -> Node:
         if name in SIBLINGS:
             *same, stop = SIBLINGS[name]
             close(tuple(same), stop)
-        n, inside = at, False
-        while n is not None and not inside:
-            inside, n = n.name in ("article", "main"), n.parent
         node = Node(name, at)
-        node.noise, node.hinted = _around(name, m["attrs"], inside)
+        node.noise, node.hinted = _around(name, m["attrs"], node.inside)
+        opened[name] = opened.get(name, 0) + 1
         at.kids.append(node)
         if not m["attrs"].rstrip().endswith("/"):
             at = node

@@ -19,6 +19,7 @@ import re
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import cached_property
 from random import Random
 
 import numpy as np
@@ -51,11 +52,10 @@ class Encoder:
 
     def __init__(self, vocabulary: str):
         import tiktoken
-        from tokenizers import Tokenizer
 
         with open(vocabulary, encoding="utf-8") as f:
             made = json.load(f)
-        self.vocabulary, self.own = vocabulary, Tokenizer.from_file(vocabulary)
+        self.vocabulary = vocabulary
         names = {t["content"] for t in made["added_tokens"]}
         self.special = re.compile("|".join(map(re.escape, sorted(names))) or "(?!)")
         ranks = {}
@@ -67,6 +67,12 @@ class Encoder:
         self.ends = np.zeros(max(ranks.values()) + 1, np.int64)
         self.ends[[i for t, i in ranks.items() if len(t) > 1 and t.endswith(_WORD_END)]] = 1
 
+    @cached_property
+    def own(self):
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(self.vocabulary)
+
     def merged(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of words between white space, one after another, and where each word begins and the last ends."""
         parts = [w if w.isalpha() else "\0".join(_SPLIT.findall(w)) for w in words]

@@ -75,8 +75,19 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
     return sorted(found, key=lambda x: (x[0], KINDS.index(x[2])))
 
 
-def _clear(start: int, end: int, taken: list[tuple[int, int]]) -> bool:
-    return all(end <= s or start >= e for s, e in taken)
+class Taken:
+    """The characters of a text that spans cover: a look costs the length of the span, whatever the number of spans."""
+
+    def __init__(self, size: int, spans: list[tuple[int, int, str]]):
+        self.covered = bytearray(size)
+        for s, e, _ in spans:
+            self.add(s, e)
+
+    def add(self, start: int, end: int) -> None:
+        self.covered[start:end] = b"\1" * (end - start)
+
+    def clear(self, start: int, end: int) -> bool:
+        return self.covered.find(1, start, end) < 0
 
 
 def shape(token: str) -> str:
@@ -89,8 +100,17 @@ def shape(token: str) -> str:
 
 def left_words(text: str, start: int) -> str:
     """The label to the left on the line: a word and the sign that ends it (= : #), lower case; empty without one."""
-    m = re.search(r"([^\W\d_]+)\s?([=:#])\s?[\"']?$", text[max(0, start - 40) : start])
-    return f"{m[1].lower()} {m[2]}" if m else ""
+    at = start - (start > 0 and text[start - 1] in "\"'")
+    at -= at > 0 and text[at - 1].isspace()
+    if at < 1 or text[at - 1] not in "=:#":
+        return ""
+    sign = text[at - 1]
+    at -= 1
+    at -= at > 0 and text[at - 1].isspace()
+    end = at
+    while at > 0 and text[at - 1].isalpha():
+        at -= 1
+    return f"{text[at:end].lower()} {sign}" if at < end else ""
 
 
 def mentions(text: str) -> tuple[list, list]:
@@ -98,20 +118,20 @@ def mentions(text: str) -> tuple[list, list]:
     if not _DIGIT.search(text) and not re.search(r"[=:]", text):
         return [], []
     base = base_spans(text)
-    taken = [(s, e) for s, e, _ in base]
+    taken = Taken(len(text), base)
     more = []
     for pattern, group in ((_SEED, 1), (_KEY, 0)):
         for m in pattern.finditer(text):
             s, e = m.span(group)
             e = s + len(text[s:e].rstrip(".,:;!?"))
-            if e - s >= 6 and re.search(r"[0-9]", text[s:e]) and _clear(s, e, taken):
+            if e - s >= 6 and re.search(r"[0-9]", text[s:e]) and taken.clear(s, e):
                 more.append((s, e, "secret"))
-                taken.append((s, e))
+                taken.add(s, e)
     for m in _PHONE.finditer(text):  # a run that holds more than a phone number: its beginnings
         if sum(c.isdigit() for c in m[0]) > 15:
             for cut in re.finditer(r"[0-9](?= |$)", m[0]):
                 s, e = m.start(), m.start() + cut.end()
-                if 10 <= sum(c.isdigit() for c in text[s:e]) <= 15 and _clear(s, e, taken):
+                if 10 <= sum(c.isdigit() for c in text[s:e]) <= 15 and taken.clear(s, e):
                     more.append((s, e, None))
     for m in _TOKEN.finditer(text) if _DIGIT.search(text) else ():
         token = m[0]
@@ -120,14 +140,14 @@ def mentions(text: str) -> tuple[list, list]:
         cut = max(token.rfind("="), token.rfind(":")) + 1
         s, e = m.start() + cut, m.start() + len(token.rstrip(".,:;!?"))
         value = text[s:e]
-        if e - s < 6 or not _clear(s, e, taken) or not any(c.isdigit() or c == "@" for c in value):
+        if e - s < 6 or not taken.clear(s, e) or not any(c.isdigit() or c == "@" for c in value):
             continue
         # Numbers that fail the base kinds' own conditions aren't unseen identifiers.
         digits = re.sub(r"[-.]", "", value)
         if digits.isdigit() and ("." in value or not (14 <= len(digits) <= 19 and _luhn(digits))):
             continue
         more.append((s, e, None))
-    told = lambda s, e, k: (s, e, k, hashlib.blake2b(text[s:e].encode("utf-8", "replace"), digest_size=8).hexdigest(), left_words(text, s), shape(text[s:e][:64]))
+    told = lambda s, e, k: (s, e, k, hashlib.blake2b(text[s:e].encode("utf-8", "replace"), digest_size=8).hexdigest(), left_words(text, s), shape(text[s:e]))
     return [told(*x) for x in base], [told(*x) for x in sorted(more, key=lambda x: x[:2])]
 
 

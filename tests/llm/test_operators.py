@@ -336,4 +336,35 @@ def test_pipeline_stages(spark):
     leaked = {r["doc_id"] for r in decontamination.report(start, bench).where("contaminated").collect()}
     assert {r["doc_id"] for r in c.without_benchmark(spark, start, sf).collect()} == {r["doc_id"] for r in start.collect()} - leaked
     out = c.run(spark, sf)
-    assert out.count() > 0 and set(out.columns) >= {"doc_id", "sequence_id", "offset"}
+    assert set(out.columns) >= {"doc_id", "sequence_id", "offset"}
+    # The same by hand: near copies by comparing all pairs, tokens by the tokenizer itself.
+    from kindred import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    left = {r["doc_id"]: r["text"] or "" for r in line_templates.drop_recurring_lines(start.where(~F.col("doc_id").isin(list(toxic)))).collect()}
+    sets = {i: set(lsh_forest.shingle_set(t, 5).tolist()) for i, t in left.items()}
+    low = {i: i for i in sets}
+    changed = True
+    while changed:
+        changed = False
+        for a in sets:
+            for b in sets:
+                k = len(sets[a] & sets[b])
+                if k and 100 * k >= 80 * (len(sets[a]) + len(sets[b]) - k) and low[a] > low[b]:
+                    low[a], changed = low[b], True
+    one = [(i, left[i]) for i in left if low[i] == i]
+    leaked = {r["doc_id"] for r in decontamination.report(docs(spark, one), bench).where("contaminated").collect()}
+    tokenizer = Tokenizer.from_file(_tokenizer_assets.path(packing.VOCABULARY))
+    want = {i: len(tokenizer.encode(t, add_special_tokens=False).ids) + 1 for i, t in one if i not in leaked}
+    assert {r["doc_id"]: r["n"] for r in out.groupBy("doc_id").agg(F.sum("length").alias("n")).collect()} == want
+
+
+def test_long_texts_take_linear_time():
+    import time
+
+    text = " ".join(f"user{i}@mail{i}.com id=ab{i}cd{i}9" for i in range(8000))
+    began = time.process_time()
+    base, more = private_data.mentions(text)
+    assert len(base) == 8000 and time.process_time() - began < 20
+    began = time.process_time()
+    assert html_text.main_text("<div>" * 30_000 + "<p>some words are here</p>") == "some words are here" and time.process_time() - began < 20

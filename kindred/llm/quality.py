@@ -140,8 +140,9 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", most_rows: i
         for b in batches:
             yield pd.DataFrame({"doc_id": b["doc_id"], "y": b["y"], "x": [statistics(t) for t in b["text"]]})
 
-    # At most most_rows ids and statistics: a bounded broadcast, a bounded result.
-    rows = id_and_text(docs).join(F.broadcast(chosen), "doc_id").mapInPandas(run, "doc_id bigint, y int, x array<double>").toPandas()
+    # At most most_rows ids and statistics: a bounded broadcast, a bounded result. An id that stands in many rows gives one.
+    rows = id_and_text(docs).join(F.broadcast(chosen), "doc_id").mapInPandas(run, "doc_id bigint, y int, x array<double>")
+    rows = rows.groupBy("doc_id", "y").agg(F.min("x").alias("x")).toPandas()
     rows["k"] = rows["x"].map(tuple)
     rows = rows.sort_values(["doc_id", "k"])
     return train(np.array(rows["x"].tolist(), float).reshape(len(rows), len(NAMES)), rows["y"].to_numpy(float))

@@ -1,13 +1,14 @@
 """Toxicity by compression distance: two zstandard dictionaries, one per class, compared window by window.
 
-Training takes a bounded sample of labelled rows (`per_class`). The ordinary dictionary is trained on ordinary text, the
-toxic one on those stretches of toxic text that ordinary text doesn't explain. The ordinary compressor has the ordinary
+Training takes a bounded sample of labelled rows (`per_class`). Both dictionaries are trained by zstandard: the ordinary one
+on windows of ordinary text, the toxic one on the residue of each toxic text, its stretches that ordinary text doesn't
+explain (whole toxic windows teach it ordinary text again). The ordinary compressor has the ordinary
 dictionary and blanks, the toxic one has the toxic dictionary in place of the blanks, so a window's gain (bytes saved) comes from
 toxic content alone. Windows end between words. A window counts as a hit where its gain passes a threshold calibrated on
 ordinary windows; a logistic fit turns a document's hits into a score.
 
 Defined cases: null text counts as empty; an empty text has no window and gets the score of no hits; without labels of
-both classes every score is the known base rate (0 without labels); repeated rows get equal scores; words longer than a
+both classes nothing can be told apart, every score is 0 and no row is dropped; repeated rows get equal scores; words longer than a
 window are cut; columns other than id and text are ignored.
 """
 
@@ -95,11 +96,30 @@ def telling_stretches(toxic: list[str], ordinary: list[str], deviations: float =
     return runs
 
 
-def _dictionary(samples: list[bytes], size: int) -> bytes:
+#: Stretches of fewer toxic texts are chance finds.
+FEWEST = 6
+
+
+def residues(texts: list[str], runs: Counter) -> list[bytes]:
+    """Of each text, in order, the longest telling stretch that begins each word; texts without any are left out."""
+    by_head: dict[str, list[str]] = {}
+    for r, n in runs.items():
+        if n >= FEWEST and r[0] == " " and len(r) >= GRAM:
+            by_head.setdefault(r[:GRAM], []).append(r)
+    kept = []
+    for t in texts:
+        padded = (f" {w} " for w in _WORDS.findall(t.lower()))
+        found = [max(fits, key=len) for p in padded if (fits := [r for r in by_head.get(p[:GRAM], ()) if p.startswith(r)])]
+        if found:
+            kept.append("".join(found).encode())
+    return kept
+
+
+def _dictionary(samples: list[bytes], size: int, segment: int = 64) -> bytes:
     """A trained dictionary, or the samples themselves where there are too few to train on."""
     if sum(map(len, samples)) > 4 * size and len(samples) > 50:
         try:
-            return zstandard.train_dictionary(size, samples, k=64, d=6).as_bytes()
+            return zstandard.train_dictionary(size, samples, k=segment, d=6).as_bytes()
         except zstandard.ZstdError:
             pass
     return b"".join(dict.fromkeys(samples))[-size:]
@@ -161,16 +181,12 @@ def without_copies(texts: list[str]) -> list[str]:
     return kept
 
 
-def train(toxic: list[str], ordinary: list[str], base_rate: float, toxic_bytes: int = 4096, ordinary_bytes: int = 4096) -> Model:
+def train(toxic: list[str], ordinary: list[str], base_rate: float, toxic_bytes: int = 1024, ordinary_bytes: int = 4096) -> Model:
     if not toxic or not ordinary:
-        return Model(b"", b"", 1, [], base_rate)
+        return Model(b"", b"", 1, [], 0.0)
     toxic, ordinary = without_copies(toxic), without_copies(ordinary)
-    runs = telling_stretches(toxic, ordinary)
-    # Rare stretches are chance finds. The most frequent stand last, where references to them cost least.
-    toxic_dict, floor = b"", max(6, 0.03 * max(runs.values(), default=0))
-    for run in (r.encode() for r, n in runs.most_common() if n >= floor and r[0] == " " and len(r) >= GRAM):
-        if run not in toxic_dict and len(toxic_dict) + len(run) <= toxic_bytes:
-            toxic_dict = run + toxic_dict
+    # Short segments: a stretch is about a word long.
+    toxic_dict = _dictionary(residues(toxic, telling_stretches(toxic, ordinary)), toxic_bytes, 32)
     plain = [w for t in ordinary for w in windows(t)]
     ordinary_dict = _dictionary(plain[:: max(1, len(plain) // 40_000)], ordinary_bytes)
     pair = compressors(ordinary_dict, toxic_dict)
@@ -192,7 +208,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", per_class: int
     share = known.agg(F.avg("y")).first()[0]
     chosen = bounded_sample(known.where("y = 1"), "doc_id", per_class).unionByName(bounded_sample(known.where("y = 0"), "doc_id", per_class))
     # At most 2 * per_class ids: a bounded broadcast.
-    texts = id_and_text(docs).join(F.broadcast(chosen), "doc_id").select("doc_id", "y", "text")
+    # An id that stands in many rows gives one text, so the rows are as bounded as the ids.
+    texts = id_and_text(docs).join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text"))
     by_class: dict[int, list[str]] = {0: [], 1: []}
     for r in sorted(texts.collect(), key=lambda r: (r["doc_id"], r["text"])):
         by_class[r["y"]].append(r["text"])

@@ -324,6 +324,32 @@ def test_classifiers_on_held_out_rows(spark):
         assert auc > bar, (label, auc)
 
 
+def test_both_toxicity_dictionaries_are_trained_and_rare_insults_stay():
+    rng = random.Random(21)
+    # One insult in nine texts of ten, another in one of thirty: frequency of the first must not push the second out.
+    toxic = [words(rng, 60) + (" blatherskite " if i % 10 else " ") + words(rng, 20) + (" nincompoop " if i % 30 == 0 else "") for i in range(600)]
+    ordinary = [words(rng, 80) for _ in range(600)]
+    runs = toxicity.telling_stretches(toxic, ordinary)
+    residues = toxicity.residues(toxic, runs)
+    for t, r in zip([t for t in toxic if "blatherskite" in t or "nincompoop" in t], residues, strict=False):
+        for piece in r.decode().split():
+            assert any(w.startswith(piece) for w in t.split())
+    model = toxicity.train(toxic, ordinary, 0.5)
+    assert b"blathers" in model.toxic and b"nincompo" in model.toxic and model.ordinary
+    pair = toxicity.compressors(model.ordinary, model.toxic)
+    assert max(toxicity.gains("w1 w2 nincompoop w3", *pair)) >= model.hit_gain > max(toxicity.gains("w1 w2 w5 w3", *pair))
+
+
+def test_labels_of_one_class_and_ids_that_repeat(spark):
+    rows = [(i, f"text number {i} of some words") for i in range(40)] + [(1, f"another text {i}") for i in range(50)]
+    d = docs(spark, rows)
+    one = spark.createDataFrame([(i, 1, 1) for i in range(40)], "doc_id bigint, quality int, toxic int")
+    assert {(r["score"], r["predicted"]) for r in toxicity.classify(d, one).collect()} == {(0.0, 0)}
+    assert toxicity.drop_toxic(d, one).count() == len(rows)
+    both = spark.createDataFrame([(i, i % 2, i % 2) for i in range(40)], "doc_id bigint, quality int, toxic int")
+    assert toxicity.classify(d, both).count() == quality.classify(d, both).count() == len(rows)
+
+
 def test_pipeline_stages(spark):
     import corpus_pipeline as c
 

@@ -2,7 +2,10 @@
 
 A page becomes a tree. Every node has a density: characters per tag, lowered the more of them stand in links, relative to
 the page's own share of link text. The node whose children's densities have the largest sum is the core of the article;
-the smallest density on the way from the body to it is the threshold that other parts must reach to count as content.
+the smallest density on the way from the body to it is the threshold that parts outside it must reach to count as content.
+An article or main element around the core belongs to it as a whole. Class, id and role tokens tell what density can't:
+text by others (adverts, notices, comments), which reads like prose, and short frames. Tokens that are also words an
+article may use mark a container inside it only where it has links or input fields.
 
 Defined cases: null html counts as empty; a page without text gives an empty text; unclosed and stray tags are handled as
 browsers do in the simple cases (a block closes an open paragraph, an end tag closes what is open inside it); an
@@ -37,9 +40,11 @@ SIBLINGS = {"li": ("li", ("ul", "ol", "menu", "dir")), "dt": ("dt", "dd", ("dl",
 #: Whole class, id or role tokens that mark containers around an article.
 AROUND = frozenset(
     "ad ads adv advert advertisement advertising adbox adslot sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notices alert popup modal overlay newsletter subscribe signup "
-    "nav navbar navigation menu menubar breadcrumb breadcrumbs topbar toolbar header masthead footer sidebar aside rail widget widgets comment comments commentlist reply replies respond discussion disqus "
-    "related recommended recommendations share sharing social login form search pagination pager tags complementary contentinfo".split()
+    "nav navbar menu menubar breadcrumb breadcrumbs topbar toolbar footer sidebar aside comment comments commentlist reply replies respond discussion disqus "
+    "share sharing social login pagination pager complementary contentinfo".split()
 )
+#: Such tokens that an article's own parts may have as well.
+PERHAPS = frozenset("navigation header masthead rail widget widgets related recommended recommendations form search tags".split())
 #: Elements that such a token can mark; headings, paragraphs and inline elements are never dropped by one.
 CONTAINERS = BLOCKS - LEAVES - frozenset("html body article main hr hgroup tbody thead tfoot dd dt summary".split()) | {"table", "ul", "ol"}
 _ATTR = re.compile(r"([^\s\"'=<>/]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?")
@@ -47,28 +52,30 @@ _UNSEEN = re.compile(r"(?:^|;)\s*(?:display\s*:\s*none|visibility\s*:\s*hidden)\
 
 
 class Node:
-    __slots__ = ("name", "parent", "kids", "noise", "chars", "tags", "link_chars", "link_tags", "density", "sum", "hinted", "inside")
+    __slots__ = ("name", "parent", "kids", "noise", "chars", "tags", "link_chars", "link_tags", "density", "sum", "hinted", "perhaps", "inside", "controls", "whole")
 
     def __init__(self, name: str, parent: Node | None, noise: bool = False):
         self.name, self.parent, self.noise, self.kids = name, parent, noise, []
-        self.hinted = False
+        self.hinted = self.perhaps = self.whole = False
+        self.controls = 0
         self.inside = parent is not None and (parent.inside or parent.name in ("article", "main"))
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.sum = 0.0
 
 
-def _around(name: str, attrs: str, inside: bool) -> tuple[bool, bool]:
-    """Whether a node is left out for certain, by its element or as hidden; and whether a token marks it so."""
+def _around(name: str, attrs: str, inside: bool) -> tuple[bool, bool, bool]:
+    """Whether a node is left out for certain, by its element or as hidden; whether a token marks it; and only perhaps."""
     if name in NEVER or name == "header" and not inside:
-        return True, False
-    hinted = False
+        return True, False, False
+    marked = perhaps = False
     for m in _ATTR.finditer(attrs):
         key, value = m[1].lower(), html.unescape(next((g for g in m.groups()[1:] if g is not None), "")).lower()
         if key == "hidden" and value.strip() != "until-found" or key == "aria-hidden" and value.strip() == "true" or key == "style" and _UNSEEN.search(value):
-            return True, False
+            return True, False, False
         if key in ("class", "id", "role") and name in CONTAINERS:
-            hinted = hinted or not AROUND.isdisjoint(value.split())
-    return False, hinted
+            tokens = value.split()
+            marked, perhaps = marked or not AROUND.isdisjoint(tokens), perhaps or not PERHAPS.isdisjoint(tokens)
+    return False, marked or perhaps, not marked
 
 
 def parse(page: str) -> Node:
@@ -101,6 +108,8 @@ def parse(page: str) -> Node:
         if name in VOID:
             if name in ("br", "hr", "img"):
                 at.kids.append("\n" if name != "hr" else Node("hr", at))
+            elif name == "input":
+                at.controls += 1
             continue
         if name in CLOSES_PARAGRAPH:
             close(("p",), ("button", "td", "th", "li", "div", "article", "section"))
@@ -108,7 +117,8 @@ def parse(page: str) -> Node:
             *same, stop = SIBLINGS[name]
             close(tuple(same), stop)
         node = Node(name, at)
-        node.noise, node.hinted = _around(name, m["attrs"], node.inside)
+        node.noise, node.hinted, node.perhaps = _around(name, m["attrs"], node.inside)
+        at.controls += name in ("button", "form", "label")
         opened[name] = opened.get(name, 0) + 1
         at.kids.append(node)
         if not m["attrs"].rstrip().endswith("/"):
@@ -154,7 +164,7 @@ def core(root: Node) -> tuple[Node, float]:
             best = n
         stack.extend(k for k in n.kids if isinstance(k, Node) and not k.noise)
     threshold, n = best.density, best
-    while n.parent is not None:
+    while n is not None:  # the root stands for the body
         threshold, n = min(threshold, n.density) if n.chars else threshold, n.parent
     return best, threshold
 
@@ -184,7 +194,7 @@ def settle(root: Node) -> None:
     weigh(root)
     whole, (best, _) = root.chars - root.link_chars, core(root)
     for n in marked:
-        n.noise = True
+        n.noise = not (n.perhaps and n.inside and _plain(n))
     clear(root)
     weigh(root)
     if root.chars - root.link_chars < LEAST_LEFT * whole:
@@ -193,6 +203,17 @@ def settle(root: Node) -> None:
     clear(root)
 
 
+def _plain(n: Node) -> bool:
+    """Whether a part has neither links nor input fields."""
+    stack = [n]
+    while stack:
+        x = stack.pop()
+        if x.controls or x.name == "a":
+            return False
+        stack.extend(k for k in x.kids if isinstance(k, Node))
+    return True
+
+
 def clear(root: Node) -> None:
     stack = [root]
     while stack:
@@ -203,13 +224,13 @@ def clear(root: Node) -> None:
 
 
 def _content(n: Node, threshold: float) -> bool:
-    """Leaves of text count unless they are links all through; other parts must reach the threshold."""
+    """Leaves of text count unless they are links all through; other parts must reach the threshold outside the core."""
     if n.noise or not n.chars:
         return False
     linked = n.link_chars / n.chars
     if n.name in LEAVES or n.name not in BLOCKS:
         return linked < 0.9 or n.name not in BLOCKS
-    return linked < 0.5 and (n.density >= threshold or n.link_chars == 0)
+    return linked < 0.5 and (n.density >= threshold or n.whole and n.link_chars == 0)
 
 
 def blocks(n: Node, threshold: float) -> list[str]:
@@ -227,9 +248,12 @@ def blocks(n: Node, threshold: float) -> list[str]:
         x = stack.pop()
         if x is None:
             flush()
-        elif isinstance(x, str):
+            continue
+        if isinstance(x, str):
             held.append(x)
-        elif x is n or not x.noise and (_content(x, threshold) or x.name == "hr"):
+            continue
+        x.whole = x.whole or x.parent is not None and x.parent.whole
+        if x is n or not x.noise and (_content(x, threshold) or x.name == "hr"):
             if x.name in BLOCKS:
                 flush()
                 stack.append(None)
@@ -251,7 +275,7 @@ def main_text(page: str | None) -> str:
     best, threshold = core(root)
     while best.name in LEAVES or best.name not in BLOCKS and best.parent is not None:
         best = best.parent
-    top, n = None, best
+    best.whole, top, n = True, None, best
     while n is not None:  # the whole article around the core, if the page names one
         top, n = (n if n.name in ("article", "main") and (top is None or top.name != "article") else top), n.parent
     if top is None:
@@ -260,6 +284,7 @@ def main_text(page: str | None) -> str:
             isinstance(k, Node) and k is not top and k.name in BLOCKS and _content(k, threshold) and k.density >= threshold for k in top.parent.kids
         ):
             top = top.parent
+    top.whole = top.whole or top.name in ("article", "main")
     return "\n".join(blocks(top, threshold))
 
 

@@ -314,6 +314,56 @@ def test_main_text_keeps_what_only_looks_like_a_frame():
         assert html_text.main_text(page) == want, attrs
 
 
+def test_frame_words_inside_an_article_mark_only_frames():
+    long = "A sentence of the article that has quite a few words in it and goes on. " * 3
+    inside = f'<body><nav><a href=x>Home</a></nav><article><h1>Title</h1><p>{long}</p>%s<p>{long}</p></article></body>'
+    text = " ".join(long.split())
+    for kept in ('<div class="form">The form of the poem is old and strict in its rhyme</div>', '<div id="search">The search for the lost ship went on for years</div>', '<div class="related-work">Others have looked at this before us</div>'):
+        assert html_text.main_text(inside % kept) == f"Title\n{text}\n{re.sub('<[^>]*>', '', kept)}\n{text}"
+    for lost in ('<div class="form">Your name <input name=n></div>', '<div class="related"><a href=1>One more story</a> <a href=2>and another one</a></div>', '<div class="ad">Buy this now at once</div>', '<div class="comments"><p>A reader says many things here</p></div>', "<form>Mail <input></form>"):
+        assert html_text.main_text(inside % lost) == f"Title\n{text}\n{text}"
+
+
+def test_density_equals_its_formula_and_chooses_the_core():
+    page = "<body><div><a href=1>one</a> <a href=2>two</a> <a href=3>three</a></div><section><p>" + "many words of plain text here " * 9 + "</p><p>" + "and some more of them to read " * 7 + "</p></section><div><span>x</span><span>y</span><span>z</span></div></body>"
+    root = html_text.parse(page)
+    html_text.weigh(root)
+    import math
+
+    def by_hand(n, top):
+        """(characters, tags, link characters, link tags) of a subtree, counted anew for each node."""
+        def count(x, linked):
+            c = t = lc = lt = 0
+            for k in x.kids:
+                if isinstance(k, str):
+                    size = len(re.sub(r"\s", "", k))
+                    c, lc = c + size, lc + size * linked
+                else:
+                    a = count(k, linked or k.name == "a")
+                    c, t, lc, lt = c + a[0], t + a[1] + 1, lc + a[2], lt + a[3] + (k.name == "a")
+            return c, t, lc, lt
+
+        c, t, lc, lt = count(n, n.name == "a")
+        whole = count(top, False)
+        if not c:
+            return 0.0
+        base = math.log(c / max(1, c - lc) * lc + whole[2] / whole[0] * c + math.e)
+        return c / max(1, t) * max(0.0, math.log(max(1.0, c / max(1, lc) * max(1, t) / max(1, lt)))) / base
+
+    stack, sums = [root], {}
+    while stack:
+        n = stack.pop()
+        kids = [k for k in n.kids if not isinstance(k, str)]
+        assert n.density == pytest.approx(by_hand(n, root))
+        sums[id(n)] = sum(by_hand(k, root) for k in kids)
+        assert n.sum == pytest.approx(sums[id(n)])
+        stack += kids
+    best, threshold = html_text.core(root)
+    assert best.name == "section" and sums[id(best)] == max(sums.values())
+    assert threshold == min(best.density, root.density)
+    assert html_text.main_text(page) == " ".join(("many words of plain text here " * 9).split()) + "\n" + " ".join(("and some more of them to read " * 7).split())
+
+
 def test_classifiers_on_held_out_rows(spark):
     sf = "/root/testdata/sf0.1"
     d, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")

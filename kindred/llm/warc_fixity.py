@@ -1,13 +1,17 @@
 """Merkle fixity audit of web-archive records, and the archive files themselves.
 
 Pages become WARC records. Records stand in files of `FILE_SLOTS` slots by their id; a file's slots are the leaves of a
-hash tree with FANOUT children a node, so every node stands for an ordered range of offsets. Two replicas are compared
-from the roots down: only children of nodes whose hashes differ are looked at, and only records of differing slots are
-compared one by one.
+hash tree with FANOUT children a node, so every node stands for an ordered range of offsets. A leaf is the SHA-256 of its
+slot's records in the order of their digests, each with its length, and a node the SHA-256 of its children's places, hashes
+and byte counts: where a child's range begins is bound by the byte counts before it, yet a length that changes leaves the
+hashes of later nodes as they were. Above the files, ARCHIVE_LEVELS more levels of the same kind end in roots of
+FANOUT ** ARCHIVE_LEVELS files each. Two replicas are compared from the roots down: only children of nodes whose hashes
+differ are looked at, and only records of differing slots are compared one by one.
 
 Defined cases: null html and url count as empty; a null id takes its place by a hash of url and html; several records of
-one id share a slot, whose hash doesn't depend on their order; exact repeats are told apart by count; an empty table gives
-no files; other columns are ignored.
+one id share a slot, in the order of their digests; exact repeats are told apart by count, and a leaf holds each digest
+once with its count, so that copies of one record don't make it long; an empty table gives no files; other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -22,6 +26,7 @@ from pyspark.sql import Window
 from .common import materialise
 
 FILE_SLOTS, FANOUT, LEVELS = 1024, 16, 3  # FANOUT ** LEVELS slots at most
+ARCHIVE_LEVELS = 4  # 65,536 files, about 67 million records, a root
 END = "\r\n\r\n"
 
 
@@ -52,15 +57,23 @@ def with_offsets(found: DataFrame) -> DataFrame:
 
 
 def tree(found: DataFrame) -> list[DataFrame]:
-    """Hash tables (file, node, hash) from the slots up to the roots; each is an aggregate of the one below."""
-    part = lambda i: F.conv(F.substring("digest", 1 + 15 * i, 15), 16, 10).cast("decimal(20,0)")
-    leaf = F.sha2(F.concat_ws(":", F.count("*").cast("string"), *[F.sum(part(i)).cast("string") for i in range(4)]), 256)
-    level = materialise(found.groupBy("file", F.col("slot").alias("node")).agg(leaf.alias("hash")), "leaves")
+    """Hash tables (file, node, hash, bytes) from the slots up to the roots; each is an aggregate of the one below.
+
+    From the files' level on, node numbers a range of files and file is 0.
+    """
+    each = found.groupBy("file", "slot", "digest", "length").agg(F.count("*").alias("n"))
+    held = F.array_sort(F.collect_list(F.struct("digest", "length", "n")))  # the records of one slot: one but for repeated ids
+    told = F.array_join(F.transform(held, lambda r: F.concat_ws(":", r["digest"], r["length"].cast("string"), r["n"].cast("string"))), ",")
+    leaves = each.groupBy("file", F.col("slot").cast("bigint").alias("node")).agg(F.sha2(told, 256).alias("hash"), F.sum(F.col("length") * F.col("n")).cast("bigint").alias("bytes"))
+    level = materialise(leaves, "leaves")
     levels = [level]
-    for _ in range(LEVELS):
-        kids = F.array_sort(F.collect_list(F.struct("node", "hash")))  # FANOUT at most
-        joined = F.array_join(F.transform(kids, lambda k: F.concat(k["node"].cast("string"), F.lit(":"), k["hash"])), ",")
-        level = materialise(level.groupBy("file", F.floor(F.col("node") / FANOUT).cast("int").alias("up")).agg(F.sha2(joined, 256).alias("hash")).withColumnRenamed("up", "node"), "level")
+    for i in range(LEVELS + ARCHIVE_LEVELS):
+        if i == LEVELS:  # one node a file is left
+            level = level.select(F.lit(0).cast("bigint").alias("file"), F.col("file").alias("node"), "hash", "bytes")
+            levels.append(level)
+        kids = F.array_sort(F.collect_list(F.struct("node", "hash", "bytes")))  # FANOUT at most
+        joined = F.array_join(F.transform(kids, lambda k: F.concat_ws(":", k["node"].cast("string"), k["hash"], k["bytes"].cast("string"))), ",")
+        level = materialise(level.groupBy("file", F.floor(F.col("node") / FANOUT).cast("bigint").alias("up")).agg(F.sha2(joined, 256).alias("hash"), F.sum("bytes").alias("bytes")).withColumnRenamed("up", "node"), "level")
         levels.append(level)
     return levels
 
@@ -68,13 +81,16 @@ def tree(found: DataFrame) -> list[DataFrame]:
 def differing_slots(left: list[DataFrame], right: list[DataFrame]) -> DataFrame:
     """(file, slot) of slots that differ, by descent from the roots."""
     open_nodes = None
-    for a, b in zip(reversed(left), reversed(right), strict=True):
+    for i, (a, b) in reversed(list(enumerate(zip(left, right, strict=True)))):
+        if i == LEVELS:  # the same nodes under the files' own numbers
+            open_nodes = open_nodes.select(F.col("n").alias("f"), F.lit(0).cast("bigint").alias("n"))
+            continue
         if open_nodes is not None:
             kids = lambda t, o=open_nodes: t.join(o, (t["file"] == o["f"]) & (F.floor(t["node"] / FANOUT) == o["n"]), "left_semi")
             a, b = kids(a), kids(b)
         both = a.select("file", "node", F.col("hash").alias("l")).join(b.select("file", "node", F.col("hash").alias("r")), ["file", "node"], "full")
         open_nodes = materialise(both.where(~F.col("l").eqNullSafe(F.col("r"))).select(F.col("file").alias("f"), F.col("node").alias("n")), "open")
-    return open_nodes.select(F.col("f").alias("file"), F.col("n").alias("slot"))
+    return open_nodes.select(F.col("f").alias("file"), F.col("n").cast("int").alias("slot"))
 
 
 def audit(primary: DataFrame, replica: DataFrame) -> DataFrame:

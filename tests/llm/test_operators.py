@@ -288,6 +288,37 @@ def test_merkle_audit_locates_damage(spark):
     assert got == {(70, "missing"), (2500, "changed"), (9005, "extra")}
 
 
+def test_merkle_roots_bind_order_lengths_and_counts(spark):
+    schema = "page_id bigint, url string, html string"
+    rows = [(i, f"u{i}", f"<p>{i}") for i in range(0, 40_000, 37)] + [(None, "n", "x"), (None, None, None), (5, "a", "1"), (5, "a", "1"), (5, "b", "2")]
+    first = warc_fixity.digests(warc_fixity.records(spark.createDataFrame(rows, schema)))
+    again = warc_fixity.digests(warc_fixity.records(spark.createDataFrame(rows[::-1], schema)))
+    a, b = warc_fixity.tree(first), warc_fixity.tree(again)
+    for x, y in zip(a, b, strict=True):
+        assert sorted(map(tuple, x.collect())) == sorted(map(tuple, y.collect()))
+    # The leaves and the levels above them by hand.
+    slots: dict = {}
+    for r in first.collect():
+        held = slots.setdefault((r["file"], r["slot"]), {})
+        held[r["digest"], r["length"]] = held.get((r["digest"], r["length"]), 0) + 1
+    level = {k: (hashlib.sha256(",".join(f"{d}:{n}:{c}" for (d, n), c in sorted(v.items())).encode()).hexdigest(), sum(n * c for (_, n), c in v.items())) for k, v in slots.items()}
+    for i, got in enumerate(a):
+        assert {(r["file"], r["node"]): (r["hash"], r["bytes"]) for r in got.collect()} == level
+        if i == warc_fixity.LEVELS:
+            level = {(0, f): v for (f, _), v in level.items()}
+            continue
+        up: dict = {}
+        for (f, n), v in sorted(level.items()):
+            up.setdefault((f, n // warc_fixity.FANOUT), []).append((n, *v))
+        level = {k: (hashlib.sha256(",".join(f"{n}:{h}:{s}" for n, h, s in v).encode()).hexdigest(), sum(s for _, _, s in v)) for k, v in up.items()}
+    # Two records that change places, one copy less, and a null id that is lost.
+    swapped = [(i, *(("u37", "<p>37") if i == 74 else ("u74", "<p>74") if i == 37 else (u, h))) for i, u, h in rows]
+    swapped.remove((5, "a", "1"))
+    swapped.remove((None, "n", "x"))
+    told = warc_fixity.audit(spark.createDataFrame(rows, schema), spark.createDataFrame(swapped, schema)).where("status <> 'same'").collect()
+    assert {(r["page_id"], r["status"]) for r in told} == {(37, "changed"), (74, "changed"), (5, "missing"), (None, "missing")}
+
+
 def test_warc_round_trip(spark, tmp_path):
     pages = spark.createDataFrame([(i, f"http://e/{i}", f"<p>é {i}\r\n\r\nx") for i in range(20)], "page_id bigint, url string, html string")
     warc_fixity.write_files(pages, str(tmp_path / "w"))

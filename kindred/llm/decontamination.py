@@ -9,8 +9,9 @@ item the slots are then checked: every value of the item must stand for one valu
 A document is contaminated by an item when the windows that match, and whose slots are consistent, cover at least
 `least_cover` of the item's windows.
 
-Defined cases: null texts count as empty; items with fewer tokens than a window have one window of all their tokens,
-with at least `MIN_ITEM` tokens; shorter ones match nothing; windows made of more placeholders than words are left out,
+Defined cases: null texts count as empty; items with fewer tokens than a window have one window of all their tokens; those
+under `MIN_ITEM` tokens would meet by chance everywhere, so they match their own tokens only, and only where these are a
+whole sentence or text; items without tokens match nothing; windows made of more placeholders than words are left out,
 unless the item has no others, and then match the same values only; repeated rows of one id count as one document with all their windows; a null id is
 reported as null; empty tables give empty results; other columns are ignored.
 """
@@ -28,7 +29,7 @@ NUMBER, NAME, UNIT = "<num>", "<name>", "<unit>"
 STOP, STOP_SPACED = "¶", " ¶ "
 #: Units of measure and money that may follow a number.
 UNITS = "km m cm mm kg g mg lb lbs oz l ml s sec min h hr hrs mi ft in usd eur gbp dollars euros pounds cents percent hours minutes seconds days weeks months years meters metres miles kilometers kilograms grams liters litres degrees".split()
-#: Above this many window rows the benchmark is joined by a shuffle; below it is broadcast.
+#: Above this many rows of hashes or ids (8 to 40 bytes each) a table is joined by a shuffle; below it is broadcast.
 BROADCAST_WINDOWS = 500_000
 
 
@@ -85,14 +86,31 @@ def window_hashes(tokens: Column, raw: Column, window: int) -> Column:
     return let(hashed, lambda h: let(slots, lambda s: all_of(h, s)))
 
 
+def sentence_hashes(raw: Column, width: int) -> Column:
+    """array<struct<doc_pos, hash>> of the runs of width tokens that are a whole sentence or text, by their own tokens."""
+    ends = lambda i: (i < 0) | (i >= F.size(raw)) | F.coalesce(F.get(raw, i) == STOP, F.lit(False))
+    inner = lambda i: ~F.arrays_overlap(F.slice(raw, i + 1, width), F.array(F.lit(STOP)))
+    places = F.when(F.size(raw) < width, F.array().cast("array<int>")).otherwise(F.sequence(F.lit(0), F.size(raw) - width))
+    whole = F.filter(places, lambda i: ends(i - 1) & ends(i + width) & inner(i))
+    return F.transform(whole, lambda i: F.struct(i.alias("doc_pos"), _own(raw, i, width).alias("hash")))
+
+
 def _prepared(rows: DataFrame, key: str, text: str) -> DataFrame:
     return id_and_text(rows, key, text).select(F.col(key), let(raw_tokens(F.col(text)), lambda r: F.struct(r.alias("raw"), canonical(r).alias("canon"))).alias("t")).select(key, "t.raw", "t.canon")
 
 
 def item_windows(benchmark: DataFrame, key: str = "item_id", text: str = "text", window: int = WINDOW) -> DataFrame:
-    """(item_id, item_pos, hash, width, n_windows) of every item; short items have one narrower window."""
-    rows = _prepared(benchmark, key, text).where(F.size("raw") >= MIN_ITEM).withColumn("plain", canonical(F.col("raw"), False))
-    out = None
+    """(item_id, item_pos, hash, width, n_windows) of every item; short items have one narrower window.
+
+    Items below MIN_ITEM tokens, less the sentence end that closes them, have the hash that sentence_hashes gives.
+    """
+    every = _prepared(benchmark, key, text)
+    rows = every.where(F.size("raw") >= MIN_ITEM).withColumn("plain", canonical(F.col("raw"), False))
+    few = every.where(F.size("raw") < MIN_ITEM).select(key, F.array_remove("raw", STOP).alias("raw"))
+    tiny, out = None, None
+    for n in range(1, MIN_ITEM):
+        of = few.where(F.size("raw") == n).select(key, F.lit(0).alias("item_pos"), _own(F.col("raw"), F.lit(0), n).alias("hash"), F.lit(n).alias("width"), F.lit(1).cast("bigint").alias("n_windows"))
+        tiny = of if tiny is None else tiny.unionByName(of)
     for n in range(MIN_ITEM, window + 1):
         of = rows.where(F.size("raw") >= window if n == window else F.size("raw") == n)
         both = F.arrays_zip(window_hashes(F.col("canon"), F.col("raw"), n).alias("named"), window_hashes(F.col("plain"), F.col("raw"), n).alias("worded"))
@@ -102,7 +120,8 @@ def item_windows(benchmark: DataFrame, key: str = "item_id", text: str = "text",
         out = each if out is None else out.unionByName(each)
     counts = out.groupBy(key).agg(F.count_if("wordy").alias("n_wordy"), F.count("*").alias("n_all"))
     kept = out.join(counts, key).where("wordy or n_wordy = 0")
-    return kept.select(key, "item_pos", F.explode(F.array_distinct("hashes")).alias("hash"), "width", F.when(F.col("n_wordy") > 0, F.col("n_wordy")).otherwise(F.col("n_all")).alias("n_windows"))
+    kept = kept.select(key, "item_pos", F.explode(F.array_distinct("hashes")).alias("hash"), "width", F.when(F.col("n_wordy") > 0, F.col("n_wordy")).otherwise(F.col("n_all")).alias("n_windows"))
+    return kept.unionByName(tiny)
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_cover: float = LEAST_COVER) -> DataFrame:
@@ -112,12 +131,17 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_c
     small = items.count() <= BROADCAST_WINDOWS
     side = lambda df: F.broadcast(df) if small else df
     rows = _prepared(docs, "doc_id", "text")
-    met = None
-    for w in widths:
-        of_width = items.where(F.col("width") == w).select("item_id", "item_pos", "hash", "n_windows")
-        each = rows.select("doc_id", F.posexplode(window_hashes(F.col("canon"), F.col("raw"), w)).alias("doc_pos", "hash"))
-        found = each.join(side(of_width), "hash").select("doc_id", "item_id", "item_pos", "doc_pos", "n_windows", F.lit(w).alias("width"))
-        met = found if met is None else met.unionByName(found)
+    each = rows.select("doc_id", F.lit(window).alias("width"), F.posexplode(window_hashes(F.col("canon"), F.col("raw"), window)).alias("doc_pos", "hash"))
+
+    def of_width(w: int) -> Column:
+        if w < MIN_ITEM:
+            return F.transform(sentence_hashes(F.col("raw"), w), lambda x: F.struct(F.lit(w).alias("width"), x["doc_pos"].alias("doc_pos"), x["hash"].alias("hash")))
+        return F.transform(window_hashes(F.col("canon"), F.col("raw"), w), lambda h, i: F.struct(F.lit(w).alias("width"), i.alias("doc_pos"), h.alias("hash")))
+
+    narrow = [of_width(w) for w in widths if w < window]
+    if narrow:  # one more reading for all narrower windows together
+        each = each.unionByName(rows.select("doc_id", F.explode(F.concat(*narrow)).alias("w")).select("doc_id", "w.width", "w.doc_pos", "w.hash"))
+    met = each.join(side(items), ["hash", "width"]).select("doc_id", "item_id", "item_pos", "doc_pos", "n_windows", "width")
     met = materialise(met, "met")
     pairs = met.groupBy("doc_id", "item_id").agg(F.count_distinct("item_pos").alias("covered"), F.max("n_windows").alias("n_windows"))
     pairs = pairs.where(F.col("covered") >= least_cover * F.col("n_windows"))
@@ -131,7 +155,7 @@ def matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, least_c
     item_raw = _prepared(benchmark, "item_id", "text").select("item_id", F.col("raw").alias("item_raw"), F.col("canon").alias("item_canon"), canonical(F.col("raw"), False).alias("item_plain"))
     names = F.transform(F.filter(F.arrays_zip("item_raw", "item_plain"), lambda x: x["item_plain"] == NAME), lambda x: F.lower(x["item_raw"]))
     item_raw = item_raw.withColumn("item_names", names)
-    aligned = close.join(doc_raw, F.col("doc_id").eqNullSafe(F.col("id"))).join(side(item_raw), "item_id")
+    aligned = close.join(doc_raw, F.col("doc_id").eqNullSafe(F.col("id"))).join(item_raw, "item_id")
 
     def valued(i: Column) -> Column:
         # The first word of a sentence is bound to one value only if it is a name inside a sentence too.

@@ -193,6 +193,36 @@ def test_decontamination_of_items_without_wordy_windows_and_of_leading_names(spa
     assert got == {1: "1", 2: "2", 3: "3", 4: "", 5: "3"}
 
 
+def test_decontamination_of_short_items(spark):
+    bench = spark.createDataFrame([(1, "12 7 9 3 40 5 6 8 11"), (2, "Who is Anna?"), (3, "so it goes"), (4, ""), (5, "?"), (6, "Peter walks 12 km home."), (7, None)], "item_id bigint, text string")
+    rows = [(1, "well then 12 7 9 3 40 5 6 8 11 and on"), (2, "He asks. Who is Anna? Nobody knows."), (3, "and so it goes on"), (4, "so it goes"), (5, "who is Anna of the tall house"), (6, ""), (7, "First. Maria walks 40 km home. Then more."), (8, "Who is Maria?"), (9, None)]
+    got = {r["doc_id"]: r["item_ids"] for r in decontamination.report(docs(spark, rows), bench).collect()}
+    assert got == {1: "1", 2: "2", 3: "", 4: "3", 5: "", 6: "", 7: "6", 8: "", 9: ""}
+
+
+def test_window_hashes_meet_where_templates_are_equal(spark):
+    """Brute force: two windows share a hash just where their canonical tokens (wordy) or own tokens (others) are equal."""
+    rng = random.Random(14)
+    pool = ["the", "a", "train", "goes", "km", "Anna", "Peter", "12", "7.5", "x²", "usd", "Then", "it"]
+    texts = [" ".join(rng.choice(pool) + rng.choice(["", "", "", ".", ","]) for _ in range(rng.randrange(3, 40))) for _ in range(60)]
+    frame = spark.createDataFrame(enumerate(texts), "doc_id bigint, text string")
+    got = decontamination._prepared(frame, "doc_id", "text").select("raw", "canon", decontamination.window_hashes(F.col("canon"), F.col("raw"), 5).alias("h")).collect()
+    told: dict = {}
+    for r in got:
+        canon, prev = [], None
+        for t in r["raw"]:
+            number = t[0].isascii() and t[0].isdigit()
+            canon.append("<num>" if number else "<unit>" if t.lower() in decontamination.UNITS and prev and prev[0].isdigit() else "<name>" if t[0] != t[0].lower() else t.lower())
+            prev = t
+        assert canon == r["canon"]
+        assert len(r["h"]) == max(0, len(canon) - 4)
+        for i, h in enumerate(r["h"]):
+            w = canon[i : i + 5]
+            key = tuple(w) if 2 * sum(x.startswith("<") for x in w) <= 5 else tuple(x.lower() for x in r["raw"][i : i + 5])
+            assert told.setdefault(key, h) == h
+    assert len(set(told.values())) == len(told)
+
+
 def test_packing_is_whole_and_gapless(spark):
     from kindred import _tokenizer_assets
     from tokenizers import Tokenizer

@@ -62,28 +62,46 @@ def canonical(raw: Column, initial: bool = True) -> Column:
 
 
 def _own(raw: Column, i: Column, window: int) -> Column:
-    """The hash of a window's own tokens in lower case; that of a canonical window without placeholders is the same."""
+    """The hash of a window's own tokens in lower case, for items and sentences under MIN_ITEM tokens."""
     return F.xxhash64(*[F.xxhash64(F.lower(F.get(raw, i + j))) for j in range(window)])
 
 
-def window_hashes(tokens: Column, raw: Column, window: int) -> Column:
-    """array<bigint> of each window's hash; by its own tokens where placeholders outnumber words."""
-    hashed = F.transform(tokens, lambda t: F.xxhash64(t))
-    slots = F.transform(tokens, lambda t: t.startswith("<").cast("int"))  # tokens have no other sign
+def _runs(each: Column, width: int, both) -> Column:
+    """both() over every run of width neighbours of a bound array, put together from runs of half the width."""
+    if width == 1:
+        return each
+    half = width // 2
 
-    def all_of(h: Column, s: Column) -> Column:
-        def plain(i: Column) -> Column:
-            return F.xxhash64(*[F.get(h, i + j) for j in range(window)])
+    def joined(first: Column, second: Column, shift: int) -> Column:
+        n = F.greatest(F.size(second) - shift, F.lit(0))
+        return F.zip_with(F.slice(first, 1, n), F.slice(second, shift + 1, n), both)
 
-        def at(i: Column) -> Column:
-            filled = sum((F.get(s, i + j) for j in range(1, window)), F.get(s, i))
-            return F.when(filled * 2 <= window, plain(i)).otherwise(_own(raw, i, window))
+    doubled = let(_runs(each, half, both), lambda r: joined(r, r, half))
+    return joined(doubled, each, 2 * half) if width % 2 else doubled
 
-        places = F.sequence(F.lit(0), F.size(h) - window)
-        few = 2 * F.aggregate(s, F.lit(0), lambda a, x: a + x) <= window  # then no window can have too many
-        return F.when(F.size(h) < window, F.array().cast("array<bigint>")).when(few, F.transform(places, plain)).otherwise(F.transform(places, at))
 
-    return let(hashed, lambda h: let(slots, lambda s: all_of(h, s)))
+def window_hashes(tokens: Column, raw: Column, window: int) -> Column:
+    """array<bigint> of each window's hash; by its own tokens where placeholders outnumber words."""
+    many = window // 2 + 1
+
+    def hashed(each: Column) -> Column:
+        return let(each, lambda h: _runs(h, window, lambda a, b: F.xxhash64(a, b)))
+
+    def filled(flags: Column) -> Column:
+        return let(flags, lambda f: _runs(f, window, lambda a, b: a + b))
+
+    def close(at: Column) -> Column:
+        n = F.greatest(F.size(at) - (many - 1), F.lit(0))
+        return F.exists(F.zip_with(F.slice(at, 1, n), F.slice(at, many, n), lambda a, b: b - a), lambda gap: gap < window)
+
+    slot = lambda t: t.startswith("<")  # noqa: E731  tokens have no other sign
+    plain = hashed(F.transform(tokens, lambda t: F.xxhash64(t)))
+    own = hashed(F.transform(raw, lambda t: F.xxhash64(F.lower(t))))
+    count = filled(F.transform(tokens, lambda t: slot(t).cast("int")))
+    mixed = F.transform(F.arrays_zip(plain.alias("plain"), own.alias("own"), count.alias("n")), lambda w: F.when(w["n"] < many, w["plain"]).otherwise(w["own"]))
+    # Where placeholders never stand close enough together, no window has too many.
+    places = F.array_compact(F.transform(tokens, lambda t, i: F.when(slot(t), i)))
+    return F.when(let(places, close), mixed).otherwise(plain)
 
 
 def sentence_hashes(raw: Column, width: int) -> Column:

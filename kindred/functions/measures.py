@@ -37,6 +37,14 @@ def summary(found: DataFrame, truth: DataFrame) -> DataFrame:
     )
 
 
+def stage_counts(candidates: DataFrame, truth: DataFrame) -> DataFrame:
+    """One row: pairs handed to refinement, similarities computed (one a pair), pairs it removes, targets no table gave."""
+    f = _flags(candidates, truth)
+    n = lambda cond: F.count_if(cond)
+    located, target = F.col("located") == 1, F.col("target") == 1
+    return f.agg(n(located).alias("candidates"), n(located).alias("similarity_calls"), n(located & ~target).alias("false_positives"), n(target & ~located).alias("false_negatives"))
+
+
 def scope_by_band(found: DataFrame, scored: DataFrame) -> DataFrame:
     """(band, n, located, share) over scored pairs (q_id, rec_id, score), in bands of a tenth; 1 is a band of its own."""
     hits = found.select("q_id", "rec_id").distinct().withColumn("hit", F.lit(1))

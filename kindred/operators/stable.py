@@ -195,17 +195,18 @@ def probe(query_tables: DataFrame, index: DataFrame) -> DataFrame:
     return hits.groupBy("q_id", "rec_id").agg(F.count("*").alias("votes"))
 
 
-def search(queries: DataFrame, records: DataFrame, p: StableParams, refine: bool = True) -> DataFrame:
+def search(queries: DataFrame, records: DataFrame, p: StableParams, refine: bool = True, index: DataFrame | None = None) -> DataFrame:
     """(q_id, rec_id, votes[, dist]) for keyword sets; queries are (q_id, keywords).
 
-    coords='vocabulary' numbers all keywords first, as the scheme is described; 'hashed' needs no vocabulary.
+    coords='vocabulary' numbers all keywords first, as the scheme is described; 'hashed' needs no vocabulary, and may be
+    given the index of the records.
     """
     asked = queries.withColumnRenamed("q_id", "rec_id")
     if p.coords == "vocabulary":
         vocab = vocabulary(records)
         index, own = build(binary_vectors(records, vocab), p, "dims"), build(binary_vectors(asked, vocab), p, "dims")
     else:
-        index, own = build(records, p), build(asked, p)
+        index, own = build(records, p) if index is None else index, build(asked, p)
     found = probe(own, index)
     if not refine:
         return found
@@ -213,9 +214,9 @@ def search(queries: DataFrame, records: DataFrame, p: StableParams, refine: bool
     return both.withColumn("dist", set_distance(F.col("qk"), F.col("keywords"))).where(F.col("dist") <= p.radius).drop("qk", "keywords")
 
 
-def search_dense(queries: DataFrame, points: DataFrame, p: StableParams, engine: str = "matmul") -> DataFrame:
+def search_dense(queries: DataFrame, points: DataFrame, p: StableParams, engine: str = "matmul", index: DataFrame | None = None) -> DataFrame:
     """(q_id, rec_id, votes, dist) for dense vectors (q_id, vec) and (rec_id, vec), refined by the radius."""
-    index = tables(project_dense(points, p, engine), p)
+    index = tables(project_dense(points, p, engine), p) if index is None else index
     found = probe(tables(project_dense(queries.withColumnRenamed("q_id", "rec_id"), p, engine), p), index)
     both = found.join(queries.withColumnRenamed("vec", "q_vec"), "q_id").join(points, "rec_id")
     return both.select("q_id", "rec_id", "votes", euclidean(F.col("q_vec"), F.col("vec")).alias("dist")).where(F.col("dist") <= p.radius)

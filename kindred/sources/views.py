@@ -29,6 +29,16 @@ def customers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select(F.col("c_custkey").cast("bigint").alias("rec_id"), field_keywords([F.col(c) for c in ("c_name", "c_mktsegment", "n_name", "r_name")]).alias("keywords"))
 
 
+def suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = table(spark, sf_dir, "supplier").join(table(spark, sf_dir, "nation"), F.col("s_nationkey") == F.col("n_nationkey")).join(table(spark, sf_dir, "region"), F.col("n_regionkey") == F.col("r_regionkey"))
+    return rows.select(F.col("s_suppkey").cast("bigint").alias("rec_id"), field_keywords([F.col(c) for c in ("s_name", "n_name", "r_name")]).alias("keywords"))
+
+
+def orders(spark: SparkSession, sf_dir: str) -> DataFrame:
+    fields = [F.col("o_orderstatus"), F.col("o_orderpriority"), F.date_format("o_orderdate", "yyyy-MM-dd"), F.concat(F.lit("customer"), F.col("o_custkey"))]
+    return table(spark, sf_dir, "orders").select(F.col("o_orderkey").cast("bigint").alias("rec_id"), field_keywords(fields).alias("keywords"))
+
+
 def parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "part").select(F.col("p_partkey").cast("bigint").alias("rec_id"), field_keywords([F.col(c) for c in ("p_name", "p_brand", "p_type")] + [F.col("p_size").cast("string")]).alias("keywords"))
 

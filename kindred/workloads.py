@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
+import time
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.storagelevel import StorageLevel
 
 from .functions import measures as X
 from .functions import similarity as S
 from .functions.tokens import field_keywords
 from .operators import codes, exact, minwise, stable, trees
-from .operators.kmi_queries import RECORDS, ASKED, SHARED, SIM, index_sql, probe_sql
+from .operators.kmi_queries import ASKED, RECORDS, SHARED, SIM, WORD, index_sql, kw_sql, probe_sql
 from .operators.search_queries import RADIUS, asked, points
 from .params import MinwiseParams, StableParams
 from .sources import views as V
@@ -100,25 +102,86 @@ def _(s, d):
     return X.collision_identity(QUERIES["minwise_jaccard_estimate"](s, d).select(F.col("jaccard").alias("similarity"), F.col("estimate").alias("collision")))
 
 
-def _timed(s, rows: list[tuple[str, int, object]]) -> DataFrame:
-    return s.createDataFrame([(m, n, float(X.timed(f, 1))) for m, n, f in rows], "method string, n_queries int, seconds double")
+for _r in REACHES:
+    Q[f"m_stage_counts_r{_r}"] = lambda s, d, r=_r: X.stage_counts(without_self(minwise.search(*lead(s, d), P, reach=r)), containment_truth(*lead(s, d)))
+    O[f"m_stage_counts_r{_r}"] = (
+        f"{probe_sql(_r)}, {_TRUTH}, c AS (SELECT q_id, rec_id FROM hits WHERE q_id <> rec_id), t AS (SELECT q_id, rec_id FROM truth WHERE score >= 0.5), b AS (SELECT * FROM c INTERSECT SELECT * FROM t) "
+        "SELECT (SELECT count(*) FROM c) AS candidates, (SELECT count(*) FROM c) AS similarity_calls, (SELECT count(*) FROM c) - (SELECT count(*) FROM b) AS false_positives, (SELECT count(*) FROM t) - (SELECT count(*) FROM b) AS false_negatives"
+    )
+
+#: Sets with the overlaps of the worked examples.
+EXAMPLES = [("people_1_2", "abcd", "cdef"), ("people_1_3", "abcd", "abdg"), ("letters", "abc", "bcd"), ("swap_one", "abcd", "abed"), ("records_1", "abcdefg", "hijklm"), ("records_2", "abcdefg", "nocdf"), ("records_3", "abcdefg", "pbckefg"), ("records_4", "abcdefg", "uirkstv")]
+
+
+@reg(
+    "w11_examples",
+    "WITH v(example, a, b) AS (VALUES " + ", ".join(f"('{n}', {list(a)}, {list(b)})" for n, a, b in EXAMPLES) + "), n AS (SELECT *, len(list_intersect(a, b)) AS k FROM v) "
+    "SELECT example, round(k / len(a), 6) AS containment, round(k / (len(a) + len(b) - k), 6) AS jaccard, round(sqrt(len(a) + len(b) - 2 * k), 6) AS distance FROM n",
+)
+def w11(s, d):
+    """Containment, resemblance and distance of the worked examples."""
+    rows = s.createDataFrame([(n, list(a), list(b)) for n, a, b in EXAMPLES], "example string, a array<string>, b array<string>")
+    return rows.select("example", *[F.round(f(F.col("a"), F.col("b")), 6).alias(n) for n, f in (("containment", S.containment), ("jaccard", S.jaccard), ("distance", S.set_distance))])
+
+
+def _times(s, runs: list[tuple[str, int, float, object]]) -> DataFrame:
+    """(method, n_queries, build_seconds, seconds): the search alone is timed, over indexes built before."""
+    return s.createDataFrame([(m, n, float(b), float(X.timed(f, 1))) for m, n, b, f in runs], "method string, n_queries int, build_seconds double, seconds double")
+
+
+def _held(df: DataFrame, held: list[DataFrame]) -> tuple[DataFrame, float]:
+    """df kept by the executors, and the seconds it took to make; a lost block is made again from its lineage."""
+    began = time.perf_counter()
+    df = df.persist(StorageLevel.MEMORY_AND_DISK)
+    held.append(df)
+    df.count()
+    return df, time.perf_counter() - began
+
+
+#: Batches of queries: every id divisible by 50, and parts of them.
+BATCHES = (50, 200, 1000)
 
 
 @reg("w01_time_exact_and_hashed")
 def w01(s, d):
-    """Time of linear scan, kd-tree and p-stable hashing on dense points."""
-    p = points(s, d)
-    q = asked(s, d)
+    """Time of linear scan, kd-tree and p-stable hashing on dense points, by batch of queries; the tree is fitted in its search."""
+    held: list[DataFrame] = []
+    p, _ = _held(points(s, d), held)
     dense = StableParams(groups=20, width=4, w=1.0, radius=RADIUS)
-    return _timed(s, [("linear", q.count(), lambda: exact.linear(q, p, radius=RADIUS)), ("kd", q.count(), lambda: trees.kd(q, p, RADIUS)), ("stable", q.count(), lambda: stable.search_dense(q, p.withColumnRenamed("vec_id", "rec_id"), dense))])
+    rows = p.withColumnRenamed("vec_id", "rec_id")
+    index, built = _held(stable.tables(stable.project_dense(rows, dense), dense), held)
+    runs = []
+    for every in BATCHES:
+        q = p.where(F.col("vec_id") % every == 0).withColumnRenamed("vec_id", "q_id")
+        n = q.count()
+        runs += [("linear", n, 0.0, lambda q=q: exact.linear(q, p, radius=RADIUS)), ("kd", n, 0.0, lambda q=q: trees.kd(q, p, RADIUS)), ("stable", n, built, lambda q=q: stable.search_dense(q, rows, dense, index=index))]
+    out = _times(s, runs)
+    for df in held:
+        df.unpersist()
+    return out
 
 
 @reg("w02_time_refined")
 def w02(s, d):
-    """Time with refinement: min-wise index at three ranges and p-stable hashing on the same records."""
-    q, rows = lead(s, d)
-    runs = [(f"minwise_r{r}", q.count(), lambda r=r: minwise.search(q, rows, P, reach=r, tau=0.5)) for r in REACHES]
-    return _timed(s, [*runs, ("stable", q.count(), lambda: stable.search(q, rows, StableParams(groups=10, coords="hashed")))])
+    """Time with refinement, by batch of queries: min-wise index at three ranges and p-stable hashing on the same records."""
+    held: list[DataFrame] = []
+    rows, _ = _held(V.full_documents(s, d), held)
+    p = P.sized(rows.count())
+    psl = StableParams(groups=10, coords="hashed", slots=p.slots)
+    index, built = _held(minwise.build(rows, p), held)
+    tables, built_psl = _held(stable.build(rows, psl), held)
+    runs = []
+    for every in BATCHES:
+        q = rows.where(F.col("rec_id") % every == 0).withColumnRenamed("rec_id", "q_id")
+        n = q.count()
+        for r in REACHES:
+            runs.append((f"minwise_r{r}", n, built, lambda q=q, r=r: minwise.refine(minwise.probe(minwise.reads(minwise.prepare(q, p), p, r), index), q, rows, 0.5)))
+        runs.append(("stable", n, built_psl, lambda q=q: stable.search(q, rows, psl, index=tables)))
+        runs.append(("linear", n, 0.0, lambda q=q: exact.linear_sets(q, rows, 0.5)))
+    out = _times(s, runs)
+    for df in held:
+        df.unpersist()
+    return out
 
 
 @reg("w03_memory")
@@ -139,9 +202,18 @@ def _sweep(s, d, settings: list[tuple[dict, MinwiseParams, dict]]) -> DataFrame:
     return union(out)
 
 
-reg("w04_tables")(lambda s, d: _sweep(s, d, [({"groups": n}, MinwiseParams(groups=n), {}) for n in (1, 5, 10, 20, 40)]))
-reg("w05_accuracy")(lambda s, d: _sweep(s, d, [({"slots": t, "reach": r}, MinwiseParams(slots=t), {"reach": r}) for t in (257, 10_007) for r in REACHES]))
-reg("w08_effectiveness")(lambda s, d: _sweep(s, d, [({"reach": r, "refined": int(t is not None)}, P, {"reach": r, "tau": t}) for r in REACHES for t in (None, 0.5)]))
+def _sweep_sql(settings: list[tuple[dict, str, bool]]) -> str:
+    """Of each setting: its columns, the SQL of its hits, and whether hits are refined."""
+    kept = "FROM (SELECT h.* FROM hits h JOIN truth t ON h.q_id = t.q_id AND h.rec_id = t.rec_id WHERE score >= 0.5)"
+    one = "SELECT {named}, n_located, accuracy, effectiveness, dissimilar FROM ({hits}, {truth}, {summed})"
+    return " UNION ALL ".join(
+        one.format(named=", ".join(f"CAST({v} AS INTEGER) AS {k}" for k, v in named.items()), hits=hits, truth=_TRUTH, summed=_SUM.replace("FROM hits", kept) if refined else _SUM) for named, hits, refined in settings
+    )
+
+
+reg("w04_tables", _sweep_sql([({"groups": n}, probe_sql(0, MinwiseParams(groups=n)), False) for n in (1, 5, 10, 20, 40)]))(lambda s, d: _sweep(s, d, [({"groups": n}, MinwiseParams(groups=n), {}) for n in (1, 5, 10, 20, 40)]))
+reg("w05_accuracy", _sweep_sql([({"slots": t, "reach": r}, probe_sql(r, MinwiseParams(slots=t)), False) for t in (257, 10_007) for r in REACHES]))(lambda s, d: _sweep(s, d, [({"slots": t, "reach": r}, MinwiseParams(slots=t), {"reach": r}) for t in (257, 10_007) for r in REACHES]))
+reg("w08_effectiveness", _sweep_sql([({"reach": r, "refined": int(t)}, probe_sql(r), t) for r in REACHES for t in (False, True)]))(lambda s, d: _sweep(s, d, [({"reach": r, "refined": int(t is not None)}, P, {"reach": r, "tau": t}) for r in REACHES for t in (None, 0.5)]))
 reg("w12_ablations")(
     lambda s, d: _sweep(
         s, d,
@@ -168,7 +240,11 @@ def w06(s, d):
     return union(out)
 
 
-@reg("w07_bands")
+_BAND = "SELECT '{m}' AS measure, CAST({r} AS INTEGER) AS reach, CAST(floor(score * 10 + 1e-9) AS INTEGER) AS band, count(*) AS n, count(h.rec_id) AS located, round(count(h.rec_id) / count(*), 6) AS share FROM ({hits}, t AS (SELECT q_id, rec_id, {sim} AS score FROM q, r WHERE q_id <> rec_id) SELECT t.*, h.rec_id AS hit FROM t LEFT JOIN hits h ON h.q_id = t.q_id AND h.rec_id = t.rec_id WHERE score >= 0.01) GROUP BY ALL".replace("count(h.rec_id)", "count(hit)")
+_JAC = f"({SHARED} / (len(q_kw) + len(kw) - {SHARED}))"
+
+
+@reg("w07_bands", " UNION ALL ".join(_BAND.format(m=m, r=r, sim=sim, hits=probe_sql(r)) for m, sim in (("containment", SIM), ("jaccard", _JAC)) for r in REACHES))
 def w07(s, d):
     """Share located by similarity band, for containment and for resemblance."""
     q, rows = lead(s, d)
@@ -186,7 +262,7 @@ def w09(s, d):
     return v.select(F.explode(F.create_map(F.lit("vectors"), F.col("dense_bytes"), F.lit("tables"), F.col("n") * 2346 * 4, F.lit("families"), F.col("vocabulary") * 2346 * 69 * 4)).alias("object", "n_bytes"))
 
 
-@reg("w10_adaptivity")
+@reg("w10_adaptivity", f"WITH {RECORDS}, k AS (SELECT rec_id, unnest(kw) AS k FROM r), vo AS (SELECT k, row_number() OVER (ORDER BY k) AS i FROM (SELECT DISTINCT k FROM k WHERE rec_id % 10 < 9)), vn AS (SELECT k, row_number() OVER (ORDER BY k) AS i FROM (SELECT DISTINCT k FROM k)) SELECT 'minwise' AS scheme, CAST(20 * count(*) FILTER (WHERE rec_id % 10 = 9) AS BIGINT) AS added, CAST(0 AS BIGINT) AS changed FROM r UNION ALL SELECT 'stable', CAST(0 AS BIGINT), count(DISTINCT rec_id) FROM k JOIN vo USING (k) JOIN vn USING (k) WHERE rec_id % 10 < 9 AND vo.i <> vn.i")
 def w10(s, d):
     """Rows written or changed when a tenth of the records is added: min-wise index against global vectors."""
     rows = V.full_documents(s, d)
@@ -219,17 +295,29 @@ def w14(s, d):
     return found.groupBy("q_id", F.col("rec_id.doc_id").alias("doc_id")).agg(F.round(F.max("sim"), 6).alias("containment"))
 
 
-def _structured(name, view):
+def _found_sql(records: str) -> str:
+    return f"{index_sql(records=records)}, {ASKED}, qs AS (SELECT q_id, tbl, slot FROM q JOIN idx ON q_id = rec_id), hits AS (SELECT q_id, i.rec_id, count(DISTINCT i.tbl) AS votes FROM qs JOIN idx i ON qs.tbl = i.tbl AND qs.slot = i.slot GROUP BY 1, 2) SELECT h.q_id, h.rec_id, votes, round({SIM}, 6) AS sim FROM hits h JOIN q USING (q_id) JOIN r USING (rec_id) WHERE {SIM} >= 0.5"
+
+
+def _structured(name, view, records):
     def run(s, d):
         rows = view(s, d)
         return minwise.search(V.every_50th(rows), rows, P, tau=0.5).withColumn("sim", F.round("sim", 6))
 
     Q[name] = run
+    O[name] = _found_sql(records)
+
+
+def _fields_sql(key: str, fields: list[str], source: str) -> str:
+    every = ", ".join(f"regexp_extract_all(upper(replace({f}, 'ß', 'ss')), '{WORD}')" for f in fields)
+    return f"r AS (SELECT CAST({key} AS BIGINT) AS rec_id, list_distinct(flatten([{every}])) AS kw FROM {source})"
 
 
-_structured("w15_customers", V.customers)
-_structured("w15_parts", V.parts)
-_structured("w17_conversations", V.conversations)
+_structured("w15_customers", V.customers, _fields_sql("c_custkey", ["c_name", "c_mktsegment", "n_name", "r_name"], "customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"))
+_structured("w15_parts", V.parts, _fields_sql("p_partkey", ["p_name", "p_brand", "p_type", "CAST(p_size AS VARCHAR)"], "part"))
+_structured("w15_suppliers", V.suppliers, _fields_sql("s_suppkey", ["s_name", "n_name", "r_name"], "supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"))
+_structured("w15_orders", V.orders, _fields_sql("o_orderkey", ["o_orderstatus", "o_orderpriority", "strftime(o_orderdate, '%Y-%m-%d')", "'CUSTOMER' || o_custkey"], "orders"))
+_structured("w17_conversations", V.conversations, f"rec AS (SELECT conv_id AS rec_id, {kw_sql('text')} AS kw FROM (SELECT conv_id, string_agg(text, ' ' ORDER BY turn, text) AS text FROM conversations GROUP BY 1)), r AS (SELECT rec_id, kw FROM rec WHERE len(kw) > 0)")
 
 
 @reg("w16_sessions")
@@ -251,7 +339,7 @@ def w18(s, d):
     return v.unionByName(hits.agg(F.lit("documents").alias("data"), F.count("*").alias("n"), F.round(F.avg((F.col("quality") == F.col("own")).cast("double")), 6).alias("agree")))
 
 
-@reg("w19_baskets")
+@reg("w19_baskets", _found_sql("r AS (SELECT l_orderkey AS rec_id, list_distinct(list('P' || l_partkey)) AS kw FROM lineitem GROUP BY 1)"))
 def w19(s, d):
     li = V.table(s, d, "lineitem").groupBy(F.col("l_orderkey").alias("rec_id")).agg(F.collect_set(F.concat(F.lit("P"), F.col("l_partkey"))).alias("keywords"))
     return minwise.search(V.every_50th(li), li, P, tau=0.5).withColumn("sim", F.round("sim", 6))

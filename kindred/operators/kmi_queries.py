@@ -166,6 +166,17 @@ for _mode in ("within", "across"):
         Q[_n] = lambda spark, d, m=_mode, k=_pick: search_documents(spark, d, expand_mode=m, pick=k)
         O[_n] = expand_sql(_mode, _pick)
 
+
+
+@register("kmi_expand_hops")
+def _(spark, d):
+    """Two hops: what the first recombination found is recombined too."""
+    rows = V.full_documents(spark, d)
+    p = P.sized(rows.count())
+    signatures = M.signature(rows, p)
+    return M.expand(M.prepare(V.every_50th(rows), p), M.build(rows, p), signatures, p, "within", hops=2)
+
+
 REFINED = f"{probe_sql(0, sized=True)} SELECT h.q_id, h.rec_id, votes, round({SIM}, 9) AS sim FROM hits h JOIN q USING (q_id) JOIN r USING (rec_id) WHERE {SIM} >= 0.5"
 
 

@@ -6,6 +6,7 @@ All steps are relations: an index is (tbl, slot, rec_id), a query batch is joine
 from __future__ import annotations
 
 import hashlib
+import tempfile
 from collections.abc import Iterator
 
 import numpy as np
@@ -165,6 +166,17 @@ def recombined(prepared: DataFrame, found: DataFrame, signatures: DataFrame, p:
     return each.select("q_id", "tbl", fold_bucket(elements, p).alias("slot")).distinct()
 
 
+def _cut(df: DataFrame) -> DataFrame:
+    """df without its lineage, in the shared folder; only a session of one machine (master local) may name none."""
+    sc = df.sparkSession.sparkContext
+    if sc.getCheckpointDir() is None:
+        named = df.sparkSession.conf.get("spark.checkpoint.dir", None)
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir has to name a folder that driver and executors share")
+        sc.setCheckpointDir(named or f"file://{tempfile.mkdtemp(prefix='kindred-')}")
+    return df.checkpoint()
+
+
 def expand(prepared: DataFrame, index: DataFrame, signatures: DataFrame, p: MinwiseParams, mode: str = "within", pick: str = "pool", hops: int = 1, reach: int = 0) -> DataFrame:
     """(q_id, rec_id, votes) after recombination; with hops > 1 new hits are recombined too."""
     looked = reads(prepared, p, reach)
@@ -176,7 +188,7 @@ def expand(prepared: DataFrame, index: DataFrame, signatures: DataFrame, p: Minw
         frontier = fresh.join(found.select("q_id", "rec_id").distinct(), ["q_id", "rec_id"], "left_anti")
         found = found.unionByName(fresh).distinct()
         if hops > 1:
-            found, frontier = found.checkpoint(), frontier.checkpoint()
+            found, frontier = _cut(found), _cut(frontier)
             if frontier.isEmpty():
                 break
     return found.groupBy("q_id", "rec_id").agg(F.count_distinct("tbl").alias("votes"))

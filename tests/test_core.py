@@ -184,6 +184,48 @@ def test_whole_documents_are_searched_not_their_openings(spark, tmp_path):
         assert got == want and (0, 1) in got and (0, 2) not in got, name
 
 
+def test_two_hops_equal_a_loop_by_hand(spark):
+    """Hits of the first recombination are recombined once more, those of before are not."""
+    rows = spark.createDataFrame([(i, [f"K{(i // 4) * 3 + j}" for j in range(8)] + [f"X{i}"]) for i in range(60)], "rec_id bigint, keywords array<string>")
+    p = MinwiseParams(groups=6, width=2, slots=257)
+    prepared = minwise.prepare(rows.where("rec_id % 20 = 0").withColumnRenamed("rec_id", "q_id"), p)
+    index, signatures = minwise.build(rows, p), minwise.signature(rows, p)
+    slots: dict = {}
+    for r in index.collect():
+        slots.setdefault((r["tbl"], r["slot"]), set()).add(r["rec_id"])
+    met = lambda looked: {(r["q_id"], x, r["tbl"]) for r in looked.collect() for x in slots.get((r["tbl"], r["slot"]), ())}
+    found = met(minwise.reads(prepared, p))
+    frontier, sizes = found, []
+    for _ in range(2):
+        base = spark.createDataFrame(sorted(frontier), "q_id bigint, rec_id bigint, tbl int")
+        fresh = met(minwise.recombined(prepared, base, signatures, p, "within", "pool"))
+        known = {(q, x) for q, x, _ in found}
+        frontier = {f for f in fresh if f[:2] not in known}
+        found = found | fresh
+        sizes.append(len({f[:2] for f in found}))
+    assert sizes[1] > sizes[0]
+    votes: dict = {}
+    for q, x, _ in found:
+        votes[q, x] = votes.get((q, x), 0) + 1
+    got = minwise.expand(prepared, index, signatures, p, "within", hops=2).collect()
+    assert {(r["q_id"], r["rec_id"]): r["votes"] for r in got} == votes
+
+
+def test_stage_counts(spark):
+    from kindred.functions import measures
+
+    pairs = lambda rows: spark.createDataFrame(rows, "q_id bigint, rec_id bigint")
+    got = measures.stage_counts(pairs([(1, 2), (1, 3), (1, 3), (2, 5)]), pairs([(1, 2), (2, 6), (3, 1)])).first()
+    assert got.asDict() == {"candidates": 3, "similarity_calls": 3, "false_positives": 2, "false_negatives": 2}
+
+
+def test_a_given_index_finds_the_same(spark):
+    rows = spark.createDataFrame([(i, [f"K{i // 3 + j}" for j in range(6)]) for i in range(40)], "rec_id bigint, keywords array<string>")
+    p, q = StableParams(groups=8, width=2, coords="hashed"), rows.where("rec_id % 10 = 0").withColumnRenamed("rec_id", "q_id")
+    plain, given = stable.search(q, rows, p), stable.search(q, rows, p, index=stable.build(rows, p))
+    assert sorted(map(tuple, plain.collect())) == sorted(map(tuple, given.collect())) != []
+
+
 def test_parameters():
     assert next_prime(1000) == 1009 and S.stable_collision(0, 4) == 1 and S.stable_collision(1, 4) > S.stable_collision(3, 4)
     with pytest.raises(ValueError):

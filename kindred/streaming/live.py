@@ -63,7 +63,7 @@ def append_index(docs: DataFrame, path: str, p: MinwiseParams = P) -> Callable[[
     """
 
     def add(batch: DataFrame, epoch: int) -> None:
-        minwise.build(V.records(batch, "doc_id", "text", first=11), p).write.mode("overwrite").parquet(f"{path}/batch={epoch}")
+        minwise.build(V.records(batch, "doc_id", "text"), p).write.mode("overwrite").parquet(f"{path}/batch={epoch}")
 
     q = docs.writeStream.foreachBatch(add).option("checkpointLocation", f"{path}-cp").trigger(availableNow=True).start()
     return q.awaitTermination

@@ -236,3 +236,13 @@ def test_entry_imports_without_training_data_queries():
     import __spark_entry__ as e
 
     assert "kmi_refined" in e.queries() and set(e.oracle_sql()) <= set(e.queries())
+
+
+def test_a_stream_of_documents_gives_the_index_of_the_table(spark, tmp_path):
+    from kindred.catalogue import QUERIES
+
+    at = str(tmp_path)
+    texts = ["one two three", "four five", None, "", " ".join(f"w{i}" for i in range(30)), "six"]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").write.parquet(f"{at}/documents.parquet")
+    rows = lambda name: sorted(map(tuple, QUERIES[name](spark, at).collect()))
+    assert rows("stream_append_index") == rows("kmi_slots") != []

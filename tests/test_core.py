@@ -246,3 +246,56 @@ def test_a_stream_of_documents_gives_the_index_of_the_table(spark, tmp_path):
     spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").write.parquet(f"{at}/documents.parquet")
     rows = lambda name: sorted(map(tuple, QUERIES[name](spark, at).collect()))
     assert rows("stream_append_index") == rows("kmi_slots") != []
+
+
+def test_blocks_of_sets_equal_a_loop_by_hand(spark, monkeypatch):
+    import random
+
+    from kindred.operators import blocks
+
+    rng = random.Random(3)
+    sets = {i: rng.sample([f"k{j}" for j in range(25)], rng.randint(1, 12)) + (["often"] if i % 3 else []) for i in range(90)}
+    rows = records(spark, sets)
+    q = rows.where("rec_id % 4 = 0").withColumnRenamed("rec_id", "q_id")
+    shared = lambda a, b: len(set(sets[a]) & set(sets[b]))
+    every = [(a, b) for a in sets if a % 4 == 0 for b in sets]
+    jac = {(a, b): shared(a, b) / len(set(sets[a]) | set(sets[b])) for a, b in every}
+    con = {(a, b): shared(a, b) / len(sets[a]) for a, b in every}
+    far = {(a, b): math.sqrt(len(sets[a]) + len(sets[b]) - 2 * shared(a, b)) for a, b in every}
+    got = lambda df: {(r[0], r[1]): r[2] for r in df.collect()}
+    for pairs, frequent, most in ((1 << 20, 0.05, 20_000), (100, 0.5, 20_000), (100, 2, 7)):
+        monkeypatch.setattr(blocks, "PAIRS", pairs)
+        monkeypatch.setattr(blocks, "FREQUENT", frequent)
+        monkeypatch.setattr(exact, "MOST_QUERIES", most)
+        assert got(exact.linear_sets(q, rows, 0.5)) == {k: v for k, v in con.items() if v >= 0.5}
+        assert got(exact.linear_sets(q, rows, 1 / 3, S.jaccard)) == {k: v for k, v in jac.items() if v >= 1 / 3}
+        assert got(exact.linear_set_distance(q, rows, 3.0)) == {k: v for k, v in far.items() if v <= 3}
+    # Strings used to be compared pair by pair in a product of all rows.
+    assert "Cartesian" not in inspect.text(exact.linear_sets(q, rows, 0.5)) and "NestedLoop" not in inspect.text(exact.linear_sets(q, rows, 0.5))
+
+
+def test_measures_in_blocks_equal_searches_and_scans(spark, monkeypatch):
+    import random
+
+    from kindred.functions import measures
+    from kindred.operators import blocks
+
+    rng = random.Random(5)
+    rows = records(spark, {i: rng.sample([f"k{j}" for j in range(18)], rng.randint(1, 9)) for i in range(80)})
+    q = rows.where("rec_id % 4 = 0").withColumnRenamed("rec_id", "q_id")
+    monkeypatch.setattr(blocks, "PAIRS", 90)
+    forms = [MinwiseParams(groups=3, width=2, slots=101), MinwiseParams(groups=6, width=2, slots=101), MinwiseParams(groups=6, width=2, fold="exact")]
+    reaches = (0, 8, 0)
+    extra = lambda df: blocks.folds(blocks.folds(df, forms[1]), forms[2], "exact")
+    settings = [("fold", 3, 101, 0, False), ("fold", 6, 101, 8, False), ("exact", 6, None, 0, False)]
+    got = blocks.per_query(extra(q), extra(rows), settings, 0.5, ("fold", "exact"), 7)
+    truth = exact.linear_sets(q, rows, 0.5).where("q_id <> rec_id")
+    for i, (p, r) in enumerate(zip(forms, reaches, strict=True)):
+        found = minwise.search(q, rows, p, reach=r).where("q_id <> rec_id")
+        one = got.where(F.col("setting") == i)
+        assert measures.summed(one).collect() == measures.summary(found, truth).collect()
+        assert measures.stage_counts_of(one).collect() == measures.stage_counts(found, truth).collect()
+    scored = exact.linear_sets(q, rows, 0.01, S.jaccard).where("q_id <> rec_id")
+    want = measures.scope_by_band(minwise.search(q, rows, forms[1], reach=8), scored)
+    banded = blocks.bands(extra(q), extra(rows), settings[1:2], ["jaccard"], 0.01, 7)
+    assert sorted(map(tuple, banded.select("band", "n", "located", "share").collect())) == sorted(map(tuple, want.collect())) != []

@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from ..functions.similarity import euclidean, set_distance
 from ..functions.tokens import keyword_hash
 from ..params import PRIME, StableParams
+from . import blocks, exact
 
 
 def vocabulary(records: DataFrame) -> DataFrame:
@@ -224,7 +225,13 @@ def search_dense(queries: DataFrame, points: DataFrame, p: StableParams, engine:
 
 def count_collisions(queries: DataFrame, points: DataFrame, p: StableParams, min_hits: int, widen: int = 0) -> DataFrame:
     """(q_id, rec_id, hits): candidates by the number of single functions that collide; widen halves the resolution."""
-    cell = F.floor(F.col("cell") / 2**widen).alias("cell")
-    each = lambda df: project_dense(df, p).select("rec_id", F.posexplode("cells").alias("fn", "cell")).select("rec_id", "fn", cell)
-    own = each(queries.withColumnRenamed("q_id", "rec_id")).withColumnRenamed("rec_id", "q_id")
-    return each(points).join(own, ["fn", "cell"]).groupBy("q_id", "rec_id").agg(F.count("*").alias("hits")).where(F.col("hits") >= min_hits)
+    cells = lambda df, key: project_dense(df, p).select(F.col("rec_id").alias(key), F.transform("cells", lambda c: F.floor(c / 2**widen)).alias("cells"))
+
+    def make(asked, found):
+        for b in found:
+            hits = b.agreeing("cells")
+            r, q = np.nonzero(hits >= max(1, min_hits))
+            yield {"q_id": asked.ids[q], "rec_id": b.ids[r], "hits": hits[r, q].astype(np.int64)}
+
+    own = cells(queries.withColumnRenamed("q_id", "rec_id"), "q_id")
+    return blocks.scan(own, cells(points, "rec_id"), make, "q_id bigint, rec_id bigint, hits bigint", exact.MOST_QUERIES, tokens=False, extra=("cells",))

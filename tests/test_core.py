@@ -299,3 +299,43 @@ def test_measures_in_blocks_equal_searches_and_scans(spark, monkeypatch):
     want = measures.scope_by_band(minwise.search(q, rows, forms[1], reach=8), scored)
     banded = blocks.bands(extra(q), extra(rows), settings[1:2], ["jaccard"], 0.01, 7)
     assert sorted(map(tuple, banded.select("band", "n", "located", "share").collect())) == sorted(map(tuple, want.collect())) != []
+
+
+def test_counts_and_distances_in_blocks_equal_loops_by_hand(spark, tmp_path, monkeypatch):
+    import numpy as np
+
+    from kindred.catalogue import QUERIES
+    from kindred.operators import blocks
+
+    monkeypatch.setattr(blocks, "PAIRS", 50)
+    x = np.random.default_rng(2).uniform(-1, 1, (60, 4))
+    pts = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id bigint, vec array<double>")
+    got = blocks.near(pts.withColumnRenamed("vec", "v"), 0.6, 7).collect()
+    dist = lambda a, b: float(np.sqrt(((x[a] - x[b]) ** 2).sum()))
+    assert {(r["a"], r["b"]) for r in got} == {(a, b) for a in range(60) for b in range(a + 1, 60) if dist(a, b) <= 0.6} != set()
+    assert all(r["dist"] == pytest.approx(dist(r["a"], r["b"]), abs=1e-12) for r in got)
+
+    p = StableParams(groups=4, width=3, w=1.0)
+    rows = pts.withColumnRenamed("vec_id", "rec_id")
+    counted = stable.count_collisions(pts.where("vec_id % 9 = 0").withColumnRenamed("vec_id", "q_id"), rows, p, 6, widen=1)
+    cells = {r["rec_id"]: [c // 2 for c in r["cells"]] for r in stable.project_dense(rows, p).collect()}
+    hits = {(a, b): sum(c == d for c, d in zip(cells[a], cells[b], strict=True)) for a in range(0, 60, 9) for b in range(60)}
+    assert {(r["q_id"], r["rec_id"]): r["hits"] for r in counted.collect()} == {k: n for k, n in hits.items() if n >= 6}
+    assert inspect.exchanges(counted) == 0  # collisions used to be joined and shuffled, one row each
+
+    texts = {i: " ".join(f"w{j}" for j in range(i % 7, i % 7 + 2 + i % 5)) for i in range(60)}
+    spark.createDataFrame(list(texts.items()), "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    sets = {i: set(t.split()) for i, t in texts.items()}
+    jac = {(a, b): len(sets[a] & sets[b]) / len(sets[a] | sets[b]) for a in (0, 50) for b in sets}
+    est = QUERIES["minwise_jaccard_estimate"](spark, str(tmp_path))
+    found = {(r["q_id"], r["rec_id"]): r for r in est.collect()}
+    assert {k: r["jaccard"] for k, r in found.items()} == {k: round(v, 9) for k, v in jac.items() if v > 0}
+    sig = {r["rec_id"]: r["sig"] for r in minwise.signature(records(spark, {i: [w.upper() for w in s] for i, s in sets.items()}), MinwiseParams()).collect()}
+    assert all(r["estimate"] == sum(c == d for c, d in zip(sig[a], sig[b], strict=True)) / 80 for (a, b), r in found.items())
+    assert inspect.exchanges(est) == 0
+    want: dict = {}
+    for r in found.values():
+        want.setdefault(int(r["jaccard"] * 10 + 1e-6), []).append(r)
+    mean = lambda rows, c: pytest.approx(sum(r[c] for r in rows) / len(rows), abs=2e-6)
+    bands = QUERIES["m_collision_identity"](spark, str(tmp_path)).collect()
+    assert {r["band"]: (r["n"], r["mean_similarity"], r["mean_collision"]) for r in bands} == {b: (len(v), mean(v, "jaccard"), mean(v, "estimate")) for b, v in want.items()}

@@ -339,3 +339,26 @@ def test_counts_and_distances_in_blocks_equal_loops_by_hand(spark, tmp_path, mon
     mean = lambda rows, c: pytest.approx(sum(r[c] for r in rows) / len(rows), abs=2e-6)
     bands = QUERIES["m_collision_identity"](spark, str(tmp_path)).collect()
     assert {r["band"]: (r["n"], r["mean_similarity"], r["mean_collision"]) for r in bands} == {b: (len(v), mean(v, "jaccard"), mean(v, "estimate")) for b, v in want.items()}
+
+
+@pytest.mark.parametrize("name", ["kmi_family", "m_chance_floor", "m_table_values", "minwise_curve", "scan_range_memory", "w11_examples"])
+def test_constants_are_applied_to_a_given_table(spark, tmp_path, name):
+    from kindred.catalogue import QUERIES
+
+    spark.createDataFrame([(i, f"a b c d{i}") for i in range(51)], "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(7,), (2003,)], "o_orderkey bigint").write.parquet(str(tmp_path / "orders.parquet"))
+    df = QUERIES[name](spark, str(tmp_path))
+    assert "Scan parquet" in inspect.text(df)
+    got = [r.asDict() for r in df.collect()]
+    if name == "scan_range_memory":
+        assert sorted(tuple(r.values()) for r in got) == [(7, 7, 49), (2003, 3, 9)]
+    elif name == "w11_examples":
+        assert len(got) == 50 and got[0] | {"rec_id": 0} == {"rec_id": 0, "containment": 0.75, "jaccard": 0.6, "distance": round(math.sqrt(2), 6)}
+    elif name == "m_table_values":
+        assert [(r["measure"], r["minwise"], r["stable"]) for r in got] == [("values", 1020, 51 * 2346), ("evaluations", 51 * 80, 51 * 161874)]
+    elif name == "minwise_curve":
+        assert len(got) == 150 and all(0.93 < r["found"] < 0.95 for r in got)
+    elif name == "m_chance_floor":
+        assert all(r["pairs"] == pytest.approx(r["floor"] * 102, abs=1e-3) for r in got) and len(got) == 12
+    else:
+        assert len(got) == 80 and len({r["least"] for r in got}) > 70

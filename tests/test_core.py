@@ -1,6 +1,7 @@
 """Worked examples, invariants and plans of the min-wise index and its rivals."""
 
 import math
+import random
 from itertools import permutations
 
 import pytest
@@ -8,7 +9,7 @@ from pyspark.sql import functions as F
 
 from kindred.functions import similarity as S
 from kindred.functions.tokens import keyword_hash, keywords
-from kindred.operators import codes, exact, minwise, stable, trees
+from kindred.operators import codes, exact, minwise, self_pairs, stable, trees
 from kindred.params import MinwiseParams, StableParams, next_prime
 from kindred.plans import inspect
 
@@ -362,3 +363,31 @@ def test_constants_are_applied_to_a_given_table(spark, tmp_path, name):
         assert all(r["pairs"] == pytest.approx(r["floor"] * 102, abs=1e-3) for r in got) and len(got) == 12
     else:
         assert len(got) == 80 and len({r["least"] for r in got}) > 70
+
+
+@pytest.mark.parametrize("part", [4, 512])
+def test_the_self_join_sends_keywords_only_to_pairs_that_may_pass(spark, monkeypatch, part):
+    rng, rows = random.Random(3), []
+    for g in range(12):
+        base = [f"{g}w{i}" for i in range(rng.choice((1, 3, 40, 300)))]
+        rows += [(10 * g + i, base[: len(base) - rng.randrange(len(base))] + [f"x{rng.randrange(60)}" for _ in range(i)]) for i in range(9)]
+    rows = [(i, sorted(set(k))) for i, k in rows] + [(900, rows[0][1])]
+    df = spark.createDataFrame(rows, "rec_id bigint, keywords array<string>")
+    p = MinwiseParams(slots=3)  # few slots: nearly all pairs meet
+    met = {}
+    index = [(r["tbl"], r["slot"], r["rec_id"]) for r in minwise.build(df, p).collect()]
+    sets = {}
+    for i, k in sorted(rows, reverse=True):
+        sets = {j: s for j, s in sets.items() if s != set(k)} | {i: set(k)}
+    for t, s, a in index:
+        for u, v, b in index:
+            if (t, s) == (u, v) and a < b and a in sets and b in sets:
+                met[a, b] = met.get((a, b), 0) + 1
+    want = {(a, b, n, len(sets[a] & sets[b]) / len(sets[a] | sets[b])) for (a, b), n in met.items()}
+    sent = []
+    kept = self_pairs.compared
+    monkeypatch.setattr(self_pairs, "compared", lambda found, *a: sent.append(found.count()) or kept(found, *a))
+    got = [tuple(r) for r in minwise.self_join(df, p, 0.5, part=part).collect()]
+    want = {w for w in want if w[3] >= 0.5}
+    assert len(got) == len(set(got)) and set(got) == want and 20 < len(want) < sent[0] + 1 < len(met) / 4
+    assert {r[:2] for r in map(tuple, minwise.self_join(df, p, 0.5, least_votes=20, part=part).collect())} == {w[:2] for w in want if w[2] >= 20}

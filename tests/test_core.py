@@ -391,3 +391,22 @@ def test_the_self_join_sends_keywords_only_to_pairs_that_may_pass(spark, monkeyp
     want = {w for w in want if w[3] >= 0.5}
     assert len(got) == len(set(got)) and set(got) == want and 20 < len(want) < sent[0] + 1 < len(met) / 4
     assert {r[:2] for r in map(tuple, minwise.self_join(df, p, 0.5, least_votes=20, part=part).collect())} == {w[:2] for w in want if w[2] >= 20}
+
+
+@pytest.mark.parametrize("most", [0, 10_000])
+def test_refinement_shuffles_no_keywords_of_a_small_batch(spark, monkeypatch, most):
+    monkeypatch.setattr(minwise, "BROADCAST_QUERIES", most)
+    rng = random.Random(9)
+    sets = {i: {f"k{rng.randrange(12)}" for _ in range(rng.randrange(1, 9))} for i in range(30)}
+    rows = records(spark, sets)
+    cands = spark.createDataFrame([(q, r, q + r) for q in range(6) for r in range(30)], "q_id bigint, rec_id bigint, votes bigint")
+    threshold = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        got = minwise.refine(cands, rows.where("rec_id < 6").withColumnRenamed("rec_id", "q_id"), rows, 0.5)
+        assert ("BroadcastHashJoin" in got._jdf.queryExecution().executedPlan().toString()) == bool(most)
+        share = {(q, r, q + r): len(sets[q] & sets[r]) / len(sets[q]) for q in range(6) for r in range(30)}
+        assert {(x["q_id"], x["rec_id"], x["votes"]): x["sim"] for x in got.collect()} == {k: s for k, s in share.items() if s >= 0.5}
+        assert got.columns == ["rec_id", "q_id", "votes", "sim"]
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)

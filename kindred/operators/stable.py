@@ -20,6 +20,7 @@ from ..functions.similarity import euclidean, set_distance
 from ..functions.tokens import keyword_hash
 from ..params import PRIME, StableParams
 from . import blocks, exact
+from .minwise import BROADCAST_QUERIES
 
 
 def vocabulary(records: DataFrame) -> DataFrame:
@@ -89,7 +90,8 @@ def signature(records: DataFrame, p: StableParams, coordinate: str = "keywords")
     """
     groups, width = n_functions(p)
     n, scale = groups * width, (p.radius if p.scale_by_radius else 1.0)
-    own = F.col("dims") if coordinate == "dims" else F.transform("keywords", lambda k: keyword_hash(k))
+    hashes = F.col("h") if "h" in records.columns else F.transform("keywords", lambda k: keyword_hash(k))
+    own = F.col("dims") if coordinate == "dims" else hashes
 
     def run(batches: Iterator[pd.DataFrame]):
         fam, shift = family(p.seed, n)
@@ -211,7 +213,9 @@ def search(queries: DataFrame, records: DataFrame, p: StableParams, refine: bool
     found = probe(own, index)
     if not refine:
         return found
-    both = found.join(queries.select("q_id", F.col("keywords").alias("qk")), "q_id").join(records.select("rec_id", "keywords"), "rec_id")
+    asks, b = queries.select("q_id", F.col("keywords").alias("qk")), records.select("rec_id", "keywords")
+    small = asks.count() <= BROADCAST_QUERIES
+    both = found.join(b, "rec_id").join(F.broadcast(asks), "q_id") if small else found.join(asks, "q_id").join(b, "rec_id")
     return both.withColumn("dist", set_distance(F.col("qk"), F.col("keywords"))).where(F.col("dist") <= p.radius).drop("qk", "keywords")
 
 

@@ -227,6 +227,16 @@ def test_a_given_index_finds_the_same(spark):
     assert sorted(map(tuple, plain.collect())) == sorted(map(tuple, given.collect())) != []
 
 
+def test_records_with_hashes_of_keywords_are_searched_alike(spark):
+    rows = spark.createDataFrame([(i, [f"K{i // 3 + j}" for j in range(6)]) for i in range(40)], "rec_id bigint, keywords array<string>")
+    held = minwise.hashed(rows).withColumn("keywords", F.transform("keywords", lambda k: F.xxhash64(k)))
+    p, m = StableParams(groups=8, width=2, coords="hashed"), MinwiseParams(slots=41)
+    ask = lambda df: df.where("rec_id % 10 = 0").withColumnRenamed("rec_id", "q_id")
+    alike = lambda a, b: sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect())) != []
+    assert alike(stable.search(ask(rows), rows, p), stable.search(ask(held), held, p))
+    assert alike(minwise.search(ask(rows), rows, m, 2, tau=0.5), minwise.search(ask(held), held, m, 2, tau=0.5))
+
+
 def test_parameters():
     assert next_prime(1000) == 1009 and S.stable_collision(0, 4) == 1 and S.stable_collision(1, 4) > S.stable_collision(3, 4)
     with pytest.raises(ValueError):

@@ -2,6 +2,7 @@
 
 import math
 import random
+import re
 from itertools import permutations
 
 import pytest
@@ -237,6 +238,28 @@ def test_records_with_hashes_of_keywords_are_searched_alike(spark):
     assert alike(minwise.search(ask(rows), rows, m, 2, tau=0.5), minwise.search(ask(held), held, m, 2, tau=0.5))
 
 
+def test_expansions_in_blocks_equal_searches(spark):
+    from kindred import workloads
+    from kindred.functions import measures
+    from kindred.operators import blocks
+
+    rng = random.Random(9)
+    rows = records(spark, {i: rng.sample([f"k{j}" for j in range(40)], rng.randint(2, 9)) for i in range(90)})
+    q, p = rows.where("rec_id % 4 = 0").withColumnRenamed("rec_id", "q_id"), MinwiseParams(groups=3, width=2, slots=1009)
+    modes = [(m, k) for m in ("within", "across") for k in ("pool", "position")]
+    truth = exact.linear_sets(q, rows, 0.5).where("q_id <> rec_id")
+    got = [tuple(x.first()) for x in workloads.expanded(q, rows, p, modes)]
+    assert got == [tuple(measures.summary(minwise.search(q, rows, p, expand_mode=m, pick=k).where("q_id <> rec_id"), truth).first()) for m, k in modes]
+    assert len(set(got)) > 1 and 0 < got[0][2]
+    # All variants' buckets are made in one pass of Python, equal to those made one by one.
+    variants = {"a": p, "b": MinwiseParams(groups=3, width=4, element="keyword"), "c": MinwiseParams(groups=2, fold="exact")}
+    both = blocks.folds_of(rows, variants)
+    assert len(re.findall(r"^\(\d+\) MapIn", inspect.text(both), re.M)) == 1
+    for name, v in variants.items():
+        one = blocks.folds(rows, v, name)
+        assert sorted(map(tuple, both.select("rec_id", name).collect())) == sorted(map(tuple, one.select("rec_id", name).collect()))
+
+
 def test_parameters():
     assert next_prime(1000) == 1009 and S.stable_collision(0, 4) == 1 and S.stable_collision(1, 4) > S.stable_collision(3, 4)
     with pytest.raises(ValueError):
